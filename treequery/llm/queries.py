@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treequery.llm import bitplanes, chat_fsm, overlap_tokens, telephony, word_table
+from treequery.llm import bitplanes, chat_fsm, overlap_tokens, signature_tree, telephony, word_table
 from treequery.llm.common import read_table
 
 
@@ -23,6 +23,33 @@ def op3_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
     return telephony.decode_media(telephony.encode_media(read_table(spark, sf_dir, "documents")), keep_pcm=False)
 
 
+def op4_signature_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return signature_tree.jaccard_components(read_table(spark, sf_dir, "documents"))
+
+
+OP4_SQL = r"""
+WITH RECURSIVE low AS (
+    SELECT doc_id, translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS t FROM documents
+), worded AS (
+    SELECT doc_id, list_filter(string_split_regex(t, '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM low
+), sets AS (
+    SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 3 THEN [array_to_string(w, ' ')]
+        ELSE list_distinct(list_transform(range(1, len(w) - 1), lambda i: array_to_string(w[i:i + 2], ' '))) END AS s FROM worded
+), tokens AS (
+    SELECT doc_id, len(s) AS n, unnest(s) AS g FROM sets
+), shared AS (
+    SELECT a.doc_id AS a, b.doc_id AS b, a.n AS na, b.n AS nb, count(*) AS c
+    FROM tokens a JOIN tokens b ON a.g = b.g AND a.doc_id < b.doc_id AND 10 * a.n >= 9 * b.n AND 10 * b.n >= 9 * a.n GROUP BY ALL
+), links AS (
+    SELECT a, b FROM shared WHERE 100 * c >= 90 * (na + nb - c) UNION SELECT b, a FROM shared WHERE 100 * c >= 90 * (na + nb - c)
+), reach AS (
+    SELECT doc_id AS node, doc_id AS seen FROM sets UNION SELECT reach.node, links.b FROM reach JOIN links ON links.a = reach.seen
+)
+SELECT sets.doc_id, CAST(len(s) AS BIGINT) AS n_shingles, m.component_id
+FROM sets JOIN (SELECT node, min(seen) AS component_id FROM reach GROUP BY node) m ON m.node = sets.doc_id
+"""
+
+
 def op5_word_table_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return word_table.encode_decode(read_table(spark, sf_dir, "documents"), tokenizer("word_bpe_49k.json"))
 
@@ -64,8 +91,9 @@ def op10_bit_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_token_counts": op1_token_counts,
     "op3_telephony_audio": op3_telephony_audio,
+    "op4_signature_tree": op4_signature_tree,
     "op5_word_table_bpe": op5_word_table_bpe,
     "op6_chat_format": op6_chat_format,
     "op10_bit_planes": op10_bit_planes,
 }
-ORACLE_SQL = {"op6_chat_format": OP6_SQL}
+ORACLE_SQL = {"op4_signature_tree": OP4_SQL, "op6_chat_format": OP6_SQL}
