@@ -1,7 +1,7 @@
 """Benchmark decontamination by q-gram counts in diagonal bands and banded alignment.
 
 An item of m bytes counts as found in a text when a stretch of the text is at most e edits away from it
-(bytes in ASCII lower case, white space as blanks). By the q-gram lemma such a stretch shares at least
+(both in lower case as UTF-8 bytes, ASCII white space as blanks). By the q-gram lemma such a stretch shares at least
 m + 1 - q - q e of the item's q-gram places, on diagonals that differ by e at most. So hits (text place,
 item place) are counted in overlapping bands of diagonals, each 2 (e + 1) wide and starting e + 1 after the one
 before, which hold any e + 1 neighbouring diagonals whole; bands that reach the bound are aligned with the
@@ -19,6 +19,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -27,13 +28,12 @@ from treequery.llm.common import bounded, two_columns, utf8_bytes, whole
 Q, EDIT_SHARE = 8, 0.1
 GROUP_BYTES = 8 << 20  #: items in one broadcast
 _FOLD = np.arange(256, dtype=np.uint8)
-_FOLD[65:91] += 32
 _FOLD[9:14] = 32
 _MULT, _BITS = np.uint64(0x9E3779B97F4A7C15), 20
 
 
-def folded(data: bytes) -> np.ndarray:
-    return _FOLD[np.frombuffer(data, np.uint8)]
+def folded(text: str) -> np.ndarray:
+    return _FOLD[utf8_bytes(pc.utf8_lower(pa.array([text])))[0]]
 
 
 def edit_budget(m: int) -> int:
@@ -51,7 +51,7 @@ def grams_at(raw: np.ndarray) -> np.ndarray:
 class Items:
     """Benchmark items with an index of their q-grams."""
 
-    def __init__(self, ids: list[int], texts: list[bytes]):
+    def __init__(self, ids: list[int], texts: list[str]):
         self.ids = ids
         self.raw = [folded(t) for t in texts]
         self.budget = np.array([edit_budget(len(r)) for r in self.raw], np.int64)
@@ -152,7 +152,7 @@ def item_groups(benchmark: DataFrame, item_col: str, text_col: str) -> Iterator[
     rows = benchmark.select(F.col(item_col).cast("long").alias("i"), F.col(text_col).cast("string").alias("t")).where("t IS NOT NULL AND i IS NOT NULL AND t <> ''")
     ids, texts, size = [], [], 0
     for r in rows.orderBy("i", "t").toLocalIterator():
-        data = r["t"].encode()
+        data = r["t"]
         if ids and size + len(data) > GROUP_BYTES:
             yield Items(ids, texts)
             ids, texts, size = [], [], 0
@@ -164,7 +164,7 @@ def item_groups(benchmark: DataFrame, item_col: str, text_col: str) -> Iterator[
 
 
 def contaminated(df: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
-    """One row for each text and item found in it: doc_id, item_id, start, end (bytes), edits, contaminated (true)."""
+    """One row for each text and item found in it: doc_id, item_id, start, end (bytes of the lower-case text), edits, contaminated (true)."""
     docs = two_columns(df, id_col, text_col)
     schema = "doc_id long, item_id long, start long, end long, edits long, contaminated boolean"
     out = None
@@ -174,7 +174,7 @@ def contaminated(df: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", te
         def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
             items = held.value
             for batch in bounded(batches, "text", 1 << 21):
-                raw, at = utf8_bytes(whole(batch.column("text")))
+                raw, at = utf8_bytes(pc.utf8_lower(whole(batch.column("text"))))
                 got = find(items, _FOLD[raw], at)
                 if got:
                     d, t, a, b, e = zip(*got, strict=True)
