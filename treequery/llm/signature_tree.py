@@ -3,16 +3,19 @@
 1. Equal sets become one class, so that exact copies never meet each other.
 2. Two linked sets share a shingle among the first n - ceil(t n) + 1 of each, in any one order of all
    shingles. The order used is by hash, with those that stand at the head of very many sets moved to
-   the back. Sets that share such a shingle, directly or through others, form a pool; every link lies within a pool.
-3. A pool is one block, or, when it is large, blocks by size and hash; pairs of blocks whose sizes allow
-   a link are tasks. Each block of a task gets a signature tree: a node holds the OR of its
-   sets' token bitmaps, the range of their sizes, and the most tokens that share a bit. Two trees are walked
-   together; a pair of nodes is dropped when sizes or the largest possible overlap rule a link out,
-   or when all below it is linked already. What is left at the leaves is checked on the sets themselves.
-4. The links found (a spanning forest of each task) give the components.
+   the back. Sets with a common head shingle whose sizes allow links form a list; equal lists are one.
+3. A list's sets are brought together as token bitmaps in a signature tree: a node holds the OR of its
+   sets' bitmaps, the range of their sizes, and the most tokens that share a bit. The tree is walked
+   against itself; a pair of nodes is dropped when sizes or the largest possible overlap rule a link
+   out, or when all below it is joined already. What is left joins sets to pools; every link lies
+   within a pool. A list of more than LONG sets is joined without this test.
+4. A pool's sets are brought together whole: one block, or, when it is large, blocks by size and hash, and
+   pairs of blocks whose sizes allow a link. Trees over them are walked in the same way, with each pair
+   of sets that is left checked exactly. The links (a spanning forest of each task) give the components.
 
 Nothing is capped or sampled. Null texts and texts without words have the empty set and are linked with
-nothing, nor are rows without a doc_id; repeated rows are equal sets; an empty table gives an empty one; extra columns are ignored.
+nothing, nor are rows without a doc_id; repeated rows are equal sets; an empty table gives an empty one;
+extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -31,7 +34,8 @@ from treequery.llm.components import components
 from treequery.llm.shingles import mix, shingle_sets
 
 LEAF = 16  #: sets below a lowest node
-BLOCK = 256  #: sets in a block, about
+BLOCK = 1024  #: sets in a block, about
+LONG = 4096  #: sets in a list that are compared by bitmaps
 _LINKABLE = "n > 0 AND doc_id IS NOT NULL"
 HOT_LEAST, HOT_MOST = 64, 100_000  #: a shingle is moved back from so many sets on; at most so many are
 
@@ -72,9 +76,10 @@ def _token_columns(spark_docs: DataFrame, k: int, num: int, den: int, hot, texts
                 edges = at.tolist()
                 view = memoryview(raw)
                 columns.append(pa.array([press.compress(view[a:b]) if b > a else None for a, b in zip(edges[:-1], edges[1:], strict=True)], pa.binary()))
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n", "key", "head"] + ["packed"] * texts)
+                columns.append(pa.array([bitmap(s, width_for(len(s))).tobytes() if len(s) else None for s in sets], pa.binary()))
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n", "key", "head"] + ["packed", "bits"] * texts)
 
-    return spark_docs.mapInArrow(run, "doc_id long, n long, key binary, head array<long>" + (", packed binary" if texts else ""))
+    return spark_docs.mapInArrow(run, "doc_id long, n long, key binary, head array<long>" + (", packed binary, bits binary" if texts else ""))
 
 
 def _hot_shingles(docs: DataFrame, k: int, num: int, den: int):
@@ -99,25 +104,85 @@ def _hot_shingles(docs: DataFrame, k: int, num: int, den: int):
     return spark.sparkContext.broadcast(np.sort(found.view(np.uint64)))
 
 
-def _star_edges(classes: DataFrame) -> DataFrame:
-    """(a, b): each class with the first class that has the same head shingle."""
-    rows = classes.select(F.explode("head").alias("token"), "rep")
+def _lists(classes: DataFrame, num: int, den: int) -> DataFrame:
+    """(list, rep) of sets with a common head shingle whose sizes allow links; (null, rep, other) joins what stands in a long list."""
+    rows = classes.select(F.explode("head").alias("token"), "n", "rep")
+
+    def emit(n: np.ndarray, rep: np.ndarray, out: list) -> None:
+        """One shingle's sets in order of size: a gap that no link can bridge ends a list."""
+        cuts = np.flatnonzero(n[:-1] * den < num * n[1:]) + 1
+        for own in np.split(rep, cuts):
+            if len(own) > LONG:
+                out.append((np.zeros(len(own) - 1, np.int64), own[:-1], own[1:]))
+            elif len(own) > 1:
+                own = np.sort(own)
+                name = int(mix(mix(own.view(np.uint64)).cumsum(dtype=np.uint64)[-1:] + np.uint64(len(own)))[0] >> np.uint64(1)) | 1
+                out.append((np.full(len(own), name), own, own))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        token, first = None, None
+        token, sizes, reps = None, [], []
+
+        def batch_of(out: list) -> pa.RecordBatch:
+            got = np.unique(np.stack([np.concatenate(c) for c in zip(*out, strict=True)], 1), axis=0)
+            return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(got[:, i])) for i in range(3)], names=["list", "rep", "other"])
+
         for batch in batches:
-            t, r = batch.column("token").to_numpy(), batch.column("rep").to_numpy()
-            if not len(t):
-                continue
-            begins = np.r_[token is None or t[0] != token, t[1:] != t[:-1]]
-            lead = np.where(begins, np.arange(len(t)), -1)
-            lead = np.maximum.accumulate(lead)
-            leader = np.where(lead >= 0, r[np.maximum(lead, 0)], first if first is not None else 0)
-            token, first = t[-1], leader[-1]
-            pairs = np.unique(np.stack([leader[~begins], r[~begins]], 1), axis=0)
-            yield pa.RecordBatch.from_arrays([pa.array(pairs[:, 0], pa.int64()), pa.array(pairs[:, 1], pa.int64())], names=["a", "b"])
+            t, n, r = (batch.column(c).to_numpy() for c in ("token", "n", "rep"))
+            cuts = np.r_[0, np.flatnonzero(t[1:] != t[:-1]) + 1, len(t)]
+            out: list = []
+            many = np.diff(cuts)
+            for i in range(len(cuts) - 1):
+                a, b = cuts[i], cuts[i + 1]
+                if token is not None and t[a] == token:
+                    sizes.append(n[a:b])
+                    reps.append(r[a:b])
+                    continue
+                if reps and (len(reps) > 1 or len(reps[0]) > 1):
+                    emit(np.concatenate(sizes), np.concatenate(reps), out)
+                token, sizes, reps = None, [], []
+                if i + 1 == len(cuts) - 1:  # the batch's last shingle may go on
+                    token, sizes, reps = t[a], [n[a:b]], [r[a:b]]
+                elif many[i] > 1:
+                    emit(n[a:b], r[a:b], out)
+            if out:
+                yield batch_of(out)
+        out = []
+        if reps and (len(reps) > 1 or len(reps[0]) > 1):
+            emit(np.concatenate(sizes), np.concatenate(reps), out)
+        if out:
+            yield batch_of(out)
+
+    return rows.repartition("token").sortWithinPartitions("token", "n", "rep").mapInArrow(run, "list long, rep long, other long").distinct()
+
+
+def _pool_edges(classes: DataFrame, num: int, den: int) -> DataFrame:
+    """(a, b): sets that bitmaps do not keep apart, as a spanning forest of each list."""
+    lists = stage(_lists(classes, num, den))
+    rows = lists.where("list <> 0").select("list", "rep").join(classes.select("rep", "n", "bits"), "rep").select("list", "rep", "n", "bits")
+
+    def solve(reps: list[int], sizes: list[int], bitmaps: list[bytes]) -> list[tuple[int, int]]:
+        width = min(map(len, bitmaps))
+        rows = np.stack([np.bitwise_or.reduce(np.frombuffer(b, np.uint64).reshape(-1, width // 8), axis=0) for b in bitmaps])
+        tree = SignatureTree(rows, np.array(sizes, np.int64), np.arange(len(reps)))
+        return [(reps[u], reps[v]) for u, v in dual_links(tree, tree, num, den, Forest(len(reps)), 0)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        name, held = None, []
+        for batch in batches:
+            out: list = []
+            for x, *row in zip(*(batch.column(c).to_pylist() for c in ("list", "rep", "n", "bits")), strict=True):
+                if x != name:
+                    if held:
+                        out += solve(*map(list, zip(*held, strict=True)))
+                    name, held = x, []
+                held.append(row)
+            if out:
+                yield _edges(out)
+        if held and (out := solve(*map(list, zip(*held, strict=True)))):
+            yield _edges(out)
 
-    return rows.repartition("token").sortWithinPartitions("token", "rep").mapInArrow(run, "a long, b long").where("a <> b").distinct()
+    compared = rows.repartition("list").sortWithinPartitions("list", "n", "rep").mapInArrow(run, "a long, b long")
+    return compared.union(lists.where("list = 0").select(F.col("rep").alias("a"), F.col("other").alias("b")))
 
 
 class _Node:
@@ -127,21 +192,30 @@ class _Node:
         self.rows, self.bits, self.low, self.high, self.clash, self.kids = rows, bits, low, high, clash, kids
 
 
+def width_for(n: int) -> int:
+    """Two to four bits of bitmap for each token, within bounds of memory."""
+    return min(1 << 15, max(64, 1 << (2 * n - 1).bit_length()))
+
+
+def bitmap(s: np.ndarray, width: int) -> np.ndarray:
+    """One bit for each hash modulo the width; halves of it OR to the bitmap of half the width."""
+    flags = np.zeros(width, bool)
+    flags[(s & np.uint64(width - 1)).astype(np.int64)] = True
+    return np.packbits(flags).view(np.uint64)
+
+
 class SignatureTree:
-    """Sets in order of size, below nodes of LEAF sets each, below nodes of four nodes each."""
-
-    def __init__(self, sets: list[np.ndarray], width: int):
-        """width: bits of a bitmap, a power of two of at least 64."""
-        self.sets = sets
-        self.sizes = np.array([len(s) for s in sets], np.int64)
-        flags = np.zeros((len(sets), width), bool)
-        for i, s in enumerate(sets):
-            flags[i, (s & np.uint64(width - 1)).astype(np.int64)] = True
-        self.bits = np.packbits(flags, axis=1).view(np.uint64)
-        self.clash = self.sizes - np.bitwise_count(self.bits).sum(1, dtype=np.int64)
-        order = np.lexsort(([int(s[0]) >> 1 for s in sets], self.sizes))
+    """Sets in order of size, below nodes of LEAF sets each, below nodes of four nodes each.
+
+    bits: a row of bitmap for each set. sets: their hashes where pairs are to be checked exactly.
+    """
+
+    def __init__(self, bits: np.ndarray, sizes: np.ndarray, order_hint: np.ndarray, sets: list[np.ndarray] | None = None):
+        self.bits, self.sizes, self.sets = bits, sizes, sets
+        self.clash = sizes - np.bitwise_count(bits).sum(1, dtype=np.int64)
+        order = np.lexsort((order_hint, sizes))
         level = [
-            _Node(rows, np.bitwise_or.reduce(self.bits[rows]), int(self.sizes[rows].min()), int(self.sizes[rows].max()), int(self.clash[rows].max()), ())
+            _Node(rows, np.bitwise_or.reduce(bits[rows]), int(sizes[rows].min()), int(sizes[rows].max()), int(self.clash[rows].max()), ())
             for rows in (order[a : a + LEAF] for a in range(0, len(order), LEAF))
         ]
         while len(level) > 1:
@@ -152,6 +226,11 @@ class SignatureTree:
         self.root = level[0]
 
 
+def tree_of(sets: list[np.ndarray], width: int) -> SignatureTree:
+    bits = np.stack([bitmap(s, width) for s in sets])
+    return SignatureTree(bits, np.array([len(s) for s in sets], np.int64), np.array([int(s[0] >> np.uint64(1)) for s in sets]), sets)
+
+
 class Forest:
     """Sets joined so far: find with path halving."""
 
@@ -169,6 +248,8 @@ class Forest:
 def dual_links(left: SignatureTree, right: SignatureTree, num: int, den: int, forest: Forest, shift: int) -> list[tuple[int, int]]:
     """Links between sets of two trees (or within one, when both are the same) that join what was apart.
 
+    Trees without the sets themselves give what their bitmaps do not rule out.
+
     forest: over the sets of left, then from number `shift` on those of right (0 within one tree).
     """
     links: list[tuple[int, int]] = []
@@ -207,6 +288,10 @@ def _leaf_links(left, right, x, y, num, den, forest, shift, links) -> None:
         p, q = forest.find(u), forest.find(v + shift)
         if p == q:
             continue
+        if left.sets is None:
+            forest.up[max(p, q)] = min(p, q)
+            links.append((u, v))
+            continue
         s, t = left.sets[u], right.sets[v]
         if len(s) > len(t):
             s, t = t, s
@@ -217,11 +302,6 @@ def _leaf_links(left, right, x, y, num, den, forest, shift, links) -> None:
             links.append((u, v))
 
 
-def width_for(sets: list[np.ndarray]) -> int:
-    """Eight bits for each token of the largest set, within bounds of memory."""
-    return min(1 << 16, max(64, 1 << (8 * max(len(s) for s in sets) - 1).bit_length()))
-
-
 def _tasks(pool: DataFrame, num: int, den: int) -> DataFrame:
     """(task, side, rep, packed): side 0 alone is joined with itself, sides 0 and 1 with each other."""
     base = math.log(den / num) * 1.0001
@@ -256,13 +336,13 @@ def _verified(tasks: DataFrame, k: int, num: int, den: int) -> DataFrame:
         at = np.r_[0, np.cumsum([len(t) for t in texts])]
         sets = shingle_sets(np.frombuffer(b"".join(texts), np.uint8), at, k)
         reps = [r for _, r, _ in rows]
-        width = width_for(sets)
+        width = width_for(max(map(len, sets)))
         split = sum(s == 0 for s, _, _ in rows)
         forest = Forest(len(rows))
-        left = SignatureTree(sets[:split], width)
+        left = tree_of(sets[:split], width)
         if split == len(rows):
             return [(reps[u], reps[v]) for u, v in dual_links(left, left, num, den, forest, 0)]
-        right = SignatureTree(sets[split:], width)
+        right = tree_of(sets[split:], width)
         return [(reps[u], reps[v + split]) for u, v in dual_links(left, right, num, den, forest, split)]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -297,8 +377,8 @@ def jaccard_components(df: DataFrame, k: int = 3, num: int = 90, den: int = 100,
     docs = two_columns(df, id_col, text_col)
     hot = _hot_shingles(docs, k, num, den)
     sets = stage(_token_columns(docs, k, num, den, hot, texts=True))
-    classes = stage(sets.where(_LINKABLE).groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("head").alias("head")))
-    pools = components(_star_edges(classes))
+    classes = stage(sets.where(_LINKABLE).groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("head").alias("head"), F.first("bits").alias("bits")))
+    pools = components(_pool_edges(classes, num, den))
     packed = sets.where(_LINKABLE).select(F.col("doc_id").alias("rep"), "n", "packed", "key")
     # a doc_id may come with several texts: the class's key tells which is meant
     named = classes.select("rep", "key").join(pools.select(F.col("node").alias("rep"), F.col("component").alias("pool")), "rep")
