@@ -2,9 +2,10 @@
 
 Documents are split into words block by block (a block is a bounded stretch of an input partition);
 a block keeps its documents as codes into its own distinct words. The distinct words of all blocks are
-dealt by word, so that each is encoded once, whatever the number of its occurrences; a word comes
-at most once from a block, so that no word is hot. The ids go back to their blocks, where they replace
-the codes by position.
+dealt by hash to buckets (as many as shuffle partitions), so that each is encoded once, whatever the
+number of its occurrences; a word comes at most once from a block, so that no word is hot. The ids go
+back to their blocks, where they replace the codes by position. A bucket's share of the blocks' distinct
+words, and a block, have to fit a task.
 
 Decoding joins ids with an id-to-piece table of the vocabulary's size: as a DataFrame join in
 `decode_ids`, as an index join on that table in the blocks of `encode_decode`.
@@ -20,58 +21,106 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treequery.llm.common import gathered, stage, two_columns, whole
+from treequery.llm.common import gathered, stage, two_columns, utf8_bytes, whole
 from treequery.llm.overlap_tokens import load_tokenizer
+from treequery.llm.shingles import word_hashes
 from treequery.llm.word_codes import code_words, spread, word_ids
 
-_BLOCKS = "block long, docs array<long>, counts array<long>, codes binary, words array<string>"
 _OUT = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
+_PARTS = "block long, bucket int, payload binary, docs array<long>, counts array<long>"
+HEAD = -1  #: the bucket of a block's own row
 
 
-def split_blocks(df: DataFrame, id_col: str, text_col: str, block_bytes: int) -> DataFrame:
-    """One row for each block: its documents, their numbers of words, all codes, the distinct words."""
+def _pack(*parts: bytes) -> bytes:
+    return zstandard.ZstdCompressor(level=3).compress(len(parts[0]).to_bytes(8, "little") + b"".join(parts))
+
+
+def _unpack(data: bytes) -> tuple[bytes, bytes]:
+    raw = zstandard.ZstdDecompressor().decompress(data)
+    n = int.from_bytes(raw[:8], "little")
+    return raw[8 : 8 + n], raw[8 + n :]
+
+
+def _planes(numbers: np.ndarray) -> bytes:
+    """32-bit numbers byte by byte: first all low bytes, last all high ones."""
+    return np.ascontiguousarray(numbers.astype("<u4").view(np.uint8).reshape(-1, 4).T).tobytes()
+
+
+def _from_planes(data: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(4, -1).T).view("<u4").ravel()
+
+
+def split_blocks(df: DataFrame, id_col: str, text_col: str, buckets: int, block_bytes: int) -> DataFrame:
+    """Rows of two kinds: for each block its documents with all codes (bucket HEAD), and its distinct words by bucket.
+
+    A word's bucket follows from its hash. A code is the word's rank by frequency in its block; a block's own row
+    has the codes and the bucket of each rank, which tells where a rank's word stands in its bucket.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         part = TaskContext.get().partitionId()
-        press = zstandard.ZstdCompressor(level=3)
         for k, table in enumerate(gathered(batches, "text", block_bytes)):
+            block = part << 24 | k
             coded = code_words(whole(table.column("text")))
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array([part << 24 | k], pa.int64()),
-                    pa.ListArray.from_arrays(pa.array([0, table.num_rows], pa.int32()), whole(table.column("doc_id"))),
-                    pa.array([coded.counts], pa.list_(pa.int64())),
-                    pa.array([press.compress(coded.codes.astype("<u4").tobytes())], pa.binary()),
-                    pa.ListArray.from_arrays(pa.array([0, len(coded.words)], pa.int32()), coded.words.cast(pa.string())),
-                ],
-                names=["block", "docs", "counts", "codes", "words"],
-            )
-
-    return two_columns(df, id_col, text_col).mapInArrow(run, _BLOCKS)
+            words = coded.words.cast(pa.string())
+            bucket = np.zeros(len(words), np.int64)
+            hashed, owner = word_hashes(*utf8_bytes(words))
+            bucket[owner] = (hashed % np.uint64(buckets)).astype(np.int64)
+            times = np.bincount(coded.codes, minlength=len(words))
+            by_rank = np.argsort(-times, kind="stable")  # frequent words get small codes, whose high bytes pack well
+            rank = np.empty(len(words), np.uint32)
+            rank[by_rank] = np.arange(len(words), dtype=np.uint32)
+            bucket = bucket[by_rank]
+            order = np.argsort(bucket, kind="stable")
+            listed = words.take(pa.array(by_rank[order])).to_pylist()
+            used, first = np.unique(bucket[order], return_index=True)
+            ends = np.r_[first[1:], len(order)]
+            head = _pack(_planes(rank[coded.codes]), _planes(bucket.astype(np.uint32)))
+            rows = [(block, HEAD, head, table.column("doc_id").to_pylist(), coded.counts.tolist())]
+            rows += [(block, b, _pack("\n".join(listed[i:j]).encode()), None, None) for b, i, j in zip(used.tolist(), first.tolist(), ends.tolist(), strict=True)]
+            kinds = (pa.int64(), pa.int32(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=[c.split()[0] for c in _PARTS.split(", ")])
+
+    return two_columns(df, id_col, text_col).mapInArrow(run, _PARTS)
 
 
 def encode_words(words: DataFrame, tokenizer_path: str) -> DataFrame:
-    """(block, code, word), in runs of equal words -> (block, code, ids): each run's word is encoded once."""
+    """(block, bucket, words), buckets one after another -> (block, bucket, sizes and ids): each distinct word of a bucket is encoded once."""
+
+    def solve(tok, bucket: int, blocks: list[int], payloads: list[bytes]) -> pa.RecordBatch:
+        lists = [_unpack(p)[0].decode().split("\n") for p in payloads]
+        coded = pa.array([w for own in lists for w in own], pa.string()).dictionary_encode()
+        flat, sizes = word_ids(tok, coded.dictionary)
+        codes = coded.indices.to_numpy(zero_copy_only=False)
+        out, at = [], 0
+        for own in lists:
+            c = codes[at : at + len(own)]
+            at += len(own)
+            out.append(_pack(sizes[c].astype("<u4").tobytes(), spread(c, flat, sizes).astype("<u4").tobytes()))
+        return pa.RecordBatch.from_arrays(
+            [pa.array(blocks, pa.int64()), pa.array([bucket] * len(blocks), pa.int32()), pa.array(out, pa.binary())], names=["block", "bucket", "payload"]
+        )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tok = load_tokenizer(tokenizer_path)
+        at, blocks, payloads = None, [], []
         for batch in batches:
-            runs = pc.run_end_encode(batch.column("word"), pa.int32())
-            flat, sizes = word_ids(tok, runs.values.to_pylist())
-            at = np.repeat(np.arange(len(sizes)), np.diff(np.r_[0, runs.run_ends.to_numpy()]))
-            offsets = np.r_[0, np.cumsum(sizes[at])] * 4
-            ids = pa.Array.from_buffers(
-                pa.binary(), len(at), [None, pa.py_buffer(offsets.astype(np.int32).tobytes()), pa.py_buffer(spread(at, flat, sizes).astype("<u4").tobytes())]
-            )
-            yield pa.RecordBatch.from_arrays([batch.column("block"), batch.column("code"), ids], names=["block", "code", "ids"])
+            for block, bucket, payload in zip(*(batch.column(c).to_pylist() for c in ("block", "bucket", "payload")), strict=True):
+                if bucket != at and blocks:
+                    yield solve(tok, at, blocks, payloads)
+                    blocks, payloads = [], []
+                at = bucket
+                blocks.append(block)
+                payloads.append(payload)
+        if blocks:
+            yield solve(tok, at, blocks, payloads)
 
-    return words.mapInArrow(run, "block long, code int, ids binary")
+    return words.mapInArrow(run, "block long, bucket int, payload binary")
 
 
 def piece_table(spark, tokenizer_path: str) -> DataFrame:
@@ -95,26 +144,23 @@ def encode_decode(
     id_col: str = "doc_id",
     text_col: str = "text",
     block_bytes: int = 24 << 20,
+    buckets: int | None = None,
     keep_ids: bool = False,
 ) -> DataFrame:
     """Per row: tokens, digests of ids and of the decoded text; with keep_ids the ids and the decoded text too."""
-    blocks = stage(split_blocks(df, id_col, text_col, block_bytes))
-    words = blocks.select("block", F.posexplode("words").alias("code", "word"))
-    ids = encode_words(words.repartition("word").sortWithinPartitions("word"), tokenizer_path)
-    columns = ("block", "code", "ids", "docs", "counts")
-    whole_blocks = blocks.select("block", F.lit(-1).alias("code"), F.col("codes").alias("ids"), "docs", "counts")
+    buckets = buckets or max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    blocks = stage(split_blocks(df, id_col, text_col, buckets, block_bytes))
+    words = blocks.where(F.col("bucket") != HEAD).select("bucket", "block", "payload")
+    ids = encode_words(words.repartition(buckets, "bucket").sortWithinPartitions("bucket", "block"), tokenizer_path)
     none = F.lit(None).cast("array<long>")
-    both = whole_blocks.unionByName(ids.select("block", "code", "ids", none.alias("docs"), none.alias("counts")))
-    dealt = both.select(*columns).repartition("block").sortWithinPartitions("block", "code")
+    both = blocks.where(F.col("bucket") == HEAD).unionByName(ids.select("block", "bucket", "payload", none.alias("docs"), none.alias("counts")))
+    dealt = both.repartition("block").sortWithinPartitions("block", "bucket")
     vocabulary = tokenizer_path
 
-    def finish(docs, counts, codes, parts: list[pa.Array]) -> Iterator[pa.RecordBatch]:
+    def finish(docs, counts, codes, buckets, parts: list[tuple[bytes, bytes]]) -> Iterator[pa.RecordBatch]:
         tok = load_tokenizer(vocabulary)
-        table = whole(pa.chunked_array(parts, pa.binary()))
-        sizes = pc.binary_length(table).to_numpy(zero_copy_only=False).astype(np.int64) // 4
-        _, offsets, data = table.buffers()
-        at = np.frombuffer(offsets, np.int32)[table.offset : table.offset + len(table) + 1]
-        flat = np.frombuffer(data, np.uint8)[at[0] : at[-1]].view("<u4") if data is not None and len(at) and at[-1] > at[0] else np.empty(0, np.uint32)
+        sizes = np.frombuffer(b"".join(n for n, _ in parts), "<u4").astype(np.int64)
+        flat = np.frombuffer(b"".join(i for _, i in parts), "<u4")
         pieces = _pieces(tok, vocabulary)
         texts = np.empty(len(sizes), object)
         ends = np.cumsum(sizes)
@@ -122,7 +168,9 @@ def encode_decode(
         for i, (a, b) in enumerate(zip((ends - sizes).tolist(), ends.tolist(), strict=True)):
             texts[i] = " ".join(named[a:b])
         empty = sizes == 0
-        codes = np.frombuffer(zstandard.ZstdDecompressor().decompress(codes), "<u4") if codes else np.empty(0, np.uint32)
+        place = np.empty(len(sizes), np.int64)  # of each rank's word among the buckets' words
+        place[np.argsort(_from_planes(buckets), kind="stable")] = np.arange(len(sizes))
+        codes = place[_from_planes(codes)]
         out, stop = [], np.cumsum(counts)
         for doc, a, b in zip(docs, (stop - counts).tolist(), stop.tolist(), strict=True):
             own = codes[a:b]
@@ -137,23 +185,16 @@ def encode_decode(
             yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(zip(*out, strict=True), kinds, strict=True)], names=names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, head, parts = None, None, []
+        head, parts = None, []
         for batch in batches:
-            block = batch.column("block").to_numpy()
-            cuts = np.r_[0, np.flatnonzero(np.diff(block)) + 1, len(block)]
-            for a, b in zip(cuts[:-1], cuts[1:], strict=True):
-                if a == b:
-                    continue
-                if at is not None and block[a] != at:
-                    yield from finish(*head, parts)
-                    head, parts = None, []
-                at = block[a]
-                piece = batch.slice(a, b - a)
-                if head is None:  # code -1 comes first
-                    head = (piece.column("docs")[0].as_py(), np.array(piece.column("counts")[0].as_py(), np.int64), piece.column("ids")[0].as_py())
-                    piece = piece.slice(1)
-                if piece.num_rows:
-                    parts.append(piece.column("ids"))
+            for bucket, payload, docs, counts in zip(*(batch.column(c).to_pylist() for c in ("bucket", "payload", "docs", "counts")), strict=True):
+                first, second = _unpack(payload)
+                if bucket == HEAD:  # a block's own row comes first
+                    if head is not None:
+                        yield from finish(*head, parts)
+                    head, parts = (docs, np.array(counts, np.int64), first, second), []
+                else:
+                    parts.append((first, second))
         if head is not None:
             yield from finish(*head, parts)
 
