@@ -38,7 +38,7 @@ def lines_tree(df: DataFrame, key: str, text: str, name: str, attrs: list[str],
         "doc_id", at.alias("node_id"), F.col("up").alias("parent_id"), (at + 1).alias("end_id"), (F.col("n") + F.col("i")).cast("long").alias("ord"), F.lit(2).alias("depth"),
         F.lit("E").alias("kind"), F.lit("line").alias("name"), none.alias("attrs"), fingerprint(F.col("line")).alias("fp"), "key", (F.col("i") + 1).alias("rank"),
     )
-    texts = cut.select(
+    texts = cut.where("line <> ''").select(
         "doc_id", (at + 1).alias("node_id"), at.alias("parent_id"), (at + 1).alias("end_id"), F.lit(0).cast("long").alias("ord"), F.lit(3).alias("depth"),
         F.lit("T").alias("kind"), F.lit("text").alias("name"), none.alias("attrs"), fingerprint(F.col("line")).alias("fp"), "key", F.lit(1).alias("rank"),
     )
