@@ -29,6 +29,7 @@ Q, EDIT_SHARE = 8, 0.1
 GROUP_BYTES = 8 << 20  #: items in one broadcast
 _FOLD = np.arange(256, dtype=np.uint8)
 _FOLD[9:14] = 32
+_SLOTS = (1 << 20) - 1
 _MULT, _BITS = np.uint64(0x9E3779B97F4A7C15), 20
 
 
@@ -116,26 +117,34 @@ def banded_alignment(text: np.ndarray, item: np.ndarray, low: int, high: int, mo
 def find(items: Items, raw: np.ndarray, at: np.ndarray) -> list[tuple[int, int, int, int, int]]:
     """(text number, item number, start, end, edits) of the best place of each item in each text that contains it."""
     place, item, inner = items.hits(raw)
+    step = items.budget[item] + 1
+    cell = (place - inner) // step  # a band is two neighbouring cells of diagonals
+    # hits by cell, in a table addressed by a hash: cells that share an entry only let more hits through to the exact count
+    slot = (item * 0x9E3779B1 + cell * 0x85EBCA6B).astype(np.int64)
+    count = np.bincount(slot & _SLOTS, minlength=_SLOTS + 1)
+    around = count[slot & _SLOTS] + np.maximum(count[(slot - 0x85EBCA6B) & _SLOTS], count[(slot + 0x85EBCA6B) & _SLOTS])
+    dense = around >= items.need[item]
+    place, item, inner, cell = place[dense], item[dense], inner[dense], cell[dense]
     doc = np.searchsorted(at, place, side="right") - 1
     inside = place + Q <= at[doc + 1]
-    doc, place, item, inner = doc[inside], place[inside], item[inside], inner[inside]
-    pair = doc * len(items.ids) + item
-    _, back, counts = np.unique(pair, return_inverse=True, return_counts=True)
-    dense = counts[back] >= items.need[item] if len(pair) else np.zeros(0, bool)
-    doc, place, item, inner = doc[dense], place[dense], item[dense], inner[dense]
-    diagonal = place - at[doc] - inner
-    step = items.budget[item] + 1
+    doc, item, inner, cell = doc[inside], item[inside], inner[inside], cell[inside]
     found: dict[tuple[int, int], tuple[int, int, int]] = {}
     if len(doc):
-        band = diagonal // step
-        rows = np.concatenate([np.stack([doc, item, band, inner]), np.stack([doc, item, band - 1, inner])], 1)
+        rows = np.concatenate([np.stack([doc, item, cell, inner]), np.stack([doc, item, cell - 1, inner])], 1)
         rows = np.unique(rows, axis=1)  # an item's place counts once in a band
         bands, counts = np.unique(rows[:3], axis=1, return_counts=True)
         for d, t, b in bands[:, counts >= items.need[bands[1]]].T.tolist():
             e = int(items.budget[t])
             text = raw[at[d] : at[d + 1]]
-            low = b * (e + 1) - e
-            got = banded_alignment(text, items.raw[t], low, low + 2 * (e + 1) + 2 * e, e)
+            low = b * (e + 1) - int(at[d]) - e
+            high = low + 2 * (e + 1) + 2 * e
+            if found.get((d, t), (1,))[0] == 0:
+                continue
+            same = text[max(0, low) : max(0, high + len(items.raw[t]))].tobytes().find(items.raw[t].tobytes())
+            if same >= 0:  # no edit: the alignment would say the same
+                got = (0, max(0, low) + same, max(0, low) + same + len(items.raw[t]))
+            else:
+                got = banded_alignment(text, items.raw[t], low, high, e)
             if got and ((d, t) not in found or got < found[d, t]):
                 found[d, t] = got
     for t in items.short:
