@@ -118,15 +118,16 @@ def encode_ids(df: DataFrame, tokenizer_path: str, end_id: int | None, id_col: s
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tok = load_tokenizer(tokenizer_path)
         wide = tok.get_vocab_size() > 1 << 16 or (end_id or 0) >= 1 << 16
-        for table in gathered(batches, "text", 1 << 23):
+        for table in gathered(batches, "text", 10 << 20):
             ids, sizes = encode_texts(tok, whole(table.column("text")))
+            ids = ids.astype("<u4" if wide else "<u2", copy=False)
             if end_id is not None:
                 ids = np.insert(ids, np.cumsum(sizes), end_id)
                 sizes = sizes + 1
             width = 4 if wide else 2
             offsets = np.r_[0, np.cumsum(sizes)] * width
             column = pa.Array.from_buffers(
-                pa.large_binary(), len(sizes), [None, pa.py_buffer(offsets.astype(np.int64).tobytes()), pa.py_buffer(ids.astype(f"<u{width}").tobytes())]
+                pa.large_binary(), len(sizes), [None, pa.py_buffer(offsets.astype(np.int64).tobytes()), pa.py_buffer(np.ascontiguousarray(ids))]
             ).cast(pa.binary())
             yield pa.RecordBatch.from_arrays(
                 [whole(table.column("doc_id")), column, pa.array(np.full(len(sizes), wide))], names=["doc_id", "ids", "wide"]

@@ -93,10 +93,32 @@ def spread(codes: np.ndarray, flat: np.ndarray, sizes: np.ndarray) -> np.ndarray
     return flat[at]
 
 
+KEPT = 350_000  #: words whose ids a worker keeps; the first ones it meets, among which are the frequent ones
+_kept: dict[int, dict[str, bytes]] = {}
+
+
+def known_word_ids(tok, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """As word_ids, with the ids of KEPT words from earlier batches of this worker."""
+    kept = _kept.setdefault(id(tok), {})
+    listed = words.to_pylist()
+    found = [kept.get(w) for w in listed]
+    new = [i for i, b in enumerate(found) if b is None]
+    if new:
+        flat, sizes = word_ids(tok, words.take(pa.array(new)))
+        data, stops = flat.astype("<u4").tobytes(), (4 * np.cumsum(sizes)).tolist()
+        start = 0
+        for i, stop in zip(new, stops, strict=True):
+            found[i] = data[start:stop]
+            start = stop
+        for i in new[: max(0, KEPT - len(kept))]:
+            kept[listed[i]] = found[i]
+    return np.frombuffer(b"".join(found), "<u4"), np.fromiter(map(len, found), np.int64, len(found)) // 4
+
+
 def encode_texts(tok, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Ids of all texts in one array (16-bit where the vocabulary allows it), and how many each text has. Each distinct word is encoded once."""
+    """Ids of all texts in one array (16-bit where the vocabulary allows it), and how many each text has. Each distinct word of a batch is encoded once."""
     coded = code_words(texts)
-    flat, sizes = word_ids(tok, coded.words)
+    flat, sizes = known_word_ids(tok, coded.words)
     if tok.get_vocab_size() <= 1 << 16:
         flat = flat.astype(np.uint16)
     ends = np.r_[0, np.cumsum(sizes[coded.codes])]
