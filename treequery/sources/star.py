@@ -24,7 +24,7 @@ def canonical(df: DataFrame, column: str) -> Column:
     if kind in ("double", "float") or kind.startswith("decimal"):
         text = c.cast("decimal(38,6)").cast("string")
         return F.regexp_replace(F.regexp_replace(text, r"(\.\d*?)0+$", "$1"), r"\.$", "")
-    if kind == "timestamp":
+    if kind in ("timestamp", "timestamp_ntz"):
         return F.date_format(c, "yyyy-MM-dd HH:mm:ss")
     return c.cast("string")
 
