@@ -2,9 +2,8 @@
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
+import contextlib
+import ctypes
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -14,6 +13,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treequery.functions.shipping import ship
+from treequery.functions.staging import stage
+
+__all__ = ["bounded", "crc32_mod", "gathered", "read_table", "ship", "stage", "two_columns", "utf8_bytes", "whole"]
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -45,6 +47,14 @@ def bounded(batches: Iterable[pa.RecordBatch], column: str, limit: int) -> Itera
         cuts = np.flatnonzero(np.diff(group)) + 1
         for a, b in zip(np.r_[0, cuts], np.r_[cuts, batch.num_rows], strict=True):
             yield batch.slice(a, b - a)
+    release()
+
+
+def release() -> None:
+    """Gives free memory back at the end of a task: workers live on, and an executor holds several."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries do so by themselves
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
 
 
 def gathered(batches: Iterable[pa.RecordBatch], column: str, limit: int) -> Iterator[pa.Table]:
@@ -74,40 +84,3 @@ def utf8_bytes(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     at = np.frombuffer(offsets, dtype=np.int64 if wide else np.int32)[column.offset : column.offset + len(column) + 1].astype(np.int64)
     raw = np.frombuffer(data, dtype=np.uint8)[at[0] : at[-1]] if data is not None and at[-1] > at[0] else np.empty(0, np.uint8)
     return raw, at - at[0]
-
-
-def shared_folder(spark: SparkSession) -> str:
-    """The cluster's shared folder. Only where spark.checkpoint.dir is unset, as in tests, a local one is made."""
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if folder is None:
-        held = spark.sparkContext._jsc.sc().getCheckpointDir()
-        if held.isDefined():
-            return held.get()
-        folder = tempfile.mkdtemp(prefix="treequery-")
-        spark.sparkContext.setCheckpointDir(folder)
-    return folder
-
-
-_made: set[str] = set()
-
-
-def _remove(spark: SparkSession, folder: str) -> None:
-    try:
-        jvm = spark.sparkContext._jvm
-        path = jvm.org.apache.hadoop.fs.Path(folder)
-        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
-    except Exception:  # the session may be gone at exit; the folder then stays for the cluster's cleaner
-        pass
-
-
-def stage(df: DataFrame, partition_by: tuple[str, ...] = ()) -> DataFrame:
-    """Writes a frame once into the shared folder and reads it back: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    root = f"{shared_folder(spark)}/treequery-{spark.sparkContext.applicationId}"
-    if root not in _made:
-        _made.add(root)
-        atexit.register(_remove, spark, root)
-    path = f"{root}/{uuid.uuid4().hex}"
-    writer = df.write.option("compression", "zstd")
-    (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)

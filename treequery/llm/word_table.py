@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treequery.llm.common import gathered, stage, two_columns, utf8_bytes, whole
+from treequery.llm.common import gathered, release, stage, two_columns, utf8_bytes, whole
 from treequery.llm.overlap_tokens import load_tokenizer
 from treequery.llm.shingles import word_hashes
 from treequery.llm.word_codes import code_words, spread, word_ids
@@ -119,6 +119,7 @@ def encode_words(words: DataFrame, tokenizer_path: str) -> DataFrame:
                 payloads.append(payload)
         if blocks:
             yield solve(tok, at, blocks, payloads)
+        release()
 
     return words.mapInArrow(run, "block long, bucket int, payload binary")
 
@@ -197,6 +198,7 @@ def encode_decode(
                     parts.append((first, second))
         if head is not None:
             yield from finish(*head, parts)
+        release()
 
     return dealt.mapInArrow(run, _OUT + (", ids array<long>, decoded string" if keep_ids else ""))
 
