@@ -45,6 +45,6 @@ def fresh_folder(spark: SparkSession) -> str:
 def stage(df: DataFrame, partition_by: tuple[str, ...] = ()) -> DataFrame:
     """Written once and read again: cuts lineage, survives lost executors."""
     path = fresh_folder(df.sparkSession)
-    writer = df.write.option("compression", "zstd")
+    writer = df.write
     (writer.partitionBy(*partition_by) if partition_by else writer).parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
