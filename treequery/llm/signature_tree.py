@@ -29,7 +29,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treequery.llm.common import bounded, stage, two_columns, utf8_bytes, whole
+from treequery.llm.common import bounded, release, stage, two_columns, utf8_bytes, whole
 from treequery.llm.components import components
 from treequery.llm.shingles import mix, shingle_sets
 
@@ -45,7 +45,7 @@ def head_length(n: int, num: int, den: int) -> int:
 
 
 def _token_columns(spark_docs: DataFrame, k: int, num: int, den: int, hot, texts: bool) -> DataFrame:
-    """Per text: size and key of its set, its head shingles, and with `texts` the compressed text."""
+    """Per text: size and key of its set, head shingles, compressed text, bitmap; without `texts` only how often shingles stand at a head."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         back = hot.value if hot is not None else np.empty(0, np.uint64)
@@ -68,18 +68,21 @@ def _token_columns(spark_docs: DataFrame, k: int, num: int, den: int, hot, texts
                     keys.append(np.array([m.sum(dtype=np.uint64), np.bitwise_xor.reduce(mix(m))], np.uint64).tobytes() + len(s).to_bytes(4, "big"))
                 else:
                     keys.append(None)
+            if not texts:  # a shingle's copies within one batch are summed before the shuffle
+                values, times = np.unique(np.concatenate(heads).view(np.int64), return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(values), pa.array(times, pa.int64())], names=["token", "c"])
+                continue
             sizes = np.array([len(h) for h in heads], np.int64)
             offsets = pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32))
             flat = np.concatenate(heads).view(np.int64) if len(heads) else np.empty(0, np.int64)
+            edges = at.tolist()
+            view = memoryview(raw)
             columns = [batch.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), pa.ListArray.from_arrays(offsets, pa.array(flat))]
-            if texts:
-                edges = at.tolist()
-                view = memoryview(raw)
-                columns.append(pa.array([press.compress(view[a:b]) if b > a else None for a, b in zip(edges[:-1], edges[1:], strict=True)], pa.binary()))
-                columns.append(pa.array([bitmap(s, width_for(len(s))).tobytes() if len(s) else None for s in sets], pa.binary()))
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n", "key", "head"] + ["packed", "bits"] * texts)
+            columns.append(pa.array([press.compress(view[a:b]) if b > a else None for a, b in zip(edges[:-1], edges[1:], strict=True)], pa.binary()))
+            columns.append(pa.array([bitmap(s, width_for(len(s))).tobytes() if len(s) else None for s in sets], pa.binary()))
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n", "key", "head", "packed", "bits"])
 
-    return spark_docs.mapInArrow(run, "doc_id long, n long, key binary, head array<long>" + (", packed binary, bits binary" if texts else ""))
+    return spark_docs.mapInArrow(run, "doc_id long, n long, key binary, head array<long>, packed binary, bits binary" if texts else "token long, c long")
 
 
 def _hot_shingles(docs: DataFrame, k: int, num: int, den: int):
@@ -90,13 +93,7 @@ def _hot_shingles(docs: DataFrame, k: int, num: int, den: int):
     """
     spark = docs.sparkSession
 
-    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            values, counts = np.unique(whole(batch.column("head")).flatten().to_numpy(zero_copy_only=False), return_counts=True)
-            yield pa.RecordBatch.from_arrays([pa.array(values, pa.int64()), pa.array(counts, pa.int64())], names=["token", "c"])
-
-    # a shingle's copies within one batch are summed before the shuffle
-    counts = _token_columns(docs, k, num, den, None, texts=False).select("head").mapInArrow(counted, "token long, c long")
+    counts = _token_columns(docs, k, num, den, None, texts=False)
     totals = stage(counts.groupBy("token").agg(F.sum("c").alias("c")).where(F.col("c") >= HOT_LEAST))
     kept = totals.agg(F.sum("c").alias("s")).first()["s"] or 0
     # the sum over the kept shingles alone is smaller than that over all, and bounds their number as well
@@ -147,6 +144,7 @@ def _lists(classes: DataFrame, num: int, den: int) -> DataFrame:
             if out:
                 yield batch_of(out)
         out = []
+        release()
         if reps and (len(reps) > 1 or len(reps[0]) > 1):
             emit(np.concatenate(sizes), np.concatenate(reps), out)
         if out:
@@ -180,6 +178,7 @@ def _pool_edges(classes: DataFrame, num: int, den: int) -> DataFrame:
                 yield _edges(out)
         if held and (out := solve(*map(list, zip(*held, strict=True)))):
             yield _edges(out)
+        release()
 
     compared = rows.repartition("list").sortWithinPartitions("list", "n", "rep").mapInArrow(run, "a long, b long")
     return compared.union(lists.where("list = 0").select(F.col("rep").alias("a"), F.col("other").alias("b")))
@@ -363,6 +362,8 @@ def _verified(tasks: DataFrame, k: int, num: int, den: int) -> DataFrame:
                 yield _edges(out)
         if out := done():
             yield _edges(out)
+        held = []
+        release()
 
     dealt = tasks.repartition("task").sortWithinPartitions("task", "side", "rep")
     return dealt.mapInArrow(run, "a long, b long")

@@ -133,7 +133,8 @@ def piece_table(spark, tokenizer_path: str) -> DataFrame:
 def decode_ids(df: DataFrame, tokenizer_path: str, id_col: str = "doc_id", ids_col: str = "ids") -> DataFrame:
     """(doc_id, ids array) -> (doc_id, text): pieces joined by id, in order of position, one space between."""
     pieces = F.broadcast(piece_table(df.sparkSession, tokenizer_path))  # as many rows as the vocabulary has
-    rows = df.select(F.col(id_col).alias("doc_id"), F.monotonically_increasing_id().alias("row"), F.posexplode_outer(ids_col).alias("at", "id"))
+    numbered = df.select(F.col(id_col).alias("doc_id"), F.monotonically_increasing_id().alias("row"), F.col(ids_col).alias("ids"))
+    rows = numbered.select("doc_id", "row", F.posexplode_outer("ids").alias("at", "id"))
     joined = rows.join(pieces, "id", "left")
     texts = joined.groupBy("row", "doc_id").agg(F.sort_array(F.collect_list(F.when(F.col("id").isNotNull(), F.struct("at", "piece")))).alias("p"))
     return texts.select("doc_id", F.concat_ws(" ", F.col("p.piece")).alias("text"))
