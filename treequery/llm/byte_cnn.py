@@ -183,7 +183,7 @@ def predict(df: DataFrame, net: Network | None, id_col: str = "doc_id", text_col
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         net = held.value
         tables = net.tables() if net else None
-        for batch in bounded(batches, "text", 1 << 21):
+        for batch in bounded(batches, "text", 1 << 20):
             text = pc.fill_null(whole(batch.column("text")), "")
             letters = pc.match_substring_regex(text, r"\pL").to_numpy(zero_copy_only=False)
             raw, at = utf8_bytes(text)

@@ -18,14 +18,27 @@ from treequery.functions.staging import stage
 __all__ = ["bounded", "crc32_mod", "gathered", "read_table", "ship", "stage", "two_columns", "utf8_bytes", "whole"]
 
 
+BATCH_ROWS = 2000
+
+
+def bound_batches(spark: SparkSession) -> None:
+    """Arrow batches of at most BATCH_ROWS rows: with texts in them, Spark's default holds tens of megabytes on both sides."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    now = int(spark.conf.get(key, "10000"))
+    if now <= 0 or now > BATCH_ROWS:
+        spark.conf.set(key, str(BATCH_ROWS))
+
+
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     ship(spark)
+    bound_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def two_columns(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """(doc_id, text) whatever else the table has; a null text counts as empty."""
     ship(df.sparkSession)
+    bound_batches(df.sparkSession)
     return df.select(
         F.col(id_col).cast("long").alias("doc_id"),
         F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"),

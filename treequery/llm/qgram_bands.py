@@ -182,7 +182,7 @@ def contaminated(df: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", te
 
         def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
             items = held.value
-            for batch in bounded(batches, "text", 1 << 21):
+            for batch in bounded(batches, "text", 1 << 20):
                 raw, at = utf8_bytes(pc.utf8_lower(whole(batch.column("text"))))
                 got = find(items, _FOLD[raw], at)
                 if got:

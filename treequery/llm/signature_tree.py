@@ -50,7 +50,7 @@ def _token_columns(spark_docs: DataFrame, k: int, num: int, den: int, hot, texts
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         back = hot.value if hot is not None else np.empty(0, np.uint64)
         press = zstandard.ZstdCompressor(level=1)
-        for batch in bounded(batches, "text", 1 << 21):
+        for batch in bounded(batches, "text", 1 << 20):
             column = whole(batch.column("text"))
             raw, at = utf8_bytes(column)
             sets = shingle_sets(raw, at, k)

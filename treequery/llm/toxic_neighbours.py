@@ -131,7 +131,7 @@ def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str
     rows = training_rows(df, labels, id_col, text_col, max_examples)
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in bounded(batches, "text", 1 << 23):
+        for batch in bounded(batches, "text", 1 << 21):
             kin = family(whole(batch.column("text")))
             seen: dict[str, dict[tuple[int, int], None]] = {}
             for text, toxic, f in zip(batch.column("text").to_pylist(), batch.column("toxic").to_pylist(), kin, strict=True):
@@ -177,7 +177,7 @@ def assemble(terms: dict[str, int], idf: np.ndarray, rows: list[tuple[int, int,
 
 
 def _families(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in bounded(batches, "text", 1 << 22):
+    for batch in bounded(batches, "text", 1 << 20):
         yield pa.RecordBatch.from_arrays([batch.column("toxic"), pa.array(family(whole(batch.column("text"))), pa.int64())], names=["toxic", "family"])
 
 
@@ -187,7 +187,7 @@ def term_counts(terms: dict[str, int], text: str) -> dict[int, int]:
 
 def _term_counts(terms: dict[str, int]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in bounded(batches, "text", 1 << 22):
+        for batch in bounded(batches, "text", 1 << 20):
             found = [term_counts(terms, t) for t in batch.column("text").to_pylist()]
             yield pa.RecordBatch.from_arrays(
                 [batch.column("doc_id"), batch.column("toxic"), pa.array([list(f) for f in found], pa.list_(pa.int32())), pa.array([list(f.values()) for f in found], pa.list_(pa.int32()))],
@@ -204,7 +204,7 @@ def score(df: DataFrame, index: Index | None, id_col: str = "doc_id", text_col:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index = held.value
         known: dict[tuple, tuple[float, list[int]]] = {}  # of term counts: most texts have few terms
-        for batch in bounded(batches, "text", 1 << 22):
+        for batch in bounded(batches, "text", 1 << 20):
             rows = []
             for text in batch.column("text").to_pylist():
                 counts = term_counts(index.terms, text) if index else {}
