@@ -82,7 +82,7 @@ def _data(s, d):
 
 @study("s02_query_growth")
 def _query(s, d):
-    """The same as queries grow, with the steps of the repeated-context engine (null beyond a million) and the relations of the older algorithm."""
+    """The same as queries grow, with the steps of the repeated-context engine (null beyond half a million) and the relations of the older algorithm."""
     doc, rows = wide(6), []
     for m in range(1, 7):
         left, right = "/".join(["child/parent"] * m) + "/child/@k", "child/@k"
@@ -90,7 +90,7 @@ def _query(s, d):
         found = document_measures(doc, a, b)
         k = Kernel(doc)
         try:
-            engine = Recursive(doc, limit=1_000_000)
+            engine = Recursive(doc, limit=500_000)
             engine.ends(a, 0)
             steps = engine.steps
         except TooMuchWork:
