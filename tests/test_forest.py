@@ -107,3 +107,14 @@ def test_stream_of_documents(spark, sf_dir, tmp_path):
     pages = streams.stream_of(spark, sf_dir, "pages")
     streams.matching_pages(pages, "doc[exists(child*[html & child*/title = child*/h1])]", str(tmp_path / "out"), str(tmp_path / "ck"), unescape=False).awaitTermination()
     assert spark.read.parquet(str(tmp_path / "out")).count() == spark.read.parquet(f"{sf_dir}/pages.parquet").count()
+
+
+@pytest.mark.parametrize("path", ["child/next*", "parent*/child*[b]", "prev/child | next"])
+def test_pairs(forest, path):
+    from treequery.lang import parse_path
+
+    p = parse_path(path)
+    keep = {i: [u for u in range(len(d)) if d.kind[u] != "A"] for i, d in DOCS.items()}
+    # node tables fold attributes, so pairs of other nodes are compared
+    want = {(i, u, v) for i, d in DOCS.items() for u in keep[i] for v in BruteForce(d).ends(p, u) if d.kind[v] != "A"}
+    assert {tuple(r) for r in forest.pairs(p).collect()} == want

@@ -76,7 +76,7 @@ def _hop(forest: Forest, pairs: DataFrame, s: Axis) -> DataFrame:
             out = out.unionByName(level)
         return out.dropDuplicates([*PLACE, "u"])
     if s.name == "parent":
-        return pairs.select("doc_id", F.col("parent_id").alias("node_id"), "u").where("node_id IS NOT NULL").join(nodes, PLACE).select(*nodes.columns, "u").distinct()
+        return pairs.select("doc_id", F.col("parent_id").alias("node_id"), "u").where("node_id IS NOT NULL").join(nodes, PLACE).select(*nodes.columns, "u").dropDuplicates([*PLACE, "u"])
     if s.name == "child":
         return pairs.select("doc_id", F.col("node_id").alias("parent_id"), "u").join(nodes, ["doc_id", "parent_id"]).select(*nodes.columns, "u")
     shift = 1 if s.name == "next" else -1

@@ -91,6 +91,13 @@ class Forest:
         df, column = self.attach_value(self.select(query), v)
         return df.select(*self.nodes.columns, column.alias(name))
 
+    def pairs(self, path: str | Path) -> DataFrame:
+        """(doc_id, u, node_id) of all pairs that a path selects: as many as there are, perhaps quadratically many."""
+        from treequery.baselines.engines import pair_table
+        from treequery.lang import parse_path
+
+        return pair_table(self, parse_path(path) if isinstance(path, str) else path).select("doc_id", "u", "node_id").distinct()
+
     # -- tests
 
     def attach(self, df: DataFrame, t: NodeTest) -> tuple[DataFrame, Column]:
