@@ -24,7 +24,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treequery.llm.common import bounded, crc32_mod, utf8_bytes, whole
+from treequery.llm.common import bound_batches, bounded, crc32_mod, ship, utf8_bytes, whole
 
 WINDOW, WIDTHS, DEPTH, FILTERS = 128, (2, 3, 4), 8, 8
 UNKNOWN = "und"
@@ -169,6 +169,8 @@ def training_windows(rows: DataFrame, per_label: int, per_doc: int) -> tuple[np.
 
 def fit(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_label: int = 800, per_doc: int = 6) -> Network | None:
     """A network from the rows with a label whose crc32(id) mod 5 is not 0; None where there is none."""
+    ship(df.sparkSession)
+    bound_batches(df.sparkSession)
     rows = df.select(
         F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang")
     ).where(F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}") & (crc32_mod(F.col("doc_id"), 5) != 0))
@@ -178,6 +180,8 @@ def fit(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col:
 
 def predict(df: DataFrame, net: Network | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per row: doc_id, held_out, lang_pred, score, n_windows."""
+    ship(df.sparkSession)
+    bound_batches(df.sparkSession)
     held = df.sparkSession.sparkContext.broadcast(net)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

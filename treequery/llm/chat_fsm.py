@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from treequery.llm.common import ship
+
 
 @dataclass(frozen=True)
 class Template:
@@ -82,6 +84,7 @@ def format_chats(df: DataFrame, template: Template = Template()) -> DataFrame:
                     [pa.array(x, k) for x, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["conv_id", "seq", "kind", "segment", "loss", "valid"]
                 )
 
+    ship(df.sparkSession)
     turns = df.select(
         F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"),
         *(F.coalesce(F.col(c).cast("string"), F.lit("")).alias(c) for c in ("role", "text")),

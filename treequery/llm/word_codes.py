@@ -62,8 +62,8 @@ def word_ids(tok, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     sizes: list[np.ndarray] = []
     listed = words.to_pylist()
     mark = _mark(tok, words)
-    for a in range(0, len(listed), 50_000):
-        own = listed[a : a + 50_000]
+    for a in range(0, len(listed), 8_000):
+        own = listed[a : a + 8_000]
         if mark is None:
             ids = [e.ids for e in tok.encode_batch_fast(own, add_special_tokens=False)]
             sizes.append(np.array([len(x) for x in ids], np.int64))
