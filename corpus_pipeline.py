@@ -52,7 +52,7 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def encoding(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return word_table.encode_decode(docs, queries.tokenizer("word_bpe_49k.json"), block_bytes=4 << 20)
+    return word_table.encode_decode(docs, queries.tokenizer("word_bpe_49k.json"), block_bytes=2 << 20)
 
 
 STAGES = [
