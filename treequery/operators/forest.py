@@ -77,6 +77,12 @@ class Forest:
         self._known: dict = {}
         self._count = 0
 
+    def staged(self) -> "Forest":
+        """The same over a node table written once: plans refer to the nodes several times, and what makes them may be dear."""
+        from treequery.functions.staging import stage
+
+        return Forest(stage(self.nodes), self.depth)
+
     # -- results
 
     def select(self, query: str | NodeTest) -> DataFrame:

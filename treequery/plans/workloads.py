@@ -240,7 +240,7 @@ def _turn_values(spark, sf_dir):
 
 
 def _pages(query: str, sql: str, name: str):
-    workload(name, sql)(lambda s, d: keyed(Forest(web_tree(table(s, d, "pages"), unescape=False), depth=8).select(query), page_id="key"))
+    workload(name, sql)(lambda s, d: keyed(Forest(web_tree(table(s, d, "pages"), unescape=False), depth=8).staged().select(query), page_id="key"))
 
 
 _pages(
@@ -262,7 +262,7 @@ _pages(
     "WITH a AS (SELECT page_id, unnest(regexp_extract_all(html, '<div[^>]*>([^<]*)</div>', 1)) AS t FROM pages) SELECT DISTINCT x.page_id FROM a x JOIN a y ON x.t = y.t AND y.page_id > x.page_id",
 )
 def _ads(spark, sf_dir):
-    return keyed(Forest(web_forest(table(spark, sf_dir, "pages"), unescape=False), depth=9).select("doc[child*/div = next/next*[doc]/child*/div]"), page_id="key")
+    return keyed(Forest(web_forest(table(spark, sf_dir, "pages"), unescape=False), depth=9).staged().select("doc[child*/div = next/next*[doc]/child*/div]"), page_id="key")
 
 
 def _docs(query: str, sql: str, name: str, labels: bool = False):
