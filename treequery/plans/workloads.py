@@ -30,7 +30,7 @@ def ledger(spark: SparkSession, sf_dir: str, by: str = "customer", supplier=(),
     levels.append(Level("order", get("orders"), ["o_orderkey"], ("customer", ["o_custkey"]), attrs=list(order)))
     if line is not None:
         levels.append(Level("line", get("lineitem"), ["l_orderkey"], ("order", ["l_orderkey"]), LINE_ORDER, list(line)))
-    return Forest(tree_from_star(levels), depth=4)
+    return Forest(tree_from_star(levels), depth=4).staged()
 
 
 def catalog(spark: SparkSession, sf_dir: str, *attrs: str) -> Forest:
