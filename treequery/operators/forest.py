@@ -83,6 +83,20 @@ class Forest:
 
         return Forest(stage(self.nodes), self.depth)
 
+    def ancestors(self) -> DataFrame:
+        """(doc_id, node_id, up): each node with itself and its ancestors; written once, at most depth + 1 rows a node."""
+        if "ancestors" not in self._known:
+            from treequery.functions.staging import stage
+
+            links = self.nodes.select("doc_id", F.col("node_id").alias("up"), F.col("parent_id").alias("next_up"))
+            level = self.nodes.select("doc_id", "node_id", F.col("node_id").alias("up"), F.col("parent_id").alias("next_up"))
+            out = level
+            for _ in range(self.depth):
+                level = level.where("next_up IS NOT NULL").select("doc_id", "node_id", F.col("next_up").alias("up")).join(links, ["doc_id", "up"])
+                out = out.unionByName(level)
+            self._known["ancestors"] = stage(out.select("doc_id", "node_id", "up"))
+        return self._known["ancestors"]
+
     # -- results
 
     def select(self, query: str | NodeTest) -> DataFrame:
@@ -284,16 +298,11 @@ class Forest:
             case Axis("next" | "prev", True) if not extra:
                 return self._scan(df, kinds, later=s.name == "next")
             case Axis("child" | "parent", True):
-                one = Axis(s.name)
-                level, parts = df.select(*self.nodes.columns, *names), [df.select(*PLACE, *names)]
-                for _ in range(self.depth):
-                    level = self._back(one, level, kinds, extra)
-                    parts.append(level.select(*PLACE, *names))
-                out = parts[0]
-                for x in parts[1:]:
-                    out = out.unionByName(x)
-                grouped = out.groupBy(*PLACE, *extra).agg(*_merge(kinds)) if kinds else out.distinct()
-                return self._joined(grouped)
+                here, there = ("node_id", "up") if s.name == "child" else ("up", "node_id")
+                found = self.ancestors().select("doc_id", F.col(here).alias("_here"), F.col(there).alias("_there"))
+                ends = df.select(F.col("doc_id"), F.col("node_id").alias("_here"), *names)
+                moved = found.join(ends, ["doc_id", "_here"]).select("doc_id", F.col("_there").alias("node_id"), *names)
+                return self._joined(moved.groupBy(*PLACE, *extra).agg(*_merge(kinds)) if kinds else moved.distinct())
         raise UnsupportedQuery(f"no plan for {s}")
 
     def _scan(self, df: DataFrame, kinds: dict[str, str], later: bool) -> DataFrame:
