@@ -118,7 +118,7 @@ def encode_ids(df: DataFrame, tokenizer_path: str, end_id: int | None, id_col: s
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tok = load_tokenizer(tokenizer_path)
         wide = tok.get_vocab_size() > 1 << 16 or (end_id or 0) >= 1 << 16
-        for table in gathered(batches, "text", 10 << 20):
+        for table in gathered(batches, "text", 5 << 20):
             ids, sizes = encode_texts(tok, whole(table.column("text")))
             ids = ids.astype("<u4" if wide else "<u2", copy=False)
             if end_id is not None:

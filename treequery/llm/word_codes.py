@@ -93,7 +93,7 @@ def spread(codes: np.ndarray, flat: np.ndarray, sizes: np.ndarray) -> np.ndarray
     return flat[at]
 
 
-KEPT = 350_000  #: words whose ids a worker keeps; the first ones it meets, among which are the frequent ones
+KEPT = 250_000  #: words whose ids a worker keeps; the first ones it meets, among which are the frequent ones
 _kept: dict[int, dict[str, bytes]] = {}
 
 
