@@ -293,6 +293,27 @@ def test_toxicity(spark, docs, none):
     assert {r.score for r in toxic_neighbours.score(docs, None).collect()} == {0.0}
 
 
+def test_toxicity_of_few_rows(spark, sf_dir):
+    table, labels = spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet")
+    got = {r.doc_id: r for r in toxic_neighbours.score(table, toxic_neighbours.fit(table, labels)).collect()}
+    truth = {r.doc_id: r.toxic for r in labels.collect() if r.doc_id in got}
+    learnt = [i for i in truth if not got[i].held_out]
+    assert sum(got[i].predicted for i in learnt if truth[i]) > 0.8 * sum(truth[i] for i in learnt)
+    assert sum(got[i].predicted for i in truth if not truth[i]) < 0.1 * len(truth)
+
+
+def test_rare_insults(spark):
+    r = random.Random(8)
+    text = lambda i, *more: (i, " ".join([*(r.choice(["ka", "lo", "mi", "nu"]) + r.choice(["ra", "ti", "so", "pe"]) for _ in range(30)), *more]))
+    ids = [i for i in range(2000) if zlib.crc32(str(i).encode()) % 4 != 2]
+    rows = [text(i, *(["seldominsult"] if i in ids[:5] else ["usualinsult"] if i in ids[5:60] else [])) for i in ids[:600]]
+    asked = [text(5000 + i, "seldominsult") for i in range(5)] + [text(6000 + i) for i in range(20)]
+    table = spark.createDataFrame(rows + asked, "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i in ids[:60])) for i in ids[:600]], "doc_id long, toxic int")
+    got = {x.doc_id: x.predicted for x in toxic_neighbours.score(table, toxic_neighbours.fit(table, labels)).collect()}
+    assert [got[i] for i, _ in asked] == [1] * 5 + [0] * 20
+
+
 LICENSES = [
     (0, "MIT License and mit-license, MIT. License!  mit licenses"), (1, "the GNU General Public License is a general public license"), (2, "Licensed under the Apache Licence, Version 2.0."), (3, None), (4, ""),
     (5, "x " * 3000 + "This work is licensed under the very GNU General Public License, version 3." + " y" * 3000), (6, "licensed under the"), (7, "mitéLICENSE mit license_mitK license"), (8, "MIT\x00License É mit"), (8, "MIT\x00License É mit"),

@@ -2,14 +2,18 @@
 
 Fit (learns from labelled rows with crc32(id) mod 4 other than 2, a hash sample of at most about
 `max_examples` of them, default 20 000):
-  terms     words whose document frequency differs between the labels beyond chance (chi-square on
-            counts of text families, so that copies of one text count once); at most `max_terms`
-  examples  TF-IDF vectors over the terms, unit length; rows without a term give the prior
-  index     examples in blocks; each term has for each block its postings and their largest weight
+  terms     all words of these rows. A term weighs by its idf times the probability that its frequency
+            differs between the labels: chi-square on counts of text families (so that copies of one
+            text count once) against odds of one to the number of words. Never nil, without any bound
+            on words or on their frequency
+  examples  TF-IDF vectors over the terms, unit length; rows without a word give the prior
+  index     examples in blocks. Terms in many examples are kept as rows of a matrix, the others as
+            postings; which is which changes time and room alone
   scale     leave-one-out votes of the examples, made a monotone probability
 
-Search is exact: blocks are visited in order of their upper bound until none can still beat the
-k-th neighbour (ties by example number). Votes weigh by 1 / (epsilon + 1 - cosine).
+Search is exact: products in single precision bound the best cosine of each block; what cannot fall short of
+the k-th neighbour by more than their rounding is summed again in double precision (ties by example
+number). Votes weigh by 1 / (epsilon + 1 - cosine).
 
 Null and empty texts, and texts without a term, get the prior of such examples. Repeated rows give
 repeated results; an empty table an empty one; without labelled rows the score is 0. Extra columns are
@@ -19,73 +23,125 @@ ignored.
 from __future__ import annotations
 
 import re
-from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from treequery.llm.common import bounded, crc32_mod, two_columns, utf8_bytes, whole
-from treequery.llm.shingles import mix, shingle_sets
+from treequery.llm.shingles import shingle_sets
 
 WORD = re.compile(r"[^\W\d_]+")
 BLOCK, NEIGHBOURS, EPSILON = 64, 25, 0.05
-CHI_SQUARE, LEAST = 40.0, 8
+DENSE_BYTES = 48 << 20  #: of the most common terms
+MARGIN = 1e-5  #: above the rounding of single precision
 
 
 @dataclass
 class Index:
-    terms: dict[str, int]
+    terms: pa.Array | dict[str, int]
     idf: np.ndarray
     doc_ids: np.ndarray  #: of the examples, in index order
     toxic: np.ndarray
-    postings: list[list[tuple[np.ndarray, np.ndarray]]] = field(default_factory=list)  #: term -> block -> places in the block, weights
-    block_max: np.ndarray = field(default_factory=lambda: np.zeros((0, 0)))  #: (terms, blocks)
+    starts: np.ndarray = field(default_factory=lambda: np.zeros(1, np.int64))  #: of each term's postings
+    places: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int32))
+    weights: np.ndarray = field(default_factory=lambda: np.zeros(0, np.float32))
+    row: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int32))  #: of each term in `dense`, or -1
+    dense: np.ndarray = field(default_factory=lambda: np.zeros((0, 0), np.float32))  #: (dense terms, blocks * BLOCK)
     edges: np.ndarray = field(default_factory=lambda: np.zeros(0))  #: votes at which the scale steps
     levels: np.ndarray = field(default_factory=lambda: np.zeros(1))
     prior: float = 0.0
 
+    def __getstate__(self) -> dict:
+        """Without the dense rows: their postings take far less room in a broadcast."""
+        return {**self.__dict__, "dense": None, "row": None}
+
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__.update(state)
+        condense(self)
+
+
+def weighed(idf: np.ndarray, at: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """Unit-length weights of a text with these terms and counts."""
+    w = (1 + np.log(counts.astype(float))) * idf[at]
+    norm = np.sqrt((w**2).sum())
+    return w / norm if norm else w
+
 
 def vector(index_terms: dict[str, int], idf: np.ndarray, counts: dict[int, int]) -> tuple[np.ndarray, np.ndarray]:
     """Term numbers and unit-length weights of a text with these term counts."""
     at = np.array(sorted(counts), np.int64)
-    w = (1 + np.log(np.array([counts[t] for t in at.tolist()], float))) * idf[at] if len(at) else np.zeros(0)
-    norm = np.sqrt((w**2).sum())
-    return at, w / norm if norm else w
-
-
-def build(index: Index, vectors: list[tuple[np.ndarray, np.ndarray]]) -> None:
-    """Postings and block maxima. Examples must already lie in index order."""
-    blocks = -(-len(vectors) // BLOCK)
-    held: list[list[list]] = [[[] for _ in range(blocks)] for _ in index.terms]
-    for i, (at, w) in enumerate(vectors):
-        for t, x in zip(at.tolist(), w.tolist(), strict=True):
-            held[t][i // BLOCK].append((i % BLOCK, x))
-    index.postings = [[(np.array([p for p, _ in b], np.int64), np.array([x for _, x in b])) for b in row] for row in held]
-    index.block_max = np.array([[max((x for _, x in b), default=0.0) for b in row] for row in held]).reshape(len(index.terms), blocks)
-
-
-def nearest(index: Index, at: np.ndarray, w: np.ndarray, k: int, skip: int = -1) -> tuple[np.ndarray, np.ndarray]:
-    """Places and cosines of the k nearest examples with a positive cosine, exactly; ties go to the lower place."""
-    bound = w @ index.block_max[at]
-    order = np.argsort(-bound, kind="stable")
-    ids, scores = np.zeros(0, np.int64), np.zeros(0)
-    for b in order.tolist():
-        if bound[b] <= 0 or (len(ids) >= k and bound[b] < scores[k - 1] - 1e-12):
-            break
-        got = np.zeros(BLOCK)
-        for t, x in zip(at.tolist(), w.tolist(), strict=True):
-            place, weight = index.postings[t][b]
-            got[place] += x * weight
-        hit = np.flatnonzero(got > 0)
-        hit = hit[hit + b * BLOCK != skip]
-        ids, scores = np.r_[ids, hit + b * BLOCK], np.r_[scores, np.minimum(got[hit], 1.0)]
-        best = np.lexsort((ids, -np.round(scores, 9)))[:k]
-        ids, scores = ids[best], scores[best]
-    return ids, scores
+    return at, weighed(idf, at, np.array([counts[t] for t in at.tolist()], np.int64))
+
+
+def build(index: Index, terms: np.ndarray, weights: np.ndarray, ends: np.ndarray) -> None:
+    """Postings and dense terms of the examples' vectors, one after another in index order."""
+    n = len(index.doc_ids)
+    places = np.repeat(np.arange(n, dtype=np.uint16 if n < 1 << 16 else np.int32), np.diff(np.r_[0, ends]))
+    order = np.argsort(terms, kind="stable")
+    index.places, index.weights = places[order], weights[order]
+    index.starts = np.r_[0, np.cumsum(np.bincount(terms, minlength=len(index.idf)))]
+    condense(index)
+
+
+def condense(index: Index) -> None:
+    """Dense rows of the most common terms, from their postings."""
+    n = len(index.doc_ids)
+    width = -(-n // BLOCK) * BLOCK
+    df = np.diff(index.starts)
+    common = np.flatnonzero(df > max(BLOCK, n // 32))
+    common = common[np.argsort(-df[common], kind="stable")][: DENSE_BYTES // max(1, 4 * width)]
+    index.row = np.full(len(index.idf), -1, np.int32)
+    index.row[common] = np.arange(len(common), dtype=np.int32)
+    index.dense = np.zeros((len(common), width), np.float32)
+    for r, t in enumerate(common.tolist()):
+        own = slice(index.starts[t], index.starts[t + 1])
+        index.dense[r, index.places[own]] = index.weights[own]
+
+
+def products(index: Index, at: np.ndarray, w: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """What dense terms add to the cosines of texts, one after another, with all examples; in single precision."""
+    row = index.row[at]
+    own = np.repeat(np.arange(len(ends)), np.diff(np.r_[0, ends]))[row >= 0]
+    left = np.zeros((len(ends), len(index.dense)), np.float32)
+    left[own, row[row >= 0]] = w[row >= 0]
+    return left @ index.dense
+
+
+def nearest(index: Index, at: np.ndarray, w: np.ndarray, k: int, skip: int = -1, common: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Places and cosines of the k nearest examples with a positive cosine, exactly; ties go to the lower place. common: its `products`."""
+    row = index.row[at]
+    rare, rows = at[row < 0], row[row >= 0]
+    begin = index.starts[rare]
+    many = index.starts[rare + 1] - begin
+    ends = np.cumsum(many)
+    picked = np.arange(ends[-1] if len(ends) else 0) + np.repeat(begin - ends + many, many)
+    got = np.bincount(index.places[picked], index.weights[picked] * np.repeat(w[row < 0], many), minlength=index.dense.shape[1])
+    rough = got + (products(index, at, w, np.array([len(at)]))[0] if common is None else common)
+    if skip >= 0:
+        rough[skip] = 0
+    best = rough.reshape(-1, BLOCK).max(1)
+    # each of the k best blocks has an example with its bound, so the k-th neighbour is no farther
+    ids = np.flatnonzero(rough > max(0.0, np.partition(best, -k)[-k] - MARGIN if len(best) >= k else 0.0))
+    if len(ids) > k:
+        ids = ids[rough[ids] >= np.partition(rough[ids], -k)[-k] - MARGIN]
+    scores = np.minimum(got[ids] + w[row >= 0] @ index.dense[rows[:, None], ids].astype(float), 1.0)
+    first = np.lexsort((ids, -np.round(scores, 9)))[:k]
+    return ids[first], scores[first]
+
+
+def nearest_of(index: Index, at: np.ndarray, w: np.ndarray, ends: np.ndarray, k: int, leave_out: bool = False) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """nearest() for texts one after another, some at a time. leave_out: they are the examples themselves."""
+    begins = np.r_[0, ends[:-1]]
+    for i in range(0, len(ends), BLOCK):
+        a, part = int(begins[i]), ends[i : i + BLOCK]
+        common = products(index, at[a : part[-1]], w[a : part[-1]], part - a)
+        for j, (x, y) in enumerate(zip(begins[i : i + BLOCK].tolist(), part.tolist(), strict=True)):
+            yield nearest(index, at[x:y], w[x:y], k, i + j if leave_out else -1, common[j])
 
 
 def vote(index: Index, ids: np.ndarray, scores: np.ndarray) -> float:
@@ -127,7 +183,7 @@ def training_rows(df: DataFrame, labels: DataFrame, id_col: str, text_col: str,
     return two_columns(df, id_col, text_col).join(F.broadcast(picked), "doc_id")  # about max_examples rows of two numbers
 
 
-def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_examples: int = 20_000, max_terms: int = 1_000) -> Index | None:
+def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_examples: int = 20_000) -> Index | None:
     rows = training_rows(df, labels, id_col, text_col, max_examples)
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -150,28 +206,57 @@ def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str
     if not n:
         return None
     pos, every = n.get(1, 0), sum(n.values())
-    # chi-square of the 2 x 2 table, in SQL; at most max_terms rows come back
-    stat = F.expr(
-        f"CASE WHEN `all` >= {LEAST} AND `all` < {every} AND {pos} BETWEEN 1 AND {every} - 1 THEN "
-        f"{every}D * pow(pos * {every}D - `all` * {pos}D, 2) / ({pos}D * {max(1, every - pos)}D * `all` * ({every}D - `all`)) * 1D END"
-    )
-    chosen = by_word.withColumn("chi", stat).where(F.col("chi") >= CHI_SQUARE).orderBy(F.desc("chi"), "word").limit(max_terms).collect()
-    terms = {r["word"]: i for i, r in enumerate(sorted(chosen, key=lambda r: r["word"]))}
-    idf = np.array([np.log((1 + every) / (1 + r["all"])) + 1 for r in sorted(chosen, key=lambda r: r["word"])])
-    got = rows.mapInArrow(_term_counts(terms), "doc_id long, toxic int, terms array<int>, counts array<int>").toArrow().to_pylist()
-    return assemble(terms, idf, [(r["doc_id"], r["toxic"], dict(zip(r["terms"], r["counts"], strict=True))) for r in got])
+    words = by_word.toArrow().sort_by("word")
+    terms, there, toxic = whole(words["word"]), words["all"].to_numpy().astype(float), words["pos"].to_numpy().astype(float)
+    weights = term_weights(there, toxic, every, pos)
+    held = df.sparkSession.sparkContext.broadcast(terms)
+    got = rows.mapInArrow(_term_counts(held), "doc_id long, toxic int, terms array<int>, counts array<int>").toArrow()
+    number, counts = whole(got["terms"]), whole(got["counts"])
+    ends = np.cumsum(pc.list_value_length(number).to_numpy(zero_copy_only=False).astype(np.int64))
+    return _assembled(terms, weights, got["doc_id"].to_numpy(), got["toxic"].to_numpy(), number.flatten().to_numpy(), counts.flatten().to_numpy(), ends)
+
+
+def term_weights(there: np.ndarray, toxic: np.ndarray, every: int, pos: int) -> np.ndarray:
+    """For words in `there` families, `toxic` of them toxic, of `every` and `pos` in all: idf times the probability that the label matters."""
+    spread = float(pos) * (every - pos) * there * (every - there)
+    chi = np.divide(every * (toxic * every - there * pos) ** 2, spread, out=np.zeros(len(there)), where=spread > 0)
+    return (np.log((1 + every) / (1 + there)) + 1) / (1 + len(there) * np.exp(-np.minimum(chi, 600) / 2))
 
 
 def assemble(terms: dict[str, int], idf: np.ndarray, rows: list[tuple[int, int, dict[int, int]]]) -> Index:
     """The index of these examples (doc_id, label, term counts), with its scale."""
-    without = [t for _, t, c in rows if not c]
-    kept = [(vector(terms, idf, c), d, t) for d, t, c in rows if c]
-    kept.sort(key=lambda x: (x[0][0][np.argmax(x[0][1])], tuple(x[0][0].tolist()), x[1]))  # like examples share a block
-    index = Index(terms, idf, np.array([d for _, d, _ in kept], np.int64), np.array([t for *_, t in kept], float))
-    build(index, [v for v, *_ in kept])
-    index.prior = (sum(without) + 0.5) / (len(without) + 1)
+    ends = np.cumsum([len(c) for *_, c in rows])
+    number = np.array([t for *_, c in rows for t in sorted(c)], np.int32)
+    counts = np.array([c[t] for *_, c in rows for t in sorted(c)], np.int32)
+    return _assembled(terms, idf, np.array([d for d, *_ in rows], np.int64), np.array([t for _, t, _ in rows]), number, counts, ends)
+
+
+def _assembled(terms, idf: np.ndarray, doc_ids: np.ndarray, toxic: np.ndarray, number: np.ndarray, counts: np.ndarray, ends: np.ndarray) -> Index:
+    """The same from arrays: term numbers (rising) and counts of all examples, one after another."""
+    spans = [(a, b) for a, b in zip(np.r_[0, ends[:-1]].tolist(), ends.tolist(), strict=True)] if len(ends) else []
+    df = np.bincount(number, minlength=len(idf))
+    kept, vectors, without = [], {}, []
+    for i, (a, b) in enumerate(spans):
+        if a == b:
+            without.append(float(toxic[i]))
+            continue
+        at = number[a:b]
+        w = weighed(idf, at, counts[a:b]).astype(np.float32)
+        lead = np.argsort(-w * (df[at] > BLOCK), kind="stable")[:2]  # like examples share a block
+        kept.append((tuple(at[lead].tolist()), int(doc_ids[i]), tuple(at[:9].tolist()), i))
+        vectors[i] = w
+    kept.sort()
+    order = np.array([i for *_, i in kept], np.int64)
+    index = Index(terms, idf, doc_ids[order].astype(np.int64), toxic[order].astype(float))
+    flat = np.concatenate([number[slice(*spans[i])] for i in order.tolist()]) if kept else np.zeros(0, np.int32)
+    weights = np.concatenate([vectors[i] for i in order.tolist()]) if kept else np.zeros(0, np.float32)
+    ends = np.cumsum([spans[i][1] - spans[i][0] for i in order.tolist()]).astype(np.int64)
+    del vectors, number, counts
+    build(index, flat, weights, ends)
+    rate = float(toxic.mean()) if len(toxic) else 0.0
+    index.prior = (sum(without) + rate) / (len(without) + 1)
     if kept:
-        votes = np.array([vote(index, *nearest(index, *v, NEIGHBOURS, skip=i)) for i, (v, *_) in enumerate(kept)])
+        votes = np.array([vote(index, *found) for found in nearest_of(index, flat, weights, ends, NEIGHBOURS, leave_out=True)])
         index.edges, index.levels = monotone(votes, index.toxic)
     return index
 
@@ -181,18 +266,22 @@ def _families(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column("toxic"), pa.array(family(whole(batch.column("text"))), pa.int64())], names=["toxic", "family"])
 
 
-def term_counts(terms: dict[str, int], text: str) -> dict[int, int]:
-    return dict(Counter(terms[w] for w in WORD.findall(text.lower()) if w in terms))
+def term_counts(terms: pa.Array, texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Term numbers (rising) and counts of all texts, one after another, and where each text starts (one more entry at the end)."""
+    found = [WORD.findall(t.lower()) for t in texts]
+    owner = np.repeat(np.arange(len(texts), dtype=np.int64), [len(f) for f in found])
+    number = pc.fill_null(pc.index_in(pa.array([w for f in found for w in f], pa.string()), value_set=terms), -1).to_numpy(zero_copy_only=False)
+    size = max(1, len(terms))
+    keys, counts = np.unique((owner * size + number)[number >= 0], return_counts=True)
+    return (keys % size).astype(np.int32), counts.astype(np.int32), np.searchsorted(keys, np.arange(len(texts) + 1) * size)
 
 
-def _term_counts(terms: dict[str, int]):
+def _term_counts(held):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in bounded(batches, "text", 1 << 20):
-            found = [term_counts(terms, t) for t in batch.column("text").to_pylist()]
-            yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), batch.column("toxic"), pa.array([list(f) for f in found], pa.list_(pa.int32())), pa.array([list(f.values()) for f in found], pa.list_(pa.int32()))],
-                names=["doc_id", "toxic", "terms", "counts"],
-            )
+        for batch in bounded(batches, "text", 1 << 21):
+            number, counts, at = term_counts(held.value, batch.column("text").to_pylist())
+            lists = [pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(x, pa.int32())) for x in (number, counts)]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), *lists], names=["doc_id", "toxic", "terms", "counts"])
 
     return run
 
@@ -203,21 +292,14 @@ def score(df: DataFrame, index: Index | None, id_col: str = "doc_id", text_col:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index = held.value
-        known: dict[tuple, tuple[float, list[int]]] = {}  # of term counts: most texts have few terms
-        for batch in bounded(batches, "text", 1 << 20):
-            rows = []
-            for text in batch.column("text").to_pylist():
-                counts = term_counts(index.terms, text) if index else {}
-                if not counts or not len(index.doc_ids):
-                    rows.append((index.prior if index else 0.0, [], 0))
-                    continue
-                key = tuple(sorted(counts.items()))
-                if key not in known:
-                    if len(known) > 50_000:
-                        known.clear()
-                    ids, cosines = nearest(index, *vector(index.terms, index.idf, counts), NEIGHBOURS)
-                    known[key] = calibrated(index, vote(index, ids, cosines)) if len(ids) else index.prior, index.doc_ids[ids].tolist()
-                rows.append((*known[key], len(counts)))
+        for batch in bounded(batches, "text", 1 << 21):
+            texts = batch.column("text").to_pylist()
+            number, counts, at = term_counts(index.terms, texts) if index else (None, None, np.zeros(len(texts) + 1, np.int64))
+            some = np.flatnonzero(np.diff(at)) if index and len(index.doc_ids) else np.zeros(0, np.int64)
+            w = np.concatenate([weighed(index.idf, number[at[i] : at[i + 1]], counts[at[i] : at[i + 1]]) for i in some]) if len(some) else None
+            rows = [(index.prior if index else 0.0, [], 0)] * len(texts)
+            for i, (ids, cosines) in zip(some.tolist(), nearest_of(index, number, w, at[some + 1], NEIGHBOURS) if len(some) else (), strict=True):
+                rows[i] = (calibrated(index, vote(index, ids, cosines)) if len(ids) else index.prior, index.doc_ids[ids].tolist(), int(at[i + 1] - at[i]))
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column("doc_id"), batch.column("held_out"), pa.array([r[0] for r in rows], pa.float64()),
