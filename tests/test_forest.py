@@ -118,3 +118,12 @@ def test_pairs(forest, path):
     # node tables fold attributes, so pairs of other nodes are compared
     want = {(i, u, v) for i, d in DOCS.items() for u in keep[i] for v in BruteForce(d).ends(p, u) if d.kind[v] != "A"}
     assert {tuple(r) for r in forest.pairs(p).collect()} == want
+
+
+def test_deep_pages(spark, tmp_path):
+    deep = lambda inner, n=14: "<div>" * n + inner + "</div>" * n
+    html = lambda title, body: f"<html><head><title>{title}</title></head><body>{body}</body></html>"
+    rows = [(1, "u", html("same", deep("<h1>same</h1>"))), (2, "u", html("same", deep("<h1>other</h1>"))), (3, "u", html("t", deep("<p>twice said</p><p>twice said</p>")))]
+    spark.createDataFrame(rows, "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    for name, want in (("w26_title_equals_h1", {1}), ("w28_dup_paragraph", {3})):
+        assert {r.page_id for r in WORKLOADS[name][0](spark, str(tmp_path)).collect()} == want

@@ -70,7 +70,7 @@ def unambiguous(steps: list[Path]) -> bool:
 
 
 class Forest:
-    """nodes: a node table (see sources.star). depth: a bound on its depth."""
+    """nodes: a node table (see sources.star). depth: a bound on its depth; staged() takes it from the nodes."""
 
     def __init__(self, nodes: DataFrame, depth: int = 8):
         self.nodes, self.depth = nodes, depth
@@ -81,7 +81,8 @@ class Forest:
         """The same over a node table written once: plans refer to the nodes several times, and what makes them may be dear."""
         from treequery.functions.staging import stage
 
-        return Forest(stage(self.nodes), self.depth)
+        nodes = stage(self.nodes)
+        return Forest(nodes, nodes.agg(F.max("depth")).first()[0] or 0)
 
     def ancestors(self) -> DataFrame:
         """(doc_id, node_id, up): each node with itself and its ancestors; written once, at most depth + 1 rows a node."""

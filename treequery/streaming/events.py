@@ -91,6 +91,6 @@ def matching_pages(pages: DataFrame, query: str, out: str, checkpoint: str, unes
     """A running query that writes the page_id of each page with a node that satisfies `query`; pages are whole documents, so no state is kept."""
 
     def batch(df: DataFrame, _: int) -> None:
-        Forest(web_tree(df, unescape)).select(query).select(F.col("doc_id").alias("page_id")).distinct().write.mode("append").parquet(out)
+        Forest(web_tree(df, unescape)).staged().select(query).select(F.col("doc_id").alias("page_id")).distinct().write.mode("append").parquet(out)
 
     return pages.writeStream.foreachBatch(batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
