@@ -339,6 +339,12 @@ def test_licenses(spark, none):
     assert "Python" not in plan and "InArrow" not in plan
 
 
+def test_notice_before_its_own_words(spark):
+    df = spark.createDataFrame([(1, "Released under the MIT License" + " MIT License" * 3), (2, "MIT License " * 9)], "doc_id long, text string")
+    got = ordered(license_diagonals.scan(df))
+    assert got[0]["labels"] == "mit,mit-notice" and got[0]["n_spans"] == 1 and got[1]["labels"] == "mit"
+
+
 def test_decontamination(spark, docs, none):
     r = random.Random(6)
     words = [f"{a}{b}" for a in ("el", "or", "ti", "an") for b in ("na", "mes", "du", "kor", "pi")]

@@ -91,15 +91,16 @@ def scan(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", notices=
         .agg(
             F.bit_or("mask").alias("mask"), F.min("low").alias("low"), F.max("high").alias("high"), F.sum("whole").alias("places"),
             F.min(F.when(F.col("whole") == 1, F.col("diagonal"))).alias("first"), F.max(F.when(F.col("whole") == 1, F.col("diagonal"))).alias("last"),
-            F.max("diagonal").alias("top"),
+            F.max("diagonal").alias("top"), F.max(F.bit_count("mask")).alias("alone"),
         )
     )
     is_base = (F.col("tpl") >= 0) & (F.col("tpl") < len(base))
     runs_of = _by_template(notices, base, lambda n: n)
-    share = F.round(F.bit_count("mask") / runs_of, 6)
     fits = (F.col("high") - F.col("low") + K) <= STRETCH * (runs_of + K - 1)
+    # a span drawn out by repeated parts counts by its best diagonal, which is never longer than the template
+    share = F.round(F.when(fits, F.bit_count("mask")).otherwise(F.col("alone")) / runs_of, 6)
     found = is_base & (F.col("places") > 0)
-    noticed = (F.col("tpl") >= len(base)) & (share >= COVERAGE) & fits
+    noticed = (F.col("tpl") >= len(base)) & (share >= COVERAGE)
     label = F.element_at(F.array(*(F.lit(n) for n, _ in (*base, *notices))), F.col("tpl") + 1)
     named = merged.withColumn("label", F.when(F.col("tpl") >= 0, label))
     out = named.groupBy("row", "doc_id").agg(
