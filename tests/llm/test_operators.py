@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 from tokenizers import Tokenizer
 
-from treequery.llm import bitplanes, byte_cnn, chat_fsm, license_diagonals, overlap_tokens, qgram_bands, queries, shingles, signature_tree, telephony, toxic_neighbours, word_codes, word_table
+from treequery.llm import bitplanes, byte_cnn, chat_fsm, license_diagonals, merges, overlap_tokens, qgram_bands, queries, shingles, signature_tree, telephony, toxic_neighbours, word_codes, word_table
 
 LONG = "der Hund, the dog. " * 4000 + "x" * 9000
 TEXTS = [
@@ -42,7 +42,7 @@ def given():
 def test_token_counts(docs, none):
     path = queries.tokenizer("byte_bpe_50k.json")
     tok = Tokenizer.from_file(path)
-    for chunk, overlap in ((32_768, 512), (50, 12)):
+    for chunk, overlap in ((4096, 256), (50, 12)):
         got = ordered(overlap_tokens.count_tokens(docs, path, chunk=chunk, overlap=overlap))
         assert [(r["doc_id"], r["n_bytes"], r["n_tokens"]) for r in got] == [(i, len(t.encode()), len(tok.encode(t, add_special_tokens=False))) for i, t in given()]
         assert all(r["over_limit"] == (r["n_tokens"] > 512) for r in got)
@@ -50,14 +50,44 @@ def test_token_counts(docs, none):
     assert overlap_tokens.count_tokens(none, path).count() == 0
 
 
+@pytest.mark.parametrize("loop", [True, False])
 @pytest.mark.parametrize("seed", range(20))
-def test_splicing_is_exact(seed):
+def test_splicing_is_exact(seed, loop):
     r = random.Random(seed)
-    tok = overlap_tokens.load_tokenizer(queries.tokenizer("byte_bpe_50k.json"))
-    text = "".join(r.choice(["'", "r", "e", " ", "  ", "\n", "é", "1", "23", ".", "<|endoftext|>", "<|", "ll", "the", " a", "漢", "x" * 60]) for _ in range(800))
-    margin = overlap_tokens.splice_margin(tok)
+    path = queries.tokenizer("byte_bpe_50k.json")
+    tok, encoder = overlap_tokens.load_tokenizer(path), overlap_tokens.load_encoder(path, loop)
+    text = "".join(r.choice(["'", "r", "e", " ", "  ", "\n", "\x1c", "\xa0", "é", "1", "23", ".", "<|endoftext|>", "<|", "ll", "the", " a", "漢", "x" * 60]) for _ in range(800))
     for chunk, overlap in ((64, 16), (33, 5), (200, 40)):
-        assert overlap_tokens.resync_encode(tok, text, chunk, overlap, margin)[0] == tok.encode(text, add_special_tokens=False).ids
+        ids, chunks, _ = overlap_tokens.resync_encode(encoder, text, chunk, overlap)
+        assert ids == tok.encode(text, add_special_tokens=False).ids
+        assert chunks > 1
+
+
+def test_merge_loop_agrees_with_the_library():
+    """Both read the same classes of characters, and both files pass the proof for their kind alone."""
+    path, words = queries.tokenizer("byte_bpe_50k.json"), queries.tokenizer("word_bpe_49k.json")
+    assert merges.faithful(path, "bytes") and merges.faithful(words, "words")
+    assert not merges.faithful(path, "words") and not merges.faithful(words, "bytes")
+    encoder, tok = merges.ByteEncoder(path), Tokenizer.from_file(path)
+    signs = [chr(c) for c in [*range(1, 0x3000), *range(0x3000, 0x110000, 97)] if not 0xD800 <= c < 0xE000]
+    texts = [f"a{c}a 1{c}1 !{c}!  {c} {c}{c}\n{c} x" for c in signs]
+    for text, e in zip(texts, tok.encode_batch(texts, add_special_tokens=False), strict=True):
+        got = encoder.ranks(text)
+        assert encoder.ids[got].tolist() == e.ids
+        assert encoder.lengths[got].sum() == len(text.encode())
+
+
+def test_unreachable_tokens_refuse_the_loop():
+    rank = {("a", "b"): 0, ("b", "c"): 1, ("a", "bc"): 2}
+    assert not merges.reachable(["a", "b", "c"], rank) and merges.reachable(["b", "c"], rank)
+
+
+def test_blanks_beyond_the_pattern(spark):
+    """A run so long that the loop's pattern gives up goes to the library."""
+    path = queries.tokenizer("byte_bpe_50k.json")
+    text = "a" + " \n" * 700_000 + "b"
+    got = overlap_tokens.count_tokens(spark.createDataFrame([(1, text)], "doc_id long, text string"), path).first()
+    assert got["n_tokens"] == len(Tokenizer.from_file(path).encode(text, add_special_tokens=False))
 
 
 @pytest.mark.parametrize("seed", range(20))
@@ -66,11 +96,12 @@ def test_words_encode_as_texts(seed):
 
     r = random.Random(seed)
     tok = overlap_tokens.load_tokenizer(queries.tokenizer("word_bpe_49k.json"))
-    pieces = ["'", "r", " ", "\n", "é", "É", "1", ".", ",", "!", "&", "<|endoftext|>", "<|startoftext|>", "<|", "ll", "The", "漢", "́", "\xa0", "\x1c", "İ", "K", "Σ", "¶", "§", "ſ"]
+    pieces = ["'", "r", " ", "\n", "é", "É", "1", ".", ",", "!", "&", "<|endoftext|>", "<|startoftext|>", "<|", "ll", "The", "the", "straße", "жук", "漢", "́", "\xa0", "\x1c", "İ", "K", "Σ", "¶", "§", "ſ"]
     texts = ["".join(r.choice(pieces) for _ in range(r.choice([1, 5, 200]))) for _ in range(50)]
-    ids, sizes = word_codes.encode_texts(tok, pa.array(texts))
-    ends = np.cumsum(sizes)
-    assert [ids[b - n : b].tolist() for b, n in zip(ends, sizes, strict=True)] == [e.ids for e in tok.encode_batch(texts, add_special_tokens=False)]
+    for loop in (None, merges.load_words(queries.tokenizer("word_bpe_49k.json"), True)):
+        ids, sizes = word_codes.encode_texts(tok, loop, pa.array(texts))
+        ends = np.cumsum(sizes)
+        assert [ids[b - n : b].tolist() for b, n in zip(ends, sizes, strict=True)] == [e.ids for e in tok.encode_batch(texts, add_special_tokens=False)]
 
 
 def test_word_table(docs, none):

@@ -26,6 +26,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from treequery.llm.common import gathered, stage, two_columns, whole
+from treequery.llm.merges import faithful, load_words
 from treequery.llm.overlap_tokens import load_tokenizer
 from treequery.llm.word_codes import encode_texts
 
@@ -115,11 +116,13 @@ NULL_ID = -(1 << 63)  #: how the images spell a null doc_id
 def encode_ids(df: DataFrame, tokenizer_path: str, end_id: int | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, ids (little-endian, 16-bit where the vocabulary allows it, else 32-bit) and wide (which of them)."""
 
+    proven = faithful(tokenizer_path, "words")
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tok = load_tokenizer(tokenizer_path)
+        tok, loop = load_tokenizer(tokenizer_path), load_words(tokenizer_path, proven)
         wide = tok.get_vocab_size() > 1 << 16 or (end_id or 0) >= 1 << 16
         for table in gathered(batches, "text", 5 << 20):
-            ids, sizes = encode_texts(tok, whole(table.column("text")))
+            ids, sizes = encode_texts(tok, loop, whole(table.column("text")))
             ids = ids.astype("<u4" if wide else "<u2", copy=False)
             if end_id is not None:
                 ids = np.insert(ids, np.cumsum(sizes), end_id)

@@ -15,6 +15,8 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
+from treequery.llm.merges import WordEncoder, plain_words
+
 _CUT = r'([A-Za-zÀ-ÖØ-öø-įı-ſ])([.,;:!?&%$#*()"])'
 
 
@@ -51,11 +53,8 @@ def _mark(tok, words: pa.Array) -> tuple[str, int] | None:
     return None
 
 
-def word_ids(tok, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Ids of all words in one array, and how many each has.
-
-    Words are encoded a few hundred at a time, with a mark between them that no word contains.
-    """
+def _library_ids(tok, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """As word_ids, by the library: a few hundred words at a time, with a mark between them that no word contains."""
     if not len(words):
         return np.empty(0, np.uint32), np.empty(0, np.int64)
     flat: list[np.ndarray] = []
@@ -80,6 +79,21 @@ def word_ids(tok, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(flat), np.concatenate(sizes)
 
 
+def word_ids(tok, loop: WordEncoder | None, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Ids of all words in one array, and how many each has. Plain words go through the merge loop where there is one, others to the library."""
+    if loop is None:
+        return _library_ids(tok, words)
+    plain = plain_words(words)
+    fast, fast_sizes = loop.encode(words.filter(pa.array(plain)))
+    slow, slow_sizes = _library_ids(tok, words.filter(pa.array(~plain)))
+    sizes = np.empty(len(words), np.int64)
+    sizes[plain], sizes[~plain] = fast_sizes, slow_sizes
+    out = np.empty(int(sizes.sum()), np.uint32)
+    by_plain = np.repeat(plain, sizes)
+    out[by_plain], out[~by_plain] = fast, slow
+    return out, sizes
+
+
 def spread(codes: np.ndarray, flat: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     """The ids of a sequence of codes, where code c stands for sizes[c] entries of flat."""
     kind = np.int32 if len(codes) * max(1, int(sizes.max(initial=0))) < 1 << 31 else np.int64
@@ -93,32 +107,10 @@ def spread(codes: np.ndarray, flat: np.ndarray, sizes: np.ndarray) -> np.ndarray
     return flat[at]
 
 
-KEPT = 250_000  #: words whose ids a worker keeps; the first ones it meets, among which are the frequent ones
-_kept: dict[int, dict[str, bytes]] = {}
-
-
-def known_word_ids(tok, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """As word_ids, with the ids of KEPT words from earlier batches of this worker."""
-    kept = _kept.setdefault(id(tok), {})
-    listed = words.to_pylist()
-    found = [kept.get(w) for w in listed]
-    new = [i for i, b in enumerate(found) if b is None]
-    if new:
-        flat, sizes = word_ids(tok, words.take(pa.array(new)))
-        data, stops = flat.astype("<u4").tobytes(), (4 * np.cumsum(sizes)).tolist()
-        start = 0
-        for i, stop in zip(new, stops, strict=True):
-            found[i] = data[start:stop]
-            start = stop
-        for i in new[: max(0, KEPT - len(kept))]:
-            kept[listed[i]] = found[i]
-    return np.frombuffer(b"".join(found), "<u4"), np.fromiter(map(len, found), np.int64, len(found)) // 4
-
-
-def encode_texts(tok, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+def encode_texts(tok, loop: WordEncoder | None, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """Ids of all texts in one array (16-bit where the vocabulary allows it), and how many each text has. Each distinct word of a batch is encoded once."""
     coded = code_words(texts)
-    flat, sizes = known_word_ids(tok, coded.words)
+    flat, sizes = word_ids(tok, loop, coded.words)
     if tok.get_vocab_size() <= 1 << 16:
         flat = flat.astype(np.uint16)
     ends = np.r_[0, np.cumsum(sizes[coded.codes])]

@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from treequery.llm.common import gathered, release, stage, two_columns, utf8_bytes, whole
+from treequery.llm.merges import faithful, load_words
 from treequery.llm.overlap_tokens import load_tokenizer
 from treequery.llm.shingles import word_hashes
 from treequery.llm.word_codes import code_words, spread, word_ids
@@ -92,10 +93,12 @@ def split_blocks(df: DataFrame, id_col: str, text_col: str, buckets: int, block_
 def encode_words(words: DataFrame, tokenizer_path: str) -> DataFrame:
     """(block, bucket, words), buckets one after another -> (block, bucket, sizes and ids): each distinct word of a bucket is encoded once."""
 
-    def solve(tok, bucket: int, blocks: list[int], payloads: list[bytes]) -> pa.RecordBatch:
+    proven = faithful(tokenizer_path, "words")
+
+    def solve(tok, loop, bucket: int, blocks: list[int], payloads: list[bytes]) -> pa.RecordBatch:
         lists = [_unpack(p)[0].decode().split("\n") for p in payloads]
         coded = pa.array([w for own in lists for w in own], pa.string()).dictionary_encode()
-        flat, sizes = word_ids(tok, coded.dictionary)
+        flat, sizes = word_ids(tok, loop, coded.dictionary)
         codes = coded.indices.to_numpy(zero_copy_only=False)
         out, at = [], 0
         for own in lists:
@@ -107,18 +110,18 @@ def encode_words(words: DataFrame, tokenizer_path: str) -> DataFrame:
         )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tok = load_tokenizer(tokenizer_path)
+        tok, loop = load_tokenizer(tokenizer_path), load_words(tokenizer_path, proven)
         at, blocks, payloads = None, [], []
         for batch in batches:
             for block, bucket, payload in zip(*(batch.column(c).to_pylist() for c in ("block", "bucket", "payload")), strict=True):
                 if bucket != at and blocks:
-                    yield solve(tok, at, blocks, payloads)
+                    yield solve(tok, loop, at, blocks, payloads)
                     blocks, payloads = [], []
                 at = bucket
                 blocks.append(block)
                 payloads.append(payload)
         if blocks:
-            yield solve(tok, at, blocks, payloads)
+            yield solve(tok, loop, at, blocks, payloads)
         release()
 
     return words.mapInArrow(run, "block long, bucket int, payload binary")
