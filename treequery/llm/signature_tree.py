@@ -102,7 +102,7 @@ def _hot_shingles(docs: DataFrame, k: int, num: int, den: int):
 
 
 def _lists(classes: DataFrame, num: int, den: int) -> DataFrame:
-    """(list, rep) of sets with a common head shingle whose sizes allow links; (null, rep, other) joins what stands in a long list."""
+    """(list, rep, rep) of sets with a common head shingle whose sizes allow links; (0, least rep, rep) joins what stands in a long list."""
     rows = classes.select(F.explode("head").alias("token"), "n", "rep")
 
     def emit(n: np.ndarray, rep: np.ndarray, out: list) -> None:
@@ -110,7 +110,9 @@ def _lists(classes: DataFrame, num: int, den: int) -> DataFrame:
         cuts = np.flatnonzero(n[:-1] * den < num * n[1:]) + 1
         for own in np.split(rep, cuts):
             if len(own) > LONG:
-                out.append((np.zeros(len(own) - 1, np.int64), own[:-1], own[1:]))
+                least = own.min()
+                own = own[own != least]
+                out.append((np.zeros(len(own), np.int64), np.full(len(own), least), own))
             elif len(own) > 1:
                 own = np.sort(own)
                 name = int(mix(mix(own.view(np.uint64)).cumsum(dtype=np.uint64)[-1:] + np.uint64(len(own)))[0] >> np.uint64(1)) | 1
@@ -154,7 +156,8 @@ def _lists(classes: DataFrame, num: int, den: int) -> DataFrame:
 
 
 def _pool_edges(classes: DataFrame, num: int, den: int) -> DataFrame:
-    """(a, b): sets that bitmaps do not keep apart, as a spanning forest of each list."""
+    """(a, b): sets that bitmaps do not keep apart. Each is named with the least one of its part of a list, so that lists over
+    the same sets give the same edges, however many shingles those share."""
     lists = stage(_lists(classes, num, den))
     rows = lists.where("list <> 0").select("list", "rep").join(classes.select("rep", "n", "bits"), "rep").select("list", "rep", "n", "bits")
 
@@ -162,7 +165,9 @@ def _pool_edges(classes: DataFrame, num: int, den: int) -> DataFrame:
         width = min(map(len, bitmaps))
         rows = np.stack([np.bitwise_or.reduce(np.frombuffer(b, np.uint64).reshape(-1, width // 8), axis=0) for b in bitmaps])
         tree = SignatureTree(rows, np.array(sizes, np.int64), np.arange(len(reps)))
-        return [(reps[u], reps[v]) for u, v in dual_links(tree, tree, num, den, Forest(len(reps)), 0)]
+        forest = Forest(len(reps))
+        dual_links(tree, tree, num, den, forest, 0)
+        return forest.stars(reps)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         name, held = None, []
@@ -243,6 +248,14 @@ class Forest:
             i = up[i]
         return i
 
+    def stars(self, names: list[int]) -> list[tuple[int, int]]:
+        """(least name of the part, name) of all others in each part."""
+        least: dict[int, int] = {}
+        roots = [self.find(i) for i in range(len(names))]
+        for r, x in zip(roots, names, strict=True):
+            least[r] = min(x, least.get(r, x))
+        return [(least[r], x) for r, x in zip(roots, names, strict=True) if x != least[r]]
+
 
 def dual_links(left: SignatureTree, right: SignatureTree, num: int, den: int, forest: Forest, shift: int) -> list[tuple[int, int]]:
     """Links between sets of two trees (or within one, when both are the same) that join what was apart.
@@ -339,10 +352,9 @@ def _verified(tasks: DataFrame, k: int, num: int, den: int) -> DataFrame:
         split = sum(s == 0 for s, _, _ in rows)
         forest = Forest(len(rows))
         left = tree_of(sets[:split], width)
-        if split == len(rows):
-            return [(reps[u], reps[v]) for u, v in dual_links(left, left, num, den, forest, 0)]
-        right = tree_of(sets[split:], width)
-        return [(reps[u], reps[v + split]) for u, v in dual_links(left, right, num, den, forest, split)]
+        right = left if split == len(rows) else tree_of(sets[split:], width)
+        dual_links(left, right, num, den, forest, 0 if right is left else split)
+        return forest.stars(reps)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task, held = None, []
