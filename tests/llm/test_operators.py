@@ -6,6 +6,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from tokenizers import Tokenizer
 
@@ -92,8 +93,6 @@ def test_blanks_beyond_the_pattern(spark):
 
 @pytest.mark.parametrize("seed", range(20))
 def test_words_encode_as_texts(seed):
-    import pyarrow as pa
-
     r = random.Random(seed)
     tok = overlap_tokens.load_tokenizer(queries.tokenizer("word_bpe_49k.json"))
     pieces = ["'", "r", " ", "\n", "é", "É", "1", ".", ",", "!", "&", "<|endoftext|>", "<|startoftext|>", "<|", "ll", "The", "the", "straße", "жук", "漢", "́", "\xa0", "\x1c", "İ", "K", "Σ", "¶", "§", "ſ"]
@@ -177,12 +176,13 @@ def test_telephony_tables():
     assert telephony.doubled(flat).tolist() == [1000] * 100 and len(telephony.doubled(flat[:0])) == 0
 
 
+def shingle_set(text, k):
+    w = re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), text))
+    return {tuple(w[i : i + k]) for i in range(len(w) - k + 1)} if len(w) >= k else {tuple(w)} if w else set()
+
+
 def brute_components(texts, k, num, den):
-    low = lambda t: re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), t))
-    sets = []
-    for _, t in texts:
-        w = low(t)
-        sets.append({tuple(w[i : i + k]) for i in range(len(w) - k + 1)} if len(w) >= k else {tuple(w)} if w else set())
+    sets = [shingle_set(t, k) for _, t in texts]
     up = list(range(len(sets)))
     find = lambda i: i if up[i] == i else find(up[i])
     for i in range(len(sets)):
@@ -225,9 +225,54 @@ def test_signature_tree(spark, docs, none, k, num, monkeypatch):
     want = brute_components(texts, k, num, 100)
     assert result(signature_tree.jaccard_components(df, k, num)) == want
     # the same with blocks so small that pools are cut, lists so short that they are not compared, and many shingles moved back
-    for name, value in (("BLOCK", 3), ("LONG", 4), ("HOT_LEAST", 4)):
+    for name, value in (("BLOCK", 3), ("LONG", 4), ("HOT_LEAST", 4), ("TOKENS", 300)):
         monkeypatch.setattr(signature_tree, name, value)
     assert result(signature_tree.jaccard_components(df, k, num)) == want
+    links, members = signature_tree.jaccard_links(df, k, num)
+    named = {d: set() for d, _ in texts}
+    for r in members.collect():
+        named[r.doc_id].add(r.class_id)
+    sets = {d: shingle_set(t, k) for d, t in texts}
+    assert all(sets[d] == sets[c] for d, own in named.items() for c in own)
+    got = {(r.a, r.b): r.common for r in links.collect()}
+    reps = sorted({c for own in named.values() for c in own})
+    both = {(a, b): len(sets[a] & sets[b]) for a in reps for b in reps if a < b}
+    assert got == {(a, b): c for (a, b), c in both.items() if sets[a] and sets[b] and 100 * c >= num * (len(sets[a]) + len(sets[b]) - c)}
+
+
+@pytest.mark.parametrize("seed", range(30))
+def test_rows_of_a_list_over_ranges(seed, monkeypatch):
+    """However batches and ranges cut the rows of a shingle, what it joins stays joined."""
+    r = random.Random(seed)
+    monkeypatch.setattr(signature_tree, "LONG", r.choice([2, 4, 1000]))
+    rows = sorted((r.randrange(6), r.choice([50, 52, 54]), rep) for rep in r.sample(range(1000), 60))
+    cuts = sorted(r.sample(range(60), 4))
+    found = []
+    for a, b in zip([0, *cuts], [*cuts, 60], strict=True):
+        part, at = rows[a:b], 0
+        batches = []
+        while at < len(part):
+            step = r.randrange(1, 9)
+            batches.append(part[at : at + step])
+            at += step
+        arrow = [pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*own, strict=True)], names=["token", "n", "rep"]) for own in batches]
+        for got in signature_tree._list_rows(iter(arrow), 80, 100):
+            found += zip(*(got.column(i).to_pylist() for i in range(3)), strict=True)
+    up = {x: x for _, _, x in rows}
+    find = lambda x: x if up[x] == x else find(up[x])
+    groups = {}
+    for name, x, y in found:
+        if name == 0:
+            up[find(x)] = find(y)
+        elif name > 0:
+            groups.setdefault(name, []).append(x)
+        else:
+            groups.setdefault(("piece", x), []).append(y)
+    for own in groups.values():
+        for x in own[1:]:
+            up[find(x)] = find(own[0])
+    for token in range(6):
+        assert len({find(x) for t, _, x in rows if t == token}) <= 1
 
 
 def test_shingle_hashes():
@@ -303,7 +348,8 @@ def test_neighbours_are_exact():
         dense = lambda v: np.bincount(v[0], v[1], 30)
         cosines = np.array([dense(vectors[d]) @ dense(q) for d in index.doc_ids])
         ids, scores = toxic_neighbours.nearest(index, *q, 25)
-        want = np.sort(cosines[cosines > 1e-12])[::-1][:25]
+        want = np.sort(cosines[cosines > 1e-12])[::-1]
+        want = want[want >= want[min(25, len(want)) - 1] - 1e-9]  # all that tie with the last
         assert np.allclose(np.sort(scores)[::-1], want) and len(ids) == len(want)
     assert (np.diff(index.levels) >= 0).all()
 
@@ -376,7 +422,7 @@ def test_notice_before_its_own_words(spark):
     assert got[0]["labels"] == "mit,mit-notice" and got[0]["n_spans"] == 1 and got[1]["labels"] == "mit"
 
 
-def test_decontamination(spark, docs, none):
+def test_decontamination(spark, docs, none, monkeypatch):
     r = random.Random(6)
     words = [f"{a}{b}" for a in ("el", "or", "ti", "an") for b in ("na", "mes", "du", "kor", "pi")]
     items = [(i, " ".join(r.choice(words) for _ in range(r.choice([20, 40])))) for i in range(12)] + [(50, "tiny"), (51, None), (52, "")]
@@ -408,7 +454,22 @@ def test_decontamination(spark, docs, none):
             row = new
         return min(row)
 
+    # the same hits in many small stretches, and items in groups of one
+    monkeypatch.setattr(qgram_bands, "HITS", 50)
+    monkeypatch.setattr(qgram_bands, "GROUP_BYTES", 1)
+    again = qgram_bands.contaminated(df, bench).collect()
+    assert sorted((x.doc_id, x.item_id, x.edits) for x in again) == sorted((x.doc_id, x.item_id, x.edits) for x in got)
     texts = dict((d, t) for d, t, _ in rows)
     for x in got[:12]:
         assert distance(dict(items)[x.item_id].lower(), texts[x.doc_id].lower()) == x.edits
     assert qgram_bands.contaminated(none, bench).count() == 0 and qgram_bands.contaminated(df, bench.where("item_id > 99")).count() == 0
+
+
+def test_repetitive_text_and_item():
+    """One q-gram that fills text and item: hits are made in bounded stretches, and the least edits are found."""
+    items = qgram_bands.Items([1, 2], ["a" * 400, "b" * 120 + "c"])
+    text = b"x" * 50 + b"a" * 30_000 + b"y" + b"b" * 100 + b"q" + b"b" * 19 + b"c"
+    raw = np.frombuffer(text, np.uint8)
+    assert qgram_bands.find(items, raw, np.array([0, len(raw)])) == [(0, 0, 50, 450, 0), (0, 1, 30_051, 30_172, 1)]
+    one_less = np.frombuffer(b"z" * 20 + b"a" * 399 + b"z" * 3000, np.uint8)
+    assert qgram_bands.find(items, one_less, np.array([0, len(one_less)]))[0][4] == 1

@@ -13,9 +13,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treequery.functions.shipping import ship
-from treequery.functions.staging import stage
+from treequery.functions.staging import fresh_folder, stage
 
-__all__ = ["bounded", "crc32_mod", "gathered", "read_table", "ship", "stage", "two_columns", "utf8_bytes", "whole"]
+__all__ = ["bounded", "crc32_mod", "fresh_folder", "gathered", "read_table", "ship", "stage", "two_columns", "utf8_bytes", "whole"]
 
 
 BATCH_ROWS = 2000

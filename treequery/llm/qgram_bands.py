@@ -8,14 +8,17 @@ before, which hold any e + 1 neighbouring diagonals whole; bands that reach the
 item in a band around their diagonals. e is a tenth of m, or less where the bound would not be positive.
 
 Items shorter than q are looked for as they stand; empty and null items are ignored. The items are
-broadcast after a check of their size, else dealt in groups of bounded size one after another. Null and empty
-texts contain nothing. Texts are read whole, in batches; repeated rows repeat results; an empty table on
-either side gives an empty one; extra columns are ignored.
+broadcast in groups of bounded size; of several groups each is broadcast, searched and let go before the next. Null and empty
+texts contain nothing. Texts are read whole, in batches; where q-grams repeat so often that a batch has more than
+HITS hits, it is searched in stretches that overlap by more than the longest place of an item, so that each place lies whole in
+one. Repeated rows repeat results; an empty table on either side gives an empty one; extra columns are ignored.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -23,10 +26,11 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treequery.llm.common import bounded, two_columns, utf8_bytes, whole
+from treequery.llm.common import bounded, stage, two_columns, utf8_bytes, whole
 
 Q, EDIT_SHARE = 8, 0.1
 GROUP_BYTES = 8 << 20  #: items in one broadcast
+HITS = 1 << 21  #: hits at one time, about
 _FOLD = np.arange(256, dtype=np.uint8)
 _FOLD[9:14] = 32
 _SLOTS = (1 << 20) - 1
@@ -66,24 +70,40 @@ class Items:
         order = np.argsort(flat, kind="stable")
         self.keys, first, self.times = np.unique(flat[order], return_index=True, return_counts=True)
         self.first, self.item, self.place = first, item[order], place[order]
+        least, most = (f.reduceat(self.item, first) if len(first) else first for f in (np.minimum, np.maximum))
+        self.only = np.where(least == most, least, -1)  #: the item that alone has a q-gram
         self.sieve = np.zeros(1 << _BITS, bool)
         self.sieve[(self.keys * _MULT) >> np.uint64(64 - _BITS)] = True
 
-    def hits(self, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Place in raw, item, place in the item, of every shared q-gram."""
+    def matches(self, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Places in raw with a q-gram of an item, and the number of that q-gram."""
         grams = grams_at(raw)
         at = np.flatnonzero(self.sieve[(grams * _MULT) >> np.uint64(64 - _BITS)])
         if not len(at) or not len(self.keys):
-            none = np.empty(0, np.int64)
-            return none, none, none
+            return np.empty(0, np.int64), np.empty(0, np.int64)
         key = np.minimum(np.searchsorted(self.keys, grams[at]), len(self.keys) - 1)
         real = self.keys[key] == grams[at]
-        at, key = at[real], key[real]
+        return at[real], key[real]
+
+    def hits(self, at: np.ndarray, key: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Place in raw, item, place in the item, of every shared q-gram."""
         n = self.times[key]
         ends = np.cumsum(n)
         entry = np.arange(int(ends[-1]) if len(ends) else 0) - np.repeat(ends - n - self.first[key], n)
         return np.repeat(at, n), self.item[entry], self.place[entry]
 
+    def stretches(self, at: np.ndarray, key: np.ndarray) -> Iterator[slice]:
+        """Runs of matches with about HITS hits each, overlapping by the longest place of an item (a run has that length at least twice)."""
+        before = np.r_[0, np.cumsum(self.times[key])]
+        reach = max((len(r) + int(e) for r, e in zip(self.raw, self.budget, strict=True)), default=0)
+        a = 0
+        while a < len(at):
+            b = max(int(np.searchsorted(before, before[a] + HITS, side="right")) - 1, int(np.searchsorted(at, at[a] + 2 * reach, side="right")))
+            yield slice(a, b)
+            if b >= len(at):
+                return
+            a = max(a + 1, int(np.searchsorted(at, at[b] - reach)))
+
 
 def banded_alignment(text: np.ndarray, item: np.ndarray, low: int, high: int, most: int) -> tuple[int, int, int] | None:
     """Fewest edits between the item and any stretch of the text that keeps to diagonals low..high, with its start and end.
@@ -116,7 +136,43 @@ def banded_alignment(text: np.ndarray, item: np.ndarray, low: int, high: int, mo
 
 def find(items: Items, raw: np.ndarray, at: np.ndarray) -> list[tuple[int, int, int, int, int]]:
     """(text number, item number, start, end, edits) of the best place of each item in each text that contains it."""
-    place, item, inner = items.hits(raw)
+    found: dict[tuple[int, int], tuple[int, int, int]] = {}
+    places, keys = items.matches(raw)
+    for own in items.stretches(places, keys):
+        place, key = places[own], keys[own]
+        if exact := [d * len(items.ids) + t for (d, t), (e, _, _) in found.items() if e == 0]:  # no better place can come
+            doc = np.searchsorted(at, place, side="right") - 1
+            open_ = ~np.isin(doc * len(items.ids) + items.only[key], exact) | (items.only[key] < 0)
+            place, key = place[open_], key[open_]
+        _find_in(items, raw, at, *items.hits(place, key), found)
+    for t in items.short:
+        needle = items.raw[t].tobytes()
+        for d in range(len(at) - 1):
+            where = raw[at[d] : at[d + 1]].tobytes().find(needle)
+            if where >= 0:
+                found[d, t] = (0, where, where + len(needle))
+    return sorted((d, t, a, b, e) for (d, t), (e, a, b) in found.items())
+
+
+def _distinct(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct columns in order, and how often each comes. They are sorted as one number each where that has room for all rows."""
+    low = rows.min(1, keepdims=True)
+    spans = [int(x) for x in rows.max(1) - low[:, 0] + 1]
+    if math.prod(spans) >= 1 << 62:
+        return np.unique(rows, axis=1, return_counts=True)
+    packed = np.zeros(rows.shape[1], np.int64)
+    for row, span in zip(rows - low, spans, strict=True):
+        packed = packed * span + row
+    packed, counts = np.unique(packed, return_counts=True)
+    out = np.empty((len(rows), len(packed)), np.int64)
+    for i in range(len(rows) - 1, -1, -1):
+        out[i] = packed % spans[i]
+        packed = packed // spans[i]
+    return out + low, counts
+
+
+def _find_in(items: Items, raw: np.ndarray, at: np.ndarray, place: np.ndarray, item: np.ndarray, inner: np.ndarray, found: dict) -> None:
+    """Adds to found what these hits lead to."""
     step = items.budget[item] + 1
     cell = (place - inner) // step  # a band is two neighbouring cells of diagonals
     # hits by cell, in a table addressed by a hash: cells that share an entry only let more hits through to the exact count
@@ -128,11 +184,10 @@ def find(items: Items, raw: np.ndarray, at: np.ndarray) -> list[tuple[int, int,
     doc = np.searchsorted(at, place, side="right") - 1
     inside = place + Q <= at[doc + 1]
     doc, item, inner, cell = doc[inside], item[inside], inner[inside], cell[inside]
-    found: dict[tuple[int, int], tuple[int, int, int]] = {}
     if len(doc):
         rows = np.concatenate([np.stack([doc, item, cell, inner]), np.stack([doc, item, cell - 1, inner])], 1)
-        rows = np.unique(rows, axis=1)  # an item's place counts once in a band
-        bands, counts = np.unique(rows[:3], axis=1, return_counts=True)
+        rows = _distinct(rows)[0]  # an item's place counts once in a band
+        bands, counts = _distinct(rows[:3])
         for d, t, b in bands[:, counts >= items.need[bands[1]]].T.tolist():
             e = int(items.budget[t])
             text = raw[at[d] : at[d + 1]]
@@ -147,13 +202,6 @@ def find(items: Items, raw: np.ndarray, at: np.ndarray) -> list[tuple[int, int,
                 got = banded_alignment(text, items.raw[t], low, high, e)
             if got and ((d, t) not in found or got < found[d, t]):
                 found[d, t] = got
-    for t in items.short:
-        needle = items.raw[t].tobytes()
-        for d in range(len(at) - 1):
-            where = raw[at[d] : at[d + 1]].tobytes().find(needle)
-            if where >= 0:
-                found[d, t] = (0, where, where + len(needle))
-    return sorted((d, t, a, b, e) for (d, t), (e, a, b) in found.items())
 
 
 def item_groups(benchmark: DataFrame, item_col: str, text_col: str) -> Iterator[Items]:
@@ -176,8 +224,10 @@ def contaminated(df: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", te
     """One row for each text and item found in it: doc_id, item_id, start, end (bytes of the lower-case text), edits, contaminated (true)."""
     docs = two_columns(df, id_col, text_col)
     schema = "doc_id long, item_id long, start long, end long, edits long, contaminated boolean"
-    out = None
-    for items in item_groups(benchmark, item_col, item_text_col):
+    parts: list[DataFrame] = []
+    groups = item_groups(benchmark, item_col, item_text_col)
+    items = next(groups, None)
+    while items is not None:
         held = df.sparkSession.sparkContext.broadcast(items)
 
         def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
@@ -195,6 +245,10 @@ def contaminated(df: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", te
                         names=["doc_id", "item_id", "start", "end", "edits", "contaminated"],
                     )
 
-        part = docs.mapInArrow(run, schema)
-        out = part if out is None else out.unionByName(part)
-    return out if out is not None else df.sparkSession.createDataFrame([], schema)
+        items = next(groups, None)
+        found = docs.mapInArrow(run, schema)
+        if items is not None or parts:  # of several groups one is held at a time
+            found = stage(found)
+            held.unpersist()
+        parts.append(found)
+    return reduce(DataFrame.unionByName, parts) if parts else df.sparkSession.createDataFrame([], schema)

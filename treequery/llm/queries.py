@@ -25,7 +25,8 @@ def op2_toxic_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op3_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return telephony.decode_media(telephony.encode_media(read_table(spark, sf_dir, "documents")), keep_pcm=False)
+    """The media are written and read back; features come from the resampled samples, which `telephony.store_pcm` keeps where room allows."""
+    return telephony.decode_media(telephony.store_media(read_table(spark, sf_dir, "documents")), keep_pcm=False)
 
 
 def op4_signature_tree(spark: SparkSession, sf_dir: str) -> DataFrame:

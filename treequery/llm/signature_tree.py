@@ -3,15 +3,18 @@
 1. Equal sets become one class, so that exact copies never meet each other.
 2. Two linked sets share a shingle among the first n - ceil(t n) + 1 of each, in any one order of all
    shingles. The order used is by hash, with those that stand at the head of very many sets moved to
-   the back. Sets with a common head shingle whose sizes allow links form a list; equal lists are one.
+   the back. Sets with a common head shingle whose sizes allow links form a list; equal lists are one. Rows are dealt by ranges of
+   (shingle, size), so that a shingle of very many sets is spread over many tasks.
 3. A list's sets are brought together as token bitmaps in a signature tree: a node holds the OR of its
    sets' bitmaps, the range of their sizes, and the most tokens that share a bit. The tree is walked
    against itself; a pair of nodes is dropped when sizes or the largest possible overlap rule a link
    out, or when all below it is joined already. What is left joins sets to pools; every link lies
-   within a pool. A list of more than LONG sets is joined without this test.
-4. A pool's sets are brought together whole: one block, or, when it is large, blocks by size and hash, and
-   pairs of blocks whose sizes allow a link. Trees over them are walked in the same way, with each pair
-   of sets that is left checked exactly. The links (a spanning forest of each task) give the components.
+   within a pool. A list of more than LONG sets, and one that a range cuts, is joined without this test.
+4. A pool's sets are brought together whole, in trees that are walked in the same way, with each pair of
+   sets that is left checked exactly. A pool that does not fit one block is dealt in blocks by size and hash: first each
+   block is joined with itself, then a few sets of neighbouring blocks' largest parts with each other; the sets outside
+   the largest part that results meet all blocks whose sizes allow links, so that pairs within that part are not
+   brought together again. The components of the links are the result; `jaccard_links` gives every link.
 
 Nothing is capped or sampled. Null texts and texts without words have the empty set and are linked with
 nothing, nor are rows without a doc_id; repeated rows are equal sets; an empty table gives an empty one;
@@ -26,7 +29,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from treequery.llm.common import bounded, release, stage, two_columns, utf8_bytes, whole
@@ -35,6 +38,8 @@ from treequery.llm.shingles import mix, shingle_sets
 
 LEAF = 16  #: sets below a lowest node
 BLOCK = 1024  #: sets in a block, about
+TOKENS = 1 << 20  #: shingles in a block, about
+HUBS = 4  #: sets of a block's largest part that meet those of the next block
 LONG = 4096  #: sets in a list that are compared by bitmaps
 _LINKABLE = "n > 0 AND doc_id IS NOT NULL"
 HOT_LEAST, HOT_MOST = 64, 100_000  #: a shingle is moved back from so many sets on; at most so many are
@@ -101,65 +106,101 @@ def _hot_shingles(docs: DataFrame, k: int, num: int, den: int):
     return spark.sparkContext.broadcast(np.sort(found.view(np.uint64)))
 
 
-def _lists(classes: DataFrame, num: int, den: int) -> DataFrame:
-    """(list, rep, rep) of sets with a common head shingle whose sizes allow links; (0, least rep, rep) joins what stands in a long list."""
-    rows = classes.select(F.explode("head").alias("token"), "n", "rep")
-
-    def emit(n: np.ndarray, rep: np.ndarray, out: list) -> None:
-        """One shingle's sets in order of size: a gap that no link can bridge ends a list."""
-        cuts = np.flatnonzero(n[:-1] * den < num * n[1:]) + 1
-        for own in np.split(rep, cuts):
-            if len(own) > LONG:
-                least = own.min()
-                own = own[own != least]
-                out.append((np.zeros(len(own), np.int64), np.full(len(own), least), own))
-            elif len(own) > 1:
-                own = np.sort(own)
-                name = int(mix(mix(own.view(np.uint64)).cumsum(dtype=np.uint64)[-1:] + np.uint64(len(own)))[0] >> np.uint64(1)) | 1
-                out.append((np.full(len(own), name), own, own))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        token, sizes, reps = None, [], []
-
-        def batch_of(out: list) -> pa.RecordBatch:
-            got = np.unique(np.stack([np.concatenate(c) for c in zip(*out, strict=True)], 1), axis=0)
-            return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(got[:, i])) for i in range(3)], names=["list", "rep", "other"])
-
-        for batch in batches:
-            t, n, r = (batch.column(c).to_numpy() for c in ("token", "n", "rep"))
-            cuts = np.r_[0, np.flatnonzero(t[1:] != t[:-1]) + 1, len(t)]
-            out: list = []
-            many = np.diff(cuts)
-            for i in range(len(cuts) - 1):
-                a, b = cuts[i], cuts[i + 1]
-                if token is not None and t[a] == token:
-                    sizes.append(n[a:b])
-                    reps.append(r[a:b])
-                    continue
-                if reps and (len(reps) > 1 or len(reps[0]) > 1):
-                    emit(np.concatenate(sizes), np.concatenate(reps), out)
-                token, sizes, reps = None, [], []
-                if i + 1 == len(cuts) - 1:  # the batch's last shingle may go on
-                    token, sizes, reps = t[a], [n[a:b]], [r[a:b]]
-                elif many[i] > 1:
-                    emit(n[a:b], r[a:b], out)
-            if out:
-                yield batch_of(out)
-        out = []
-        release()
-        if reps and (len(reps) > 1 or len(reps[0]) > 1):
-            emit(np.concatenate(sizes), np.concatenate(reps), out)
+def _star(own: np.ndarray, out: list) -> int:
+    least = own.min()
+    own = own[own != least]
+    out.append((np.zeros(len(own), np.int64), np.full(len(own), least), own))
+    return int(least)
+
+
+def _compared(n: np.ndarray, rep: np.ndarray, num: int, den: int, out: list) -> None:
+    """One shingle's sets in order of size: a gap that no link can bridge ends a list."""
+    cuts = np.flatnonzero(n[:-1] * den < num * n[1:]) + 1
+    for own in np.split(rep, cuts):
+        if len(own) > LONG:
+            _star(own, out)
+        elif len(own) > 1:
+            own = np.sort(own)
+            name = int(mix(mix(own.view(np.uint64)).cumsum(dtype=np.uint64)[-1:] + np.uint64(len(own)))[0] >> np.uint64(1)) | 1
+            out.append((np.full(len(own), name), own, own))
+
+
+class _Shingle:
+    """The sets of one shingle as they come; of a long list no more than its least set so far is held."""
+
+    def __init__(self, token: int, edge: bool):
+        self.token, self.edge = token, edge
+        self.sizes, self.reps, self.held, self.least = [], [], 0, None
+
+    def add(self, n: np.ndarray, rep: np.ndarray, out: list) -> None:
+        self.sizes.append(n)
+        self.reps.append(rep)
+        self.held += len(rep)
+        if self.held > 4 * LONG:
+            self._join(out)
+
+    def _join(self, out: list) -> None:
+        self.least = _star(np.concatenate([*self.reps, np.array([] if self.least is None else [self.least], np.int64)]), out)
+        self.sizes, self.reps, self.held = [], [], 0
+
+    def close(self, last: bool, num: int, den: int, out: list) -> None:
+        """The first and the last shingle of a range may go on in the next one: all they have is joined, and the piece told."""
+        if self.edge or last:
+            self._join(out)
+            out.append((np.array([-1]), np.array([self.token]), np.array([self.least])))
+        elif self.least is not None:
+            self._join(out)
+        elif self.held > 1:
+            _compared(np.concatenate(self.sizes), np.concatenate(self.reps), num, den, out)
+
+
+def _list_rows(batches: Iterator[pa.RecordBatch], num: int, den: int) -> Iterator[pa.RecordBatch]:
+    """The lists of one range of rows (token, n, rep), which come in this order."""
+    now: _Shingle | None = None
+    begun = False
+
+    def batch_of(out: list) -> pa.RecordBatch:
+        got = np.unique(np.stack([np.concatenate(c) for c in zip(*out, strict=True)], 1), axis=0)
+        return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(got[:, i])) for i in range(3)], names=["list", "a", "b"])
+
+    for batch in batches:
+        t, n, r = (batch.column(c).to_numpy() for c in ("token", "n", "rep"))
+        cuts = np.r_[0, np.flatnonzero(t[1:] != t[:-1]) + 1, len(t)].tolist()
+        out: list = []
+        for i, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)):
+            if now is not None and t[a] != now.token:
+                now.close(False, num, den, out)
+                now = None
+            if now is None:
+                if begun and b == a + 1 and i + 2 < len(cuts):
+                    continue  # a set without company
+                now, begun = _Shingle(int(t[a]), not begun), True
+            now.add(n[a:b], r[a:b], out)
         if out:
             yield batch_of(out)
+    if now is not None:
+        out = []
+        now.close(True, num, den, out)
+        yield batch_of(out)
+    release()
+
 
-    return rows.repartition("token").sortWithinPartitions("token", "n", "rep").mapInArrow(run, "list long, rep long, other long").distinct()
+def _lists(classes: DataFrame, num: int, den: int) -> DataFrame:
+    """(list, a, b): (name, rep, rep) of sets with a common head shingle whose sizes allow links; (0, least rep, rep) joins what
+    stands in a long list or in one that lies at the edge of a range; (-1, shingle, least rep) for each piece of the latter."""
+    rows = classes.select(F.explode("head").alias("token"), "n", "rep").repartitionByRange("token", "n", "rep").sortWithinPartitions("token", "n", "rep")
+    return rows.mapInArrow(lambda batches: _list_rows(batches, num, den), "list long, a long, b long").distinct()
 
 
 def _pool_edges(classes: DataFrame, num: int, den: int) -> DataFrame:
     """(a, b): sets that bitmaps do not keep apart. Each is named with the least one of its part of a list, so that lists over
     the same sets give the same edges, however many shingles those share."""
     lists = stage(_lists(classes, num, den))
-    rows = lists.where("list <> 0").select("list", "rep").join(classes.select("rep", "n", "bits"), "rep").select("list", "rep", "n", "bits")
+    rows = lists.where("list > 0").select("list", F.col("a").alias("rep")).join(classes.select("rep", "n", "bits"), "rep").select("list", "rep", "n", "bits")
+    # a shingle has a piece in each range it reaches over; the pieces' least sets join
+    pieces = lists.where("list = -1").select(F.col("a").alias("token"), F.col("b").alias("piece"))
+    least = pieces.groupBy("token").agg(F.min("piece").alias("least"))
+    across = pieces.join(least, "token").where("piece <> least").select(F.col("least").alias("a"), F.col("piece").alias("b"))
 
     def solve(reps: list[int], sizes: list[int], bitmaps: list[bytes]) -> list[tuple[int, int]]:
         width = min(map(len, bitmaps))
@@ -186,7 +227,7 @@ def _pool_edges(classes: DataFrame, num: int, den: int) -> DataFrame:
         release()
 
     compared = rows.repartition("list").sortWithinPartitions("list", "n", "rep").mapInArrow(run, "a long, b long")
-    return compared.union(lists.where("list = 0").select(F.col("rep").alias("a"), F.col("other").alias("b")))
+    return compared.union(lists.where("list = 0").select("a", "b")).union(across)
 
 
 class _Node:
@@ -257,14 +298,15 @@ class Forest:
         return [(least[r], x) for r, x in zip(roots, names, strict=True) if x != least[r]]
 
 
-def dual_links(left: SignatureTree, right: SignatureTree, num: int, den: int, forest: Forest, shift: int) -> list[tuple[int, int]]:
-    """Links between sets of two trees (or within one, when both are the same) that join what was apart.
+def dual_links(left: SignatureTree, right: SignatureTree, num: int, den: int, forest: Forest | None, shift: int) -> list[tuple[int, int, int]]:
+    """Links between sets of two trees (or within one, when both are the same): (left, right, size of the overlap).
 
     Trees without the sets themselves give what their bitmaps do not rule out.
 
-    forest: over the sets of left, then from number `shift` on those of right (0 within one tree).
+    forest: over the sets of left, then from number `shift` on those of right (0 within one tree); with it, only links that
+    join what was apart.
     """
-    links: list[tuple[int, int]] = []
+    links: list[tuple[int, int, int]] = []
     same = left is right
     stack = [(left.root, right.root)]
     while stack:
@@ -297,69 +339,134 @@ def _leaf_links(left, right, x, y, num, den, forest, shift, links) -> None:
         may = np.triu(may, 1)
     for i, j in zip(*np.nonzero(may), strict=True):
         u, v = int(x.rows[i]), int(y.rows[j])
-        p, q = forest.find(u), forest.find(v + shift)
-        if p == q:
-            continue
-        if left.sets is None:
-            forest.up[max(p, q)] = min(p, q)
-            links.append((u, v))
-            continue
-        s, t = left.sets[u], right.sets[v]
-        if len(s) > len(t):
-            s, t = t, s
-        hit = t[np.minimum(np.searchsorted(t, s), len(t) - 1)] == s
-        common = int(np.count_nonzero(hit))
-        if den * common >= num * (len(s) + len(t) - common):
+        if forest is not None:
+            p, q = forest.find(u), forest.find(v + shift)
+            if p == q:
+                continue
+        common = int(both[i, j])
+        if left.sets is not None:
+            s, t = left.sets[u], right.sets[v]
+            if len(s) > len(t):
+                s, t = t, s
+            common = int(np.count_nonzero(t[np.minimum(np.searchsorted(t, s), len(t) - 1)] == s))
+            if den * common < num * (len(s) + len(t) - common):
+                continue
+        if forest is not None:
             forest.up[max(p, q)] = min(p, q)
-            links.append((u, v))
-
-
-def _tasks(pool: DataFrame, num: int, den: int) -> DataFrame:
-    """(task, side, rep, packed): side 0 alone is joined with itself, sides 0 and 1 with each other."""
-    base = math.log(den / num) * 1.0001
-    sized = pool.withColumn("class", F.floor(F.log(F.col("n").cast("double")) / base))
-    totals = stage(sized.groupBy("pool").agg(F.count("*").alias("c")))
-    parts = stage(sized.groupBy("pool", "class").agg(F.count("*").alias("in_class")))
-    sized = sized.join(totals, "pool").join(parts, ["pool", "class"])
-    up = parts.select("pool", (F.col("class") - 1).alias("class"), F.col("in_class").alias("above"))
-    down = parts.select("pool", (F.col("class") + 1).alias("class"), F.col("in_class").alias("below"))
-    sized = sized.join(up, ["pool", "class"], "left").join(down, ["pool", "class"], "left")
-    blocks = lambda c: F.ceil(F.coalesce(F.col(c), F.lit(0)) / BLOCK).cast("long")
-    sized = sized.withColumn("block", F.pmod(F.xxhash64("rep"), blocks("in_class")))
-    key = lambda *x: F.concat_ws("/", F.col("pool").cast("string"), *(c.cast("string") for c in x))
-    row = lambda task, side: F.struct(task.alias("task"), F.lit(side).alias("side"))
-    cls, own = F.col("class"), F.col("block")
-    none = F.array().cast("array<struct<task:string,side:int>>")
-    within = F.transform(
-        F.sequence(F.lit(0).cast("long"), blocks("in_class") - 1),
-        lambda j: F.struct(key(cls, F.least(own, j), cls, F.greatest(own, j)).alias("task"), F.when(own <= j, 0).otherwise(1).alias("side")),
-    )
-    lower = F.when(blocks("above") > 0, F.transform(F.sequence(F.lit(0).cast("long"), blocks("above") - 1), lambda j: row(key(cls, own, cls + 1, j), 0))).otherwise(none)
-    upper = F.when(blocks("below") > 0, F.transform(F.sequence(F.lit(0).cast("long"), blocks("below") - 1), lambda j: row(key(cls - 1, j, cls, own), 1))).otherwise(none)
-    small = F.array(row(F.concat(F.lit("p"), F.col("pool").cast("string")), 0))
-    tasks = F.when(F.col("c") <= BLOCK, small).otherwise(F.concat(within, lower, upper))
-    return sized.select("rep", "packed", F.explode(tasks).alias("t")).select("t.task", "t.side", "rep", "packed")
+        links.append((u, v, common))
+
 
+def _blocks(rows=None) -> Column:
+    """How many blocks the rows of a group need, by their number and their shingles."""
+    count, size = (F.count("*"), F.sum("n")) if rows is None else (F.count(F.when(rows, 1)), F.sum(F.when(rows, F.col("n"))))
+    return F.greatest(F.ceil(count / BLOCK), F.ceil(F.coalesce(size, F.lit(0)) / TOKENS)).cast("long")
 
-def _verified(tasks: DataFrame, k: int, num: int, den: int) -> DataFrame:
-    def solve(rows: list[tuple[int, int, bytes]]) -> list[tuple[int, int]]:
+
+def _classed(pool: DataFrame, num: int, den: int) -> DataFrame:
+    """With a class of sizes: sets that link are of one class or of neighbouring ones."""
+    return pool.withColumn("class", F.floor(F.log(F.col("n").cast("double")) / (math.log(den / num) * 1.0001)))
+
+
+_ROW = "array<struct<task:string,side:int>>"
+
+
+def _meetings(rows: DataFrame, num: int, den: int) -> DataFrame:
+    """(task, side, rep, packed) for all pairs of blocks of a pool whose sizes allow links, but for two `settled` ones.
+
+    Side 0 alone is joined with itself, sides 0 and 1 with each other.
+    """
+    sized = _classed(rows, num, den)
+    settled = F.col("settled")
+    counts = stage(sized.groupBy("pool", "class").agg(_blocks(~settled).alias("open"), _blocks(settled).alias("done")))
+    for shift, name in ((0, "same"), (1, "up"), (-1, "down")):
+        beside = counts.select("pool", (F.col("class") - shift).alias("class"), F.col("open").alias(f"open_{name}"), F.col("done").alias(f"done_{name}"))
+        sized = sized.join(beside, ["pool", "class"], "left")
+    sized = sized.withColumn("block", F.pmod(F.xxhash64("rep"), F.when(settled, F.col("done_same")).otherwise(F.col("open_same"))))
+    cls, own, pool = F.col("class"), F.col("block"), F.col("pool").cast("string")
+    key = lambda kind, *x: F.concat_ws("/", F.lit(kind), pool, *(c.cast("string") for c in x))
+    row = lambda task, side: F.struct(task.alias("task"), (F.lit(side) if isinstance(side, int) else side).alias("side"))
+
+    def each(count: str, make) -> Column:
+        """A task for each block of a group."""
+        return F.when(F.col(count) > 0, F.transform(F.sequence(F.lit(0).cast("long"), F.col(count) - 1), make)).otherwise(F.array().cast(_ROW))
+
+    def settled_at(d: int):
+        return lambda j: row(key("d", cls, own, cls + d, j), 0)
+
+    def open_at(d: int):
+        return lambda j: row(key("d", cls + d, j, cls, own), 1)
+
+    shifts = ((0, "same"), (1, "up"), (-1, "down"))
+    of_open = F.concat(
+        each("open_same", lambda j: row(key("o", cls, F.least(own, j), cls, F.greatest(own, j)), F.when(own <= j, 0).otherwise(1))),
+        each("open_up", lambda j: row(key("o", cls, own, cls + 1, j), 0)),
+        each("open_down", lambda j: row(key("o", cls - 1, j, cls, own), 1)),
+        *(each(f"done_{n}", settled_at(d)) for d, n in shifts),
+    )
+    of_done = F.concat(*(each(f"open_{n}", open_at(d)) for d, n in shifts))
+    return sized.select("rep", "packed", F.explode(F.when(settled, of_done).otherwise(of_open)).alias("t")).select("t.task", "t.side", "rep", "packed")
+
+
+def _pool_links(pool: DataFrame, k: int, num: int, den: int) -> DataFrame:
+    """Written (a, b): links enough to join what is linked within each pool."""
+    # one row for each pool of several blocks
+    wide = stage(pool.groupBy("pool").agg(_blocks().alias("blocks")).where("blocks > 1").select("pool"))
+    side = F.lit(0).alias("side")
+    if not wide.limit(1).count():
+        return stage(_verified(pool.select(F.concat(F.lit("p"), "pool").alias("task"), side, "rep", "packed"), k, num, den))
+    narrow = pool.join(wide, "pool", "left_anti").select(F.concat(F.lit("p"), "pool").alias("task"), side, "rep", "packed")
+    dealt = _classed(pool.join(wide, "pool", "left_semi"), num, den)
+    counts = dealt.groupBy("pool", "class").agg(_blocks().alias("blocks"))
+    dealt = stage(dealt.join(counts, ["pool", "class"]).withColumn("block", F.pmod(F.xxhash64("rep"), "blocks")).drop("blocks"))
+    alone = dealt.select(F.concat_ws("/", F.lit("b"), *(F.col(c).cast("string") for c in ("pool", "class", "block"))).alias("task"), side, "rep", "packed")
+    links = stage(_verified(narrow.unionByName(alone), k, num, den))
+    # the largest part of each block sends a few sets to meet those of the next block
+    parts = _parts(dealt, links)
+    found = parts.groupBy("pool", "class", "block", "part").agg(F.count("*").alias("c"))
+    largest = found.groupBy("pool", "class", "block").agg(F.max_by("part", F.struct("c", "part")).alias("part"))
+    numbered = largest.withColumn("at", F.row_number().over(Window.partitionBy("pool").orderBy("class", "block")))
+    held = parts.join(numbered, ["pool", "class", "block", "part"])
+    by_hash = Window.partitionBy("pool", "class", "block").orderBy(F.xxhash64("rep", F.lit(3)))  # a block's rows are bounded
+    few = held.withColumn("place", F.row_number().over(by_hash)).where(F.col("place") <= HUBS)
+    near = few.select("pool", F.explode(F.array(F.col("at"), F.col("at") - 1)).alias("at"), "rep", "packed")
+    hubs = near.select(F.concat_ws("/", F.lit("h"), F.col("pool").cast("string"), F.col("at").cast("string")).alias("task"), side, "rep", "packed")
+    links = stage(links.union(_verified(hubs, k, num, den)))
+    parts = _parts(dealt, links)
+    sizes = parts.groupBy("pool", "part").agg(F.count("*").alias("c"))
+    giants = sizes.groupBy("pool").agg(F.max_by("part", F.struct("c", "part")).alias("giant"))
+    split = parts.join(giants, "pool").withColumn("settled", F.col("part") == F.col("giant")).select("pool", "rep", "n", "packed", "settled")
+    return stage(links.union(_verified(_meetings(stage(split), num, den), k, num, den)))
+
+
+def _parts(rows: DataFrame, links: DataFrame) -> DataFrame:
+    """Rows with the least set of the part that links make."""
+    joined = components(links).select(F.col("node").alias("rep"), "component")
+    return rows.join(joined, "rep", "left").withColumn("part", F.coalesce("component", "rep")).drop("component")
+
+
+def _verified(tasks: DataFrame, k: int, num: int, den: int, every: bool = False) -> DataFrame:
+    """(a, b) that join what is linked in each task; with `every` each link, with the size of its overlap."""
+
+    def solve(rows: list[tuple[int, int, bytes]]) -> list[tuple]:
         unpress = zstandard.ZstdDecompressor()
         texts = [unpress.decompress(p) for _, _, p in rows]
         at = np.r_[0, np.cumsum([len(t) for t in texts])]
         sets = shingle_sets(np.frombuffer(b"".join(texts), np.uint8), at, k)
+        del texts
         reps = [r for _, r, _ in rows]
         width = width_for(max(map(len, sets)))
         split = sum(s == 0 for s, _, _ in rows)
-        forest = Forest(len(rows))
+        forest = None if every else Forest(len(rows))
         left = tree_of(sets[:split], width)
         right = left if split == len(rows) else tree_of(sets[split:], width)
-        dual_links(left, right, num, den, forest, 0 if right is left else split)
-        return forest.stars(reps)
+        shift = 0 if right is left else split
+        links = dual_links(left, right, num, den, forest, shift)
+        return [(min(p := reps[u], q := reps[v + shift]), max(p, q), c) for u, v, c in links] if every else forest.stars(reps)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task, held = None, []
 
-        def done() -> list[tuple[int, int]]:
+        def done() -> list[tuple]:
             sides = {s for s, _, _ in held}
             return solve(held) if len(held) > 1 and 0 in sides else []
 
@@ -378,29 +485,48 @@ def _verified(tasks: DataFrame, k: int, num: int, den: int) -> DataFrame:
         release()
 
     dealt = tasks.repartition("task").sortWithinPartitions("task", "side", "rep")
-    return dealt.mapInArrow(run, "a long, b long")
+    return dealt.mapInArrow(run, "a long, b long" + ", common long" * every)
 
 
-def _edges(pairs: list[tuple[int, int]]) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array([a for a, _ in pairs], pa.int64()), pa.array([b for _, b in pairs], pa.int64())], names=["a", "b"])
+def _edges(pairs: list[tuple]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*pairs, strict=True)], names=["a", "b", "common"][: len(pairs[0])])
 
 
-def jaccard_components(df: DataFrame, k: int = 3, num: int = 90, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Per row: doc_id, n_shingles, component_id (smallest doc_id that links reach). Sets link from num/den on."""
+def _prepared(df: DataFrame, k: int, num: int, den: int, id_col: str, text_col: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Written tables: sets of all rows; classes of equal sets; pools (pool, rep, n, packed) of what may be linked."""
     docs = two_columns(df, id_col, text_col)
     hot = _hot_shingles(docs, k, num, den)
     sets = stage(_token_columns(docs, k, num, den, hot, texts=True))
     classes = stage(sets.where(_LINKABLE).groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("head").alias("head"), F.first("bits").alias("bits")))
     pools = components(_pool_edges(classes, num, den))
     packed = sets.where(_LINKABLE).select(F.col("doc_id").alias("rep"), "n", "packed", "key")
-    # a doc_id may come with several texts: the class's key tells which is meant
+    # a doc_id may come with several texts: each is kept, and what one of them links counts for the doc_id
     named = classes.select("rep", "key").join(pools.select(F.col("node").alias("rep"), F.col("component").alias("pool")), "rep")
-    pool = packed.join(named, ["rep", "key"]).groupBy("rep", "pool").agg(F.first("n").alias("n"), F.first("packed").alias("packed"))
-    links = stage(_verified(_tasks(stage(pool), num, den), k, num, den))
-    joined = components(links)
+    pool = packed.join(named, ["rep", "key"]).groupBy("rep", "key", "pool").agg(F.first("n").alias("n"), F.first("packed").alias("packed")).drop("key")
+    return sets, classes, stage(pool)
+
+
+def jaccard_components(df: DataFrame, k: int = 3, num: int = 90, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """Per row: doc_id, n_shingles, component_id (smallest doc_id that links reach). Sets link from num/den on."""
+    sets, classes, pool = _prepared(df, k, num, den, id_col, text_col)
+    joined = components(_pool_links(pool, k, num, den))
     resolved = stage(
         classes.select("key", "rep").join(joined.withColumnRenamed("node", "rep"), "rep", "left").select("key", F.coalesce("component", "rep").alias("component_id"))
     )
     alone = sets.where(f"NOT ({_LINKABLE})").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"))
     full = sets.where(_LINKABLE).select("doc_id", "n", "key").join(resolved, "key").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
     return full.unionByName(alone)
+
+
+def jaccard_links(df: DataFrame, k: int = 3, num: int = 90, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> tuple[DataFrame, DataFrame]:
+    """Every link between different sets, and membership.
+
+    Links: a, b (class names, a < b), common (shingles of both). Members: doc_id, n_shingles, class_id (the smallest
+    doc_id with the same set; its own for rows without words). Each class in a group of near copies has a link to each of those it
+    is near to, so that links may be many more than rows; `jaccard_components` never makes them all.
+    """
+    sets, classes, pool = _prepared(df, k, num, den, id_col, text_col)
+    tasks = _meetings(pool.withColumn("settled", F.lit(False)), num, den)
+    links = _verified(tasks, k, num, den, every=True).where("a <> b").distinct()
+    named = sets.join(classes.select("key", "rep"), "key", "left")
+    return links, named.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.expr(_LINKABLE), F.col("rep")).otherwise(F.col("doc_id")).alias("class_id"))

@@ -1,8 +1,9 @@
 """Telephony audio: companded and ADPCM samples in wave files, expanded and resampled.
 
-`encode_media` stores a payload of bytes losslessly as the 8-bit samples (mu-law, A-law) or the
-4-bit blocks (IMA ADPCM) of a wave file; `decode_media` reads such files back and yields the
-payload, the linear samples at twice the rate, and their features. Companded samples are expanded by
+`encode_media` puts a payload of bytes losslessly into the 8-bit samples (mu-law, A-law) or the
+4-bit blocks (IMA ADPCM) of a wave file; `store_media` writes such files once and gives the table to be read back;
+`decode_media` reads them and yields the payload, the linear samples at twice the rate, and their features;
+`store_pcm` writes the resampled samples as 16-bit wave files. Companded samples are expanded by
 256-entry tables; ADPCM is decoded one step at a time for all blocks of a batch at once.
 
 Null texts count as empty; a payload is never empty, as at least one unit of padding is added.
@@ -20,8 +21,9 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from treequery.llm.common import bounded, two_columns
+from treequery.llm.common import bounded, fresh_folder, stage, two_columns
 
 UNIT = 576  #: payloads are padded to a multiple of this
 BLOCK = 144  #: bytes of an ADPCM block: 4 of header, then two samples a byte
@@ -232,3 +234,16 @@ def decode_media(df: DataFrame, keep_pcm: bool = True) -> DataFrame:
             yield pa.RecordBatch.from_arrays(columns, names=[c.split()[0] for c in DECODED.split(", ")] + ["pcm"] * keep_pcm)
 
     return df.select("doc_id", "n_bytes", "media").mapInArrow(run, DECODED + (", pcm binary" if keep_pcm else ""))
+
+
+def store_media(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The files of `encode_media`, written once; the frame reads them back."""
+    return stage(encode_media(df, id_col, text_col))
+
+
+def store_pcm(media: DataFrame, folder: str | None = None) -> DataFrame:
+    """Writes (doc_id, rate, pcm) of stored media to a folder (one in the shared folder where none is named) and gives the table that reads it."""
+    folder = folder or fresh_folder(media.sparkSession)
+    decoded = decode_media(media, keep_pcm=True)
+    decoded.select("doc_id", F.lit(2 * RATE).alias("rate"), "pcm").write.mode("errorifexists").option("compression", "zstd").parquet(folder)
+    return media.sparkSession.read.parquet(folder)

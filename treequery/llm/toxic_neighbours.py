@@ -12,8 +12,8 @@ Fit (learns from labelled rows with crc32(id) mod 4 other than 2, a hash sample
   scale     leave-one-out votes of the examples, made a monotone probability
 
 Search is exact: products in single precision bound the best cosine of each block; what cannot fall short of
-the k-th neighbour by more than their rounding is summed again in double precision (ties by example
-number). Votes weigh by 1 / (epsilon + 1 - cosine).
+the k-th neighbour by more than their rounding is summed again in double precision. All examples that tie
+with the k-th vote; evidence names the first k. Votes weigh by 1 / (epsilon + 1 - cosine).
 
 Null and empty texts, and texts without a term, get the prior of such examples. Repeated rows give
 repeated results; an empty table an empty one; without labelled rows the score is 0. Extra columns are
@@ -113,7 +113,7 @@ def products(index: Index, at: np.ndarray, w: np.ndarray, ends: np.ndarray) -> n
 
 
 def nearest(index: Index, at: np.ndarray, w: np.ndarray, k: int, skip: int = -1, common: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """Places and cosines of the k nearest examples with a positive cosine, exactly; ties go to the lower place. common: its `products`."""
+    """Places and cosines of the k nearest examples with a positive cosine, exactly, with all that tie with the k-th; the lower place first. common: its `products`."""
     row = index.row[at]
     rare, rows = at[row < 0], row[row >= 0]
     begin = index.starts[rare]
@@ -130,7 +130,10 @@ def nearest(index: Index, at: np.ndarray, w: np.ndarray, k: int, skip: int = -1,
     if len(ids) > k:
         ids = ids[rough[ids] >= np.partition(rough[ids], -k)[-k] - MARGIN]
     scores = np.minimum(got[ids] + w[row >= 0] @ index.dense[rows[:, None], ids].astype(float), 1.0)
-    first = np.lexsort((ids, -np.round(scores, 9)))[:k]
+    near = np.round(scores, 9)
+    first = np.lexsort((ids, -near))
+    if len(first) > k:
+        first = first[near[first] >= near[first[k - 1]]]
     return ids[first], scores[first]
 
 
@@ -299,7 +302,7 @@ def score(df: DataFrame, index: Index | None, id_col: str = "doc_id", text_col:
             w = np.concatenate([weighed(index.idf, number[at[i] : at[i + 1]], counts[at[i] : at[i + 1]]) for i in some]) if len(some) else None
             rows = [(index.prior if index else 0.0, [], 0)] * len(texts)
             for i, (ids, cosines) in zip(some.tolist(), nearest_of(index, number, w, at[some + 1], NEIGHBOURS) if len(some) else (), strict=True):
-                rows[i] = (calibrated(index, vote(index, ids, cosines)) if len(ids) else index.prior, index.doc_ids[ids].tolist(), int(at[i + 1] - at[i]))
+                rows[i] = (calibrated(index, vote(index, ids, cosines)) if len(ids) else index.prior, index.doc_ids[ids[:NEIGHBOURS]].tolist(), int(at[i + 1] - at[i]))
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column("doc_id"), batch.column("held_out"), pa.array([r[0] for r in rows], pa.float64()),
