@@ -16,6 +16,8 @@ import pyarrow as pa
 import pyarrow.compute as pc
 import tiktoken
 
+from treequery.llm.common import release
+
 #: Fixed value: the pattern of the library's byte-level pre-tokenizer.
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Fixed value: the pattern of the word-level file; words of one run of lower-case letters are one piece by it.
@@ -166,4 +168,5 @@ def load_words(path: str, loop: bool) -> WordEncoder | None:
         return None
     if path not in _loaded:
         _loaded[path] = WordEncoder(path)
+        release()  # the file's text and lists
     return _loaded[path]

@@ -1,7 +1,7 @@
 """Toxicity from the nearest labelled examples, by exact TF-IDF cosine over a block-max inverted index.
 
 Fit (learns from labelled rows with crc32(id) mod 4 other than 2, a hash sample of at most about
-`max_examples` of them, default 20 000):
+`max_examples` of them, default 10 000):
   terms     all words of these rows. A term weighs by its idf times the probability that its frequency
             differs between the labels: chi-square on counts of text families (so that copies of one
             text count once) against odds of one to the number of words. Never nil, without any bound
@@ -32,12 +32,12 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treequery.llm.common import bounded, crc32_mod, two_columns, utf8_bytes, whole
+from treequery.llm.common import bounded, crc32_mod, release, two_columns, utf8_bytes, whole
 from treequery.llm.shingles import shingle_sets
 
 WORD = re.compile(r"[^\W\d_]+")
 BLOCK, NEIGHBOURS, EPSILON = 64, 25, 0.05
-DENSE_BYTES = 48 << 20  #: of the most common terms
+DENSE_BYTES = 24 << 20  #: of the most common terms
 MARGIN = 1e-5  #: above the rounding of single precision
 
 
@@ -186,7 +186,7 @@ def training_rows(df: DataFrame, labels: DataFrame, id_col: str, text_col: str,
     return two_columns(df, id_col, text_col).join(F.broadcast(picked), "doc_id")  # about max_examples rows of two numbers
 
 
-def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_examples: int = 20_000) -> Index | None:
+def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_examples: int = 10_000) -> Index | None:
     rows = training_rows(df, labels, id_col, text_col, max_examples)
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -216,7 +216,12 @@ def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str
     got = rows.mapInArrow(_term_counts(held), "doc_id long, toxic int, terms array<int>, counts array<int>").toArrow()
     number, counts = whole(got["terms"]), whole(got["counts"])
     ends = np.cumsum(pc.list_value_length(number).to_numpy(zero_copy_only=False).astype(np.int64))
-    return _assembled(terms, weights, got["doc_id"].to_numpy(), got["toxic"].to_numpy(), number.flatten().to_numpy(), counts.flatten().to_numpy(), ends)
+    doc_ids, labels_ = got["doc_id"].to_numpy(), got["toxic"].to_numpy()
+    number, counts = number.flatten().to_numpy(), counts.flatten().to_numpy()
+    del got, words
+    index = _assembled(terms, weights, doc_ids, labels_, number, counts, ends)
+    release()
+    return index
 
 
 def term_weights(there: np.ndarray, toxic: np.ndarray, every: int, pos: int) -> np.ndarray:
@@ -281,7 +286,7 @@ def term_counts(terms: pa.Array, texts: list[str]) -> tuple[np.ndarray, np.ndarr
 
 def _term_counts(held):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in bounded(batches, "text", 1 << 21):
+        for batch in bounded(batches, "text", 1 << 19):
             number, counts, at = term_counts(held.value, batch.column("text").to_pylist())
             lists = [pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(x, pa.int32())) for x in (number, counts)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), *lists], names=["doc_id", "toxic", "terms", "counts"])
@@ -295,7 +300,7 @@ def score(df: DataFrame, index: Index | None, id_col: str = "doc_id", text_col:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index = held.value
-        for batch in bounded(batches, "text", 1 << 21):
+        for batch in bounded(batches, "text", 1 << 19):
             texts = batch.column("text").to_pylist()
             number, counts, at = term_counts(index.terms, texts) if index else (None, None, np.zeros(len(texts) + 1, np.int64))
             some = np.flatnonzero(np.diff(at)) if index and len(index.doc_ids) else np.zeros(0, np.int64)
