@@ -3,16 +3,16 @@
 import random
 
 import pytest
-from trees import SCHEMA, random_document, rows_of
+from trees import node_table, random_document
 
-from treequery.kernel.document import BruteForce
+from treequery.kernel.document import BruteForce, Document
 from treequery.lang import parse
 from treequery.operators.by_document import by_document
 from treequery.operators.forest import Forest
 from treequery.plans.studies import STUDIES
 from treequery.plans.surface import SURFACE
 from treequery.plans.workloads import WORKLOADS, ledger
-from treequery.sources.texts import parse_markup
+from treequery.sources.texts import page_rows, parse_markup
 from treequery.streaming import events as streams
 
 DOCS = {i: random_document(random.Random(i), random.Random(i).choice([6, 14, 25])) for i in range(20)}
@@ -41,7 +41,7 @@ a[@k = (b | c)/@m]""".split("\n")
 
 @pytest.fixture(scope="module")
 def forest(spark):
-    return Forest(spark.createDataFrame([r for i, d in DOCS.items() for r in rows_of(i, d)], SCHEMA).cache(), depth=10)
+    return Forest(node_table(spark, DOCS).cache())
 
 
 @pytest.mark.parametrize("query", QUERIES)
@@ -51,12 +51,56 @@ def test_plans_and_definitions(forest, query):
     assert {(r.doc_id, r.node_id) for r in forest.select(t).collect()} == want
 
 
+MIXED = {i: random_document(random.Random(i), random.Random(i).choice([6, 14, 25]), long=i % 2 == 1, deeper=0.45 if i % 3 else 0.1) for i in range(30)}
+
+
+@pytest.fixture(scope="module")
+def mixed(spark):
+    """Documents with values beyond 64 letters, and deep ones."""
+    return Forest(node_table(spark, MIXED).coalesce(2)).staged()
+
+
+@pytest.mark.parametrize("seed", range(70))
+def test_random_queries(spark, mixed, seed):
+    """All axes and stars, attributes midway, orders of numbers and of texts, sums and counts, on 30 documents each."""
+    t = random_test(random.Random(seed))
+    want = {(i, u) for i, d in MIXED.items() for brute in [BruteForce(d)] for u in range(len(d)) if d.kind[u] != "A" and brute.test(t, u)}
+    assert {(r.doc_id, r.node_id) for r in mixed.select(t).collect()} == want
+
+
+def test_any_depth(spark):
+    n = 40
+    deep = Document([-1, *range(n)], ["E"] * (n + 1), ["a"] * n + ["b"], [None] * (n + 1))
+    f = Forest(node_table(spark, {1: deep}))
+    assert f.ancestors().count() == (n + 1) * (n + 2) // 2
+    assert f.select("a[exists(child*[b])]").count() == n and f.select("b[count(parent*[a]) = 40]").count() == 1
+
+
+def test_chunks_of_one_list(spark, sf_dir, monkeypatch):
+    """A list of siblings summed in many chunks has the numbers it has in one; the widest task sees a chunk."""
+    from treequery.functions import running as module
+    from treequery.plans.workloads import catalog, chat, prose
+
+    whole = [f(spark, sf_dir).nodes.select("doc_id", "node_id", "ord", "rank", "key", "kind").collect() for f in (catalog, prose, chat)]
+    monkeypatch.setattr(module, "GROUP", 15)
+    for f, want in zip((catalog, prose, chat), whole, strict=True):
+        nodes = f(spark, sf_dir).nodes
+        assert sorted(map(tuple, nodes.select("doc_id", "node_id", "ord", "rank", "key", "kind").collect())) == sorted(map(tuple, want))
+    assert "_chunk" in catalog(spark, sf_dir).nodes._jdf.queryExecution().executedPlan().toString()
+
+
+def test_spans_leave_the_parser_as_fingerprints():
+    """A comb of n elements around one text: bytes out grow with n, not with n times the text."""
+    size = lambda n: sum(len(x) for x in page_rows(1, "<div>" * n + "z" * 1000 + "</div>" * n, False)[9])
+    assert size(200) < 2.2 * size(100) and size(100) < 100 * 80 + 1000
+
+
 def test_kernels_by_document(forest):
     t = parse("a[child*/b = child*/c or @k < b/@m]")
     assert {tuple(r) for r in by_document(forest, test=t).select("doc_id", "node_id").collect()} == {(r.doc_id, r.node_id) for r in forest.select(t).collect()}
 
 
-@pytest.mark.parametrize("name", [k for k in WORKLOADS if not k.startswith("w31")])
+@pytest.mark.parametrize("name", list(WORKLOADS))
 def test_workloads(same_as_sql, name):
     same_as_sql(*WORKLOADS[name])
 

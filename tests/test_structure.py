@@ -3,7 +3,7 @@
 import random
 
 import pytest
-from trees import SCHEMA, random_document, rows_of
+from trees import node_table, random_document
 
 from treequery.kernel.equality import Lca, skeletons as kernel_skeletons
 from treequery.lang import parse
@@ -26,7 +26,7 @@ def docs():
 
 @pytest.fixture(scope="module")
 def nodes(spark, docs):
-    return spark.createDataFrame([r for i, d in docs.items() for r in rows_of(i, d)], SCHEMA).cache()
+    return node_table(spark, docs).cache()
 
 
 def test_skeletons(nodes, docs):
@@ -53,7 +53,7 @@ def test_links_and_classes(nodes, docs):
 
 def test_nested_rows(spark):
     df = spark.sql("SELECT 5L AS id, named_struct('a', 1, 'b', array(named_struct('x', 'p'), named_struct('x', 'q')), 'c', CAST(NULL AS INT)) AS s, array(1, 2) AS n, map('k', 'v') AS m")
-    f = Forest(tree_from_struct(df, "id"), depth=4)
+    f = Forest(tree_from_struct(df, "id"))
     assert f.select("row[@id = '5' & s/@a = n/@value & s/b/@x = 'q']").count() == 1
     assert f.select("b[@x = prev/@x]").count() == 0 and f.select("m[@k = 'v']").count() == 1
     assert shred({"a": None, "b": [[1], 2]}) == [(-1, "row", {}), (0, "b", {}), (1, "item", {"value": "1"}), (0, "b", {"value": "2"})]
@@ -61,8 +61,8 @@ def test_nested_rows(spark):
 
 def test_saved_nodes(spark, nodes):
     save_nodes(nodes, "treequery_saved_nodes", 2)
-    plan = Forest(load_nodes(spark, "treequery_saved_nodes"), 10).select("a[count(b) = 2]")
-    assert {(r.doc_id, r.node_id) for r in plan.collect()} == {(r.doc_id, r.node_id) for r in Forest(nodes, 10).select("a[count(b) = 2]").collect()}
+    plan = Forest(load_nodes(spark, "treequery_saved_nodes")).select("a[count(b) = 2]")
+    assert {(r.doc_id, r.node_id) for r in plan.collect()} == {(r.doc_id, r.node_id) for r in Forest(nodes).select("a[count(b) = 2]").collect()}
     spark.sql("DROP TABLE treequery_saved_nodes")
 
 

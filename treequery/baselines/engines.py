@@ -9,7 +9,7 @@ from treequery.kernel.automaton import Relations, compile_path, inverse_image
 from treequery.kernel.document import BruteForce, Document
 from treequery.kernel.equality import Equality
 from treequery.lang import Alt, Axis, Path, Seq, Test, UnsupportedQuery, normal
-from treequery.operators.forest import PLACE, Forest, chain_of
+from treequery.operators.forest import PLACE, Forest
 
 
 class TooMuchWork(RuntimeError):
@@ -46,7 +46,7 @@ def pair_table(forest: Forest, p: Path) -> DataFrame:
     """(doc_id, u, node_id, w) of all pairs that a path selects: dynamic programming over context tables, distinct after every step."""
     nodes, out = forest.nodes, None
     for steps in normal(p):
-        c = chain_of(steps)
+        c = forest._chain(steps)
         pairs = nodes.select(*nodes.columns, F.col("node_id").alias("u"))
         for s in c.steps:
             if isinstance(s, Test):
@@ -70,11 +70,10 @@ def _hop(forest: Forest, pairs: DataFrame, s: Axis) -> DataFrame:
         beyond = F.col("s_ord") >= F.col("ord") if s.name == "next" else F.col("s_ord") <= F.col("ord")
         return pairs.join(family, same & beyond).select(*(F.col(f"s_{c}").alias(c) for c in nodes.columns), "u").dropDuplicates([*PLACE, "u"])
     if s.star:
-        level, out = pairs, pairs
-        for _ in range(forest.depth):
-            level = _hop(forest, level, Axis(s.name))
-            out = out.unionByName(level)
-        return out.dropDuplicates([*PLACE, "u"])
+        here, there = ("node_id", "up") if s.name == "parent" else ("up", "node_id")
+        moves = forest.ancestors().select("doc_id", F.col(here).alias("_here"), F.col(there).alias("_there"))
+        moved = pairs.select("doc_id", F.col("node_id").alias("_here"), "u").join(moves, ["doc_id", "_here"]).select("doc_id", F.col("_there").alias("node_id"), "u").distinct()
+        return moved.join(nodes, PLACE).select(*nodes.columns, "u")
     if s.name == "parent":
         return pairs.select("doc_id", F.col("parent_id").alias("node_id"), "u").where("node_id IS NOT NULL").join(nodes, PLACE).select(*nodes.columns, "u").dropDuplicates([*PLACE, "u"])
     if s.name == "child":

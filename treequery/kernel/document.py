@@ -8,12 +8,15 @@ from decimal import Decimal, InvalidOperation
 from treequery.lang import Alt, And, Any_, Arith, Axis, Cmp, Const, Count, Exists, Kind, Name, Not, Or, Path, Seq, Star, Sum, Test, UnsupportedQuery, Value
 
 
+_BLANKS = "".join(map(chr, range(33)))
+
+
 def number(text: str | None) -> Decimal | None:
     """The numeric reading of a text; None where there is none."""
-    if text is None:
+    if text is None or "_" in text:
         return None
     try:
-        found = Decimal(text.strip())
+        found = Decimal(text.strip(_BLANKS))
     except InvalidOperation:
         return None
     return found if found.is_finite() else None

@@ -20,7 +20,7 @@ from treequery.operators.forest import Forest
 
 def tree_size(forest: Forest) -> DataFrame:
     """doc_id, nodes (attributes too), text length, and their sum."""
-    texts = F.when(F.col("kind") == "T", F.length(F.substring("fp", 2, 1 << 30))).otherwise(0)
+    texts = F.when(F.col("kind") == "T", F.length("text")).otherwise(0)
     below = F.aggregate(F.map_values("attrs"), F.lit(0), lambda a, v: a + F.length(v))
     out = forest.nodes.groupBy("doc_id").agg(F.sum(1 + F.size("attrs")).alias("nodes"), F.sum(texts + below).alias("letters"))
     return out.withColumn("size", F.col("nodes") + F.col("letters"))
@@ -35,7 +35,7 @@ def growth_exponent(sizes: list[float], costs: list[float]) -> float:
 
 def document_measures(doc: Document, a: Path, b: Path, values: list[str] | None = None) -> dict[str, int]:
     """What alpha = beta keeps and does on one document."""
-    kernel = Kernel(doc, values)
+    kernel = Kernel(doc, prints=values)
     auto, _ = compile_path(a, b)
     rel = Relations(auto, doc, kernel.test)
     eq = Equality(rel, kernel.values)

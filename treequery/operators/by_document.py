@@ -15,17 +15,25 @@ from treequery.lang import NodeTest, Value
 from treequery.sources.star import LONGEST_PLAIN
 
 
+def fingerprint_of(text: str) -> str:
+    """As sources.star.fingerprint, but for a long text's number."""
+    return "=" + text if len(text) <= LONGEST_PLAIN else f"#{len(text)}#{hashlib.sha256(text.encode()).hexdigest()}"
+
+
 def document_of(rows: pd.DataFrame) -> tuple[Document, list[str], list[int]]:
-    """The rows of one document, in preorder, with attributes as nodes: the document, values, and each node's number (-1 at attributes)."""
+    """The rows of one document, in preorder, with attributes as nodes: the document, fingerprints of values, and each node's number (-1 at attributes added).
+
+    A node's fingerprint is as in its row, without the number that a long text's may end in.
+    """
     parent, kind, name, text, values, number, at = [], [], [], [], [], [], {}
-    for u, p, k, n, attrs, fp in rows.sort_values("node_id")[["node_id", "parent_id", "kind", "name", "attrs", "fp"]].itertuples(index=False, name=None):
-        value = fp[1:] if fp.startswith("=") else fp
+    for u, p, k, n, attrs, fp, own in rows.sort_values("node_id")[["node_id", "parent_id", "kind", "name", "attrs", "fp", "text"]].itertuples(index=False, name=None):
         at[u] = len(parent)
         parent.append(-1 if pd.isna(p) else at[int(p)])
-        kind.append(k), name.append(n), text.append(value if k == "T" else None), values.append(value), number.append(int(u))
+        kind.append(k), name.append(n), text.append(own if k != "E" else None), number.append(int(u))
+        values.append("#".join(fp.split("#")[:3]) if fp.startswith("#") else fp)
         for a, v in attrs.items() if isinstance(attrs, dict) else attrs:
             parent.append(at[u])
-            kind.append("A"), name.append(a), text.append(v), values.append(v if len(v) <= LONGEST_PLAIN else f"#{len(v)}#{hashlib.sha256(v.encode()).hexdigest()}"), number.append(-1)
+            kind.append("A"), name.append(a), text.append(v), values.append(fingerprint_of(v)), number.append(-1)
     return Document(parent, kind, name, text), values, number
 
 
@@ -34,11 +42,11 @@ def by_document(forest, test: NodeTest | None = None, value: Value | None = None
     ship(forest.nodes.sparkSession)
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
-        doc, values, number = document_of(rows)
-        kernel = Kernel(doc, values)
+        doc, prints, numbers_ = document_of(rows)
+        kernel = Kernel(doc, prints=prints)
         found = kernel.test(test) if test is not None else kernel.value(value)
-        kept = [(n, str(x)) for n, x in zip(number, found, strict=True) if n >= 0 and (x if test is not None else x is not None)]
+        kept = [(n, str(x)) for n, x in zip(numbers_, found, strict=True) if n >= 0 and (x if test is not None else x is not None)]
         return pd.DataFrame({"doc_id": rows["doc_id"].iloc[0], "node_id": [n for n, _ in kept], "value": [x for _, x in kept]}).astype({"doc_id": "int64", "node_id": "int64", "value": "str"})
 
-    small = forest.nodes.select("doc_id", "node_id", "parent_id", "kind", "name", F.col("attrs"), "fp")
+    small = forest.nodes.select("doc_id", "node_id", "parent_id", "kind", "name", F.col("attrs"), "fp", "text")
     return small.groupBy("doc_id").applyInPandas(run, "doc_id long, node_id long, value string")

@@ -2,31 +2,31 @@
 
 A path turns summaries at its ends (existence, extremes, sums, fingerprints) into summaries at its starts. Every
 step groups or joins by document and node, so that work is proportional to nodes times steps (times depth for
-child* and parent*), whatever the number of pairs a path selects. Equality compares fingerprints where the two
+values below child* and parent*), whatever the number of pairs a path selects. Equality compares fingerprints where the two
 paths meet: at the start, at an ancestor, or in a list of siblings. What has no such plan goes to the kernels, a
 document at a time.
+
+Attributes are folded into their elements' rows. A path that may stop at an attribute other than by its last step, or leave
+one again, is evaluated over the table with a row for each attribute.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from treequery.lang import And, Any_, Arith, Axis, Cmp, Const, Count, Exists, Kind, Name, NodeTest, Not, Or, Path, Sum, Test, UnsupportedQuery, Value, normal, parse, parse_value
-from treequery.sources.star import fingerprint
+from treequery.functions.staging import stage
+from treequery.kernel.document import number
+from treequery.lang import And, Any_, Arith, Axis, Cmp, Const, Count, Exists, Kind, Name, NodeTest, Not, Or, Path, Star, Sum, Test, UnsupportedQuery, Value, normal, parse, parse_value
+from treequery.sources.star import NUMBER, fingerprint, fingerprint_number, numeric
 
-NUMBER = "decimal(38,6)"
 PLACE = ["doc_id", "node_id"]
 SIBLINGS = 4096  #: siblings in one chunk of a scan
 
 
-def numeric(text: Column) -> Column:
-    """The numeric reading of a text, null where there is none."""
-    return F.trim(text).try_cast(NUMBER)
-
-
 @dataclass
 class Chain:
     """Steps of a path and, where it ends so, the attribute its last step reads."""
@@ -35,25 +35,77 @@ class Chain:
     attr: str | None
 
 
-def chain_of(steps: list[Path]) -> Chain:
+def chain_of(steps: list[Path], folded: bool = True) -> Chain:
     match steps:
-        case [*rest, Axis("child", False), Test(And(Kind("A"), Name(x)))]:
+        case [*rest, Axis("child", False), Test(And(Kind("A"), Name(x)))] if folded:
             return Chain(list(rest), x)
-    for s in steps:
-        if isinstance(s, Test) and "A" in str(_kinds(s.test)):
-            raise UnsupportedQuery("an attribute in the middle of a path needs the kernel")
     return Chain(list(steps), None)
 
 
-def _kinds(t) -> set[str]:
+def never_attribute(t: NodeTest, names: set[str]) -> bool:
+    """Whether the test fails on all attributes, whose names are given."""
     match t:
         case Kind(k):
-            return {k}
-        case And(a, b) | Or(a, b):
-            return _kinds(a) | _kinds(b)
-        case Not(a):
-            return _kinds(a)
-    return set()
+            return k != "A"
+        case Name(n, _):
+            return n not in names
+        case And(a, b):
+            return never_attribute(a, names) or never_attribute(b, names)
+        case Or(a, b):
+            return never_attribute(a, names) and never_attribute(b, names)
+        case Not(Kind("A")):
+            return True
+    return False
+
+
+def meets_attributes(steps: list[Path], names: set[str]) -> bool:
+    """Whether attributes change what the steps lead to: they end at one, or leave one other than downwards (where it has nothing)."""
+    here = False
+    for s in steps:
+        if isinstance(s, Test):
+            here = here and not never_attribute(s.test, names)
+        elif isinstance(s, Axis) and s.name == "child":
+            here = True
+        elif here:
+            return True
+        else:
+            here = isinstance(s, Axis) and s.name == "prev"
+    return here
+
+
+def paths_in(t) -> list[Path]:
+    """The paths of a test or value at its top."""
+    match t:
+        case Exists(p) | Count(p) | Sum(p):
+            return [p]
+        case Cmp(a, _, b, _):
+            return [x for x in (a, b) if isinstance(x, Path)]
+    return []
+
+
+def names_tested(steps: list[Path]) -> set[str]:
+    """Names that tests of the steps ask for, without what they ask of other nodes."""
+
+    def of(t) -> set[str]:
+        match t:
+            case Name(n, _):
+                return {n}
+            case And(a, b) | Or(a, b):
+                return of(a) | of(b)
+        return set()
+
+    return set().union(*(of(s.test) for s in steps if isinstance(s, Test)))
+
+
+def unfolded(nodes: DataFrame) -> DataFrame:
+    """The node table with a row for each attribute, in the place that is kept for it."""
+    own = nodes.select("doc_id", "node_id", "depth", "key", F.posexplode("attrs").alias("at", "name", "text"))
+    place = F.col("node_id") + 1 + F.col("at")
+    rows = own.select(
+        "doc_id", place.alias("node_id"), F.col("node_id").alias("parent_id"), place.alias("end_id"), F.col("at").cast("long").alias("ord"), (F.col("depth") + 1).alias("depth"),
+        F.lit("A").alias("kind"), "name", F.create_map().cast("map<string,string>").alias("attrs"), fingerprint(F.col("text")).alias("fp"), "key", F.lit(1).alias("rank"), "text",
+    )
+    return nodes.withColumn("attrs", F.create_map().cast("map<string,string>")).unionByName(rows)
 
 
 def unambiguous(steps: list[Path]) -> bool:
@@ -70,32 +122,57 @@ def unambiguous(steps: list[Path]) -> bool:
 
 
 class Forest:
-    """nodes: a node table (see sources.star). depth: a bound on its depth; staged() takes it from the nodes."""
+    """nodes: a node table (see sources.star). folded: attributes are in their elements' rows only."""
 
-    def __init__(self, nodes: DataFrame, depth: int = 8):
-        self.nodes, self.depth = nodes, depth
+    def __init__(self, nodes: DataFrame, folded: bool = True):
+        self.nodes, self.folded = nodes, folded
         self._known: dict = {}
         self._count = 0
 
     def staged(self) -> "Forest":
         """The same over a node table written once: plans refer to the nodes several times, and what makes them may be dear."""
-        from treequery.functions.staging import stage
+        return Forest(stage(self.nodes), self.folded)
+
+    def _wide(self) -> "Forest":
+        """The same forest with a row for each attribute."""
+        if "wide" not in self._known:
+            self._known["wide"] = Forest(unfolded(self.nodes), folded=False)
+        return self._known["wide"]
+
+    def _chain(self, steps: list[Path]) -> Chain:
+        return chain_of(steps, self.folded)
 
-        nodes = stage(self.nodes)
-        return Forest(nodes, nodes.agg(F.max("depth")).first()[0] or 0)
+    def _needs_wide(self, t) -> bool:
+        """Whether attributes' rows are needed for the paths of a test or value."""
+        if not self.folded:
+            return False
+        chains = [self._chain(steps) for p in paths_in(t) for steps in normal(p)]
+        for c in chains:
+            if meets_attributes(c.steps, set()) or (asked := names_tested(c.steps)) and meets_attributes(c.steps, asked) and meets_attributes(c.steps, self._attribute_names(asked)):
+                return True
+        return False
+
+    def _attribute_names(self, asked: set[str]) -> set[str]:
+        """Those of the names that attributes have: at most as many as the query mentions."""
+        key = ("names", frozenset(asked))
+        if key not in self._known:
+            found = self.nodes.select(F.explode(F.map_keys("attrs")).alias("name")).where(F.col("name").isin(*sorted(asked))).distinct()
+            self._known[key] = {r["name"] for r in found.collect()}
+        return self._known[key]
 
     def ancestors(self) -> DataFrame:
-        """(doc_id, node_id, up): each node with itself and its ancestors; written once, at most depth + 1 rows a node."""
+        """(doc_id, node_id, up): each node with itself and its ancestors, at any depth; written once.
+
+        Rounds double the distance: as many as the depth has binary digits.
+        """
         if "ancestors" not in self._known:
-            from treequery.functions.staging import stage
-
-            links = self.nodes.select("doc_id", F.col("node_id").alias("up"), F.col("parent_id").alias("next_up"))
-            level = self.nodes.select("doc_id", "node_id", F.col("node_id").alias("up"), F.col("parent_id").alias("next_up"))
-            out = level
-            for _ in range(self.depth):
-                level = level.where("next_up IS NOT NULL").select("doc_id", "node_id", F.col("next_up").alias("up")).join(links, ["doc_id", "up"])
-                out = out.unionByName(level)
-            self._known["ancestors"] = stage(out.select("doc_id", "node_id", "up"))
+            reach = self.nodes.select("doc_id", "node_id", F.col("node_id").alias("up"))
+            jump = stage(self.nodes.where("parent_id IS NOT NULL").select("doc_id", "node_id", F.col("parent_id").alias("up")))
+            while jump.limit(1).count():
+                further = jump.select("doc_id", "node_id", F.col("up").alias("via"))
+                over = lambda to: further.join(to.select("doc_id", F.col("node_id").alias("via"), "up"), ["doc_id", "via"]).select("doc_id", "node_id", "up")
+                reach, jump = stage(reach.unionByName(over(reach))), stage(over(jump))
+            self._known["ancestors"] = reach
         return self._known["ancestors"]
 
     # -- results
@@ -141,12 +218,14 @@ class Forest:
                 own = [self._own(x) for x in (a, b)]
                 if all(x is not None for x in own):
                     return df, F.coalesce(relation(own[0], op, own[1], lex), F.lit(False))
-                if isinstance(a, Value) and isinstance(b, Value):
+                if isinstance(a, Value) and isinstance(b, Value) and not lex:
                     df, x = self.attach_value(df, a)
                     df, y = self.attach_value(df, b)
+                    if any(isinstance(v, Const) and number(v.text) is None for v in (a, b)):  # a text differs from every number
+                        return df, (x.isNotNull() | y.isNotNull()) if op == "!=" else F.lit(False)
                     return df, F.coalesce(_ordered(op, x, y), F.lit(False))
             case Exists(p):
-                found = [chain_of(s) for s in normal(p)]
+                found = [self._chain(s) for s in normal(p)]
                 if all(not c.steps and c.attr for c in found):
                     return df, F.lit(True) if not found else F.greatest(*(F.col("attrs").getItem(c.attr).isNotNull() for c in found), F.lit(False))
         self._count += 1
@@ -161,15 +240,20 @@ class Forest:
         if isinstance(x, Path):
             forms = normal(x)
             if len(forms) == 1:
-                c = chain_of(forms[0])
+                c = self._chain(forms[0])
                 if not c.steps and c.attr:
                     return F.col("attrs").getItem(c.attr)
         return None
 
     def ids(self, t: NodeTest) -> DataFrame:
-        """(doc_id, node_id) of the nodes that satisfy a test that looks beyond the node."""
+        """(doc_id, node_id) of the nodes that satisfy a test that looks beyond the node. Tests without a plan go to the kernels."""
         if t not in self._known:
-            self._known[t] = self._ids(t)
+            try:
+                self._known[t] = self._wide().ids(t) if self._needs_wide(t) else self._ids(t)
+            except UnsupportedQuery:
+                from treequery.operators.by_document import by_document
+
+                self._known[t] = by_document(self, test=t).select(*PLACE)
         return self._known[t]
 
     def _ids(self, t: NodeTest) -> DataFrame:
@@ -177,13 +261,18 @@ class Forest:
             case Exists(p):
                 return self._summary(p, {}, None).select(*PLACE)
             case Cmp(a, op, b, lex):
+                if isinstance(a, Value) and isinstance(b, Value):
+                    raise UnsupportedQuery("an order of numbers by their digits needs the kernel")
                 if isinstance(a, Value):
-                    return self._ids(Cmp(b, {"<": ">", "<=": ">=", ">": "<", ">=": "<="}.get(op, op), a, lex))
+                    return self.ids(Cmp(b, {"<": ">", "<=": ">=", ">": "<", ">=": "<="}.get(op, op), a, lex))
                 if isinstance(b, Const):
-                    if op in ("=", "!=") or lex:
-                        return self._summary(a, {}, lambda v: relation(v, op, F.lit(b.text), lex)).select(*PLACE)
-                    return self._summary(a, {}, lambda v: relation(v, op, F.lit(b.text))).select(*PLACE)
+                    if op in ("=", "!="):
+                        return self._summary(a, {}, _ordered(op, F.col("_fp"), fingerprint(F.lit(b.text)))).select(*PLACE)
+                    keep = _ordered(op, F.col("_text"), F.lit(b.text)) if lex else _ordered(op, F.col("_num"), numeric(F.lit(b.text)))
+                    return self._summary(a, {}, keep, full=lex).select(*PLACE)
                 if isinstance(b, Value):
+                    if lex and op not in ("=", "!="):
+                        raise UnsupportedQuery("an order of numbers by their digits needs the kernel")
                     return self._against_value(a, op, b)
                 if op == "=":
                     return self._equal(a, b)
@@ -191,30 +280,36 @@ class Forest:
         raise UnsupportedQuery(str(t))
 
     def _extremes(self, a: Path, op: str, b: Path, lex: bool) -> DataFrame:
-        form = (lambda v: v) if lex or op == "!=" else numeric
-        left, right = (self._summary(p, {f"{n}0": ("min", form), f"{n}1": ("max", form)}, None).select(*PLACE, f"{n}0", f"{n}1") for p, n in ((a, "a"), (b, "b")))
+        form = F.col("_fp") if op == "!=" else F.col("_text") if lex else F.col("_num")
+        full = lex and op != "!="
+        left, right = (self._summary(p, {f"{n}0": ("min", form), f"{n}1": ("max", form)}, None, full).select(*PLACE, f"{n}0", f"{n}1") for p, n in ((a, "a"), (b, "b")))
         both = left.join(right, PLACE)
         a0, a1, b0, b1 = (F.col(c) for c in ("a0", "a1", "b0", "b1"))
         holds = {"<": a0 < b1, "<=": a0 <= b1, ">": a1 > b0, ">=": a1 >= b0, "!=": ~((a0 == a1) & (b0 == b1) & (a0 == b0))}[op]
         return both.where(holds).select(*PLACE)
 
     def _against_value(self, a: Path, op: str, v: Value) -> DataFrame:
+        """Values at a path's ends against one number of the node itself: equal numbers meet as equal fingerprints do."""
         df, column = self.attach_value(self.nodes, v)
-        if op in ("=", "!="):
-            rows = self._rows(a, numbers=True)
-            pairs = rows.join(df.select(*PLACE, column.alias("v")), PLACE)
-            return pairs.where((F.col("w") == F.col("v")) if op == "=" else F.coalesce(F.col("w") != F.col("v"), F.lit(True))).select(*PLACE).distinct()
-        ends = self._summary(a, {"a0": ("min", numeric), "a1": ("max", numeric)}, None).select(*PLACE, "a0", "a1")
-        pairs = ends.join(df.select(*PLACE, column.alias("v")), PLACE)
-        side = F.col("a0") if op in ("<", "<=") else F.col("a1")
-        return pairs.where(_ordered(op, side, F.col("v"))).select(*PLACE)
+        own = df.select(*self.nodes.columns, column.alias("w")).where("w IS NOT NULL")
+        if op == "=":
+            parts = [self._met(own, _split(self._chain(steps)), numbers=True) for steps in normal(a)]
+            return reduce(DataFrame.union, parts).distinct()
+        want = {"a0": ("min", F.col("_num")), "a1": ("max", F.col("_num"))}
+        if op == "!=":  # what is no number differs from every number
+            want["odd"] = ("max", F.col("_num").isNull())
+        pairs = self._summary(a, want, None).select(*PLACE, *want).join(own.select(*PLACE, F.col("w").alias("v")), PLACE)
+        v_ = F.col("v")
+        if op == "!=":
+            return pairs.where(F.col("odd") | (F.col("a0") != v_) | (F.col("a1") != v_)).select(*PLACE)
+        return pairs.where(_ordered(op, F.col("a0") if op in ("<", "<=") else F.col("a1"), v_)).select(*PLACE)
 
     # -- values
 
     def attach_value(self, df: DataFrame, v: Value) -> tuple[DataFrame, Column]:
         match v:
             case Const(t):
-                return df, F.lit(t).try_cast(NUMBER)
+                return df, numeric(F.lit(t))
             case Arith(op, a, b):
                 df, x = self.attach_value(df, a)
                 df, y = self.attach_value(df, b)
@@ -230,48 +325,68 @@ class Forest:
 
     def _total(self, p: Path, add: bool) -> DataFrame:
         """Sum or number of the ends of each node. Ambiguous paths go by distinct pairs of nodes."""
+        value = Sum(p) if add else Count(p)
+        if self._needs_wide(value):
+            return self._wide()._total(p, add)
         forms = normal(p)
-        form = numeric if add else (lambda v: F.lit(1).cast(NUMBER))
-        if len(forms) == 1 and unambiguous(chain_of(forms[0]).steps):
-            return self._summary(p, {"s": ("sum", form)}, None).select(*PLACE, "s")
+        form = F.col("_num") if add else F.lit(1).cast(NUMBER)
+        if len(forms) == 1 and unambiguous(self._chain(forms[0]).steps):
+            try:
+                return self._summary(p, {"s": ("sum", form)}, None).select(*PLACE, "s")
+            except UnsupportedQuery:
+                pass
         from treequery.operators.by_document import by_document
 
-        return by_document(self, value=Sum(p) if add else Count(p)).select(*PLACE, F.col("value").cast(NUMBER).alias("s"))
+        return by_document(self, value=value).select(*PLACE, F.col("value").cast(NUMBER).alias("s"))
 
     # -- walking backwards
 
-    def _ends(self, c: Chain) -> DataFrame:
-        """Nodes with `text`, the value at the end: an attribute's, or the string value's fingerprint read back where it is short."""
+    def _ends(self, c: Chain, full: bool = False) -> DataFrame:
+        """Nodes where a path may end, with what their values there are: `_fp`, `_num` and, with full, `_text`."""
         if c.attr:
-            return self.nodes.withColumn("text", F.col("attrs").getItem(c.attr)).where(F.col("text").isNotNull())
-        return self.nodes.withColumn("text", F.when(F.col("fp").startswith("="), F.substring("fp", 2, 1 << 30)).otherwise(F.col("fp")))
-
-    def _summary(self, p: Path, want: dict, keep) -> DataFrame:
+            at = F.col("attrs").getItem(c.attr)
+            ends = self.nodes.withColumns({"_fp": fingerprint(at), "_num": numeric(at)}).where(F.col("_fp").isNotNull())
+            return ends.withColumn("_text", at) if full else ends
+        df = self.nodes.withColumns({"_fp": F.col("fp"), "_num": fingerprint_number(F.col("fp"))})
+        if not full:
+            return df
+        plain = F.when(F.col("kind") != "E", F.col("text")).when(F.col("fp").startswith("="), F.substring("fp", 2, 1 << 30))
+        return df.join(self._long_texts(), PLACE, "left").withColumn("_text", F.coalesce(plain, F.col("_long"))).drop("_long")
+
+    def _long_texts(self) -> DataFrame:
+        """(doc_id, node_id, _long): string values that a fingerprint does not tell, from the texts below; only an order of texts asks for them."""
+        if "texts" not in self._known:
+            long = self.nodes.where((F.col("kind") == "E") & F.col("fp").startswith("#")).select("doc_id", F.col("node_id").alias("up"))
+            texts = self.nodes.where("kind = 'T'").select(*PLACE, "text")
+            below = self.ancestors().join(long, ["doc_id", "up"]).join(texts, PLACE)
+            joined = F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("node_id", "text"))), lambda x: x["text"]), "")
+            self._known["texts"] = below.groupBy("doc_id", F.col("up").alias("_up")).agg(joined.alias("_long")).select("doc_id", F.col("_up").alias("node_id"), "_long")
+        return self._known["texts"]
+
+    def _summary(self, p: Path, want: dict, keep: Column | None, full: bool = False) -> DataFrame:
         """Rows of nodes that the path leads somewhere from, with summaries of the values there.
 
-        want: name -> (min, max or sum, function of the value's text). keep: a condition on the text.
+        want: name -> (min, max or sum, expression of _fp, _num and _text). keep: a condition on these. full: _text is asked for.
         """
         parts = []
         for steps in normal(p):
-            c = chain_of(steps)
+            c = self._chain(steps)
             steps = list(c.steps)
-            df = self._ends(c)
+            df = self._ends(c, full)
             if steps and isinstance(steps[-1], Test):
                 df = self._filtered(df, steps.pop().test)
             if keep is not None:
-                df = df.where(keep(F.col("text")))
-            df = df.select(*self.nodes.columns, *(f(F.col("text")).alias(n) for n, (_, f) in want.items()))
+                df = df.where(keep)
+            df = df.select(*self.nodes.columns, *(e.alias(n) for n, (_, e) in want.items()))
             kinds = {n: k for n, (k, _) in want.items()}
             for s in reversed(steps):
                 df = self._filtered(df, s.test) if isinstance(s, Test) else self._back(s, df, kinds, [])
             parts.append(df)
         if len(parts) == 1:
             return parts[0]
-        out = parts[0]
-        for x in parts[1:]:
-            out = out.unionByName(x)
         if any(k == "sum" for k, _ in want.values()):
             raise UnsupportedQuery("a sum over alternatives needs pairs")
+        out = reduce(DataFrame.unionByName, parts)
         return self._joined(out.groupBy(*PLACE).agg(*_merge({n: k for n, (k, _) in want.items()})))
 
     def _filtered(self, df: DataFrame, t: NodeTest) -> DataFrame:
@@ -327,43 +442,23 @@ class Forest:
 
     # -- equality
 
-    def _rows(self, p: Path, numbers: bool = False) -> DataFrame:
-        """(node columns, w): values below each node, w a fingerprint or a number; for paths that go down only."""
-        parts = [self._down(_split(c), numbers) for c in map(chain_of, normal(p))]
-        if any(x is None for x in parts):
-            raise UnsupportedQuery("the path does not only go down")
-        out = parts[0]
-        for x in parts[1:]:
-            out = out.unionByName(x)
-        return out
-
     def _down(self, s: "_Split", numbers: bool = False, anchored: bool = False) -> DataFrame | None:
-        """Values below the anchor of a path; None if it does not start at the anchor (unless that is allowed)."""
-        if s.before and not anchored:
+        """(node columns, w): fingerprints, or numbers, of values below the anchor of a path; None if it does not start at the anchor (unless that is allowed)."""
+        if (s.before or s.side) and not anchored:
             return None
         c = Chain(s.down, s.attr)
         steps = list(c.steps)
         df = self._ends(c)
         if steps and isinstance(steps[-1], Test):
             df = self._filtered(df, steps.pop().test)
-        w = numeric(F.col("text")) if numbers else (fingerprint(F.col("text")) if c.attr else F.col("fp"))
-        df = df.select(*self.nodes.columns, w.alias("w")).where(F.col("w").isNotNull())
+        df = df.select(*self.nodes.columns, F.col("_num" if numbers else "_fp").alias("w")).where(F.col("w").isNotNull())
         for x in reversed(steps):
             df = self._filtered(df, x.test) if isinstance(x, Test) else self._back(x, df, {}, ["w"])
         return self._filtered(df, s.at_anchor) if s.at_anchor != Any_() else df
 
     def _equal(self, a: Path, b: Path) -> DataFrame:
-        out = None
-        for x in normal(a):
-            for y in normal(b):
-                try:
-                    part = self._meet(_split(chain_of(x)), _split(chain_of(y)))
-                except UnsupportedQuery:
-                    from treequery.operators.by_document import by_document
-
-                    return by_document(self, test=Cmp(a, "=", b)).select(*PLACE)
-                out = part if out is None else out.union(part)
-        return out.distinct()
+        parts = [self._meet(_split(self._chain(x)), _split(self._chain(y))) for x in normal(a) for y in normal(b)]
+        return reduce(DataFrame.union, parts).distinct()
 
     def _meet(self, a: "_Split", b: "_Split") -> DataFrame:
         if a.side and not b.side:
@@ -381,9 +476,13 @@ class Forest:
             own = self._joined(start)
         else:
             own = self._down(left)
+        return self._met(own, right)
+
+    def _met(self, own: DataFrame, right: "_Split", numbers: bool = False) -> DataFrame:
+        """(doc_id, node_id) of rows with a value w of their own that the path from them leads to."""
         if right.side:
-            return self._meet_beside(own, right)
-        values = self._down(right, anchored=True).select(*PLACE, "w").distinct()
+            return self._meet_beside(own, right, numbers)
+        values = self._down(right, numbers, anchored=True).select(*PLACE, "w").distinct()
         if not right.before:
             return own.join(values, [*PLACE, "w"], "left_semi").select(*PLACE).distinct()
         climbed = self._climb(own.select(*self.nodes.columns, "w", F.col("node_id").alias("u")), right.before, ["w"])
@@ -396,21 +495,17 @@ class Forest:
             if isinstance(s, Test):
                 df = self._filtered(df, s.test)
                 continue
-            hop = lambda d: d.select("doc_id", F.col("parent_id").alias("node_id"), *carried).where("node_id IS NOT NULL").join(self.nodes, PLACE).select(*self.nodes.columns, *carried)
-            if not s.star:
-                df = hop(df)
+            if s.star:
+                up = self.ancestors().join(df.select(*PLACE, *carried), PLACE).select("doc_id", F.col("up").alias("node_id"), *carried)
             else:
-                level, out = df, df
-                for _ in range(self.depth):
-                    level = hop(level)
-                    out = out.unionByName(level)
-                df = out
+                up = df.select("doc_id", F.col("parent_id").alias("node_id"), *carried).where("node_id IS NOT NULL")
+            df = up.join(self.nodes, PLACE).select(*self.nodes.columns, *carried)
         return df
 
-    def _meet_beside(self, own: DataFrame, right: "_Split") -> DataFrame:
+    def _meet_beside(self, own: DataFrame, right: "_Split", numbers: bool = False) -> DataFrame:
         """Values below a node against values below its siblings on one side."""
         family = ["doc_id", "parent_id", "w"]
-        values = self._down(right, anchored=True).where("parent_id IS NOT NULL")
+        values = self._down(right, numbers, anchored=True).where("parent_id IS NOT NULL")
         sign, hops, star = right.side
         if not star:
             beside = values.select(*family, (F.col("ord") - sign * hops).alias("ord")).distinct()
@@ -447,6 +542,8 @@ class _Split:
 
 
 def _split(c: Chain) -> _Split:
+    if any(isinstance(s, Star) for s in c.steps):
+        raise UnsupportedQuery("rounds of a path need the kernel")
     k = next((i for i, s in enumerate(c.steps) if isinstance(s, Axis) and s.name == "child"), len(c.steps))
     first, down = c.steps[:k], c.steps[k:]
     if any(isinstance(s, Axis) and s.name != "child" for s in down):

@@ -93,9 +93,7 @@ def _agree(s, d):
         pairs = len(set(zip(*got, strict=True)))
         return pd.DataFrame({"page_id": [int(rows["doc_id"].iloc[0])], "suffix": [len(set(got[0]))], "doubling": [len(set(got[1]))], "built": [len(set(got[2]))], "together": [pairs]})
 
-    # pages of average size: these kernels take the texts as they are, so fingerprints of long texts are no use to them
-    nodes = web_tree(table(s, d, "pages")).withColumn("fp", F.when(F.col("kind") == "T", F.col("fp")).otherwise(F.lit("=")))
-    return nodes.groupBy("doc_id").applyInPandas(run, "page_id long, suffix long, doubling long, built long, together long")
+    return web_tree(table(s, d, "pages")).groupBy("doc_id").applyInPandas(run, "page_id long, suffix long, doubling long, built long, together long")
 
 
 @study(
@@ -108,12 +106,19 @@ def _size(s, d):
     return sized.where("nodes > 1")
 
 
-@study("c4_value_length", "SELECT CAST(sum(length(replace(text, chr(10), ''))) AS BIGINT) AS total FROM conversations")
+@study("c4_value_length", "SELECT CAST(4 * sum(length(replace(text, chr(10), ''))) + sum(length(role)) AS BIGINT) AS total FROM conversations")
 def _values(s, d):
-    """Letters of all turns' string values, which are never stored whole."""
+    """Letters of all nodes' string values, which are never stored: a text counts for itself and each of its ancestors, an attribute for itself."""
     f = chat(s, d)
-    texts = f.nodes.where("kind = 'T'").select(F.when(F.col("fp").startswith("="), F.length("fp") - 1).otherwise(F.split("fp", "#")[1].cast("long")).alias("n"))
-    return texts.agg(F.sum("n").cast("long").alias("total"))
+    texts = f.nodes.where("kind = 'T'").select((F.length("text") * (F.col("depth") + 1)).alias("n"))
+    attrs = f.nodes.select(F.aggregate(F.map_values("attrs"), F.lit(0), lambda n, v: n + F.length(v)).alias("n"))
+    return texts.union(attrs).agg(F.sum("n").cast("long").alias("total"))
+
+
+@study("c4_text_length", "SELECT CAST(sum(length(replace(text, chr(10), ''))) AS BIGINT) AS total FROM conversations")
+def _texts(s, d):
+    """Letters of all texts: what the table does hold, which grows in proportion to the document."""
+    return chat(s, d).nodes.where("kind = 'T'").agg(F.sum(F.length("text")).cast("long").alias("total"))
 
 
 @study("c5_c6_c7_kernel_measures")

@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from treequery.lang import NEXT, PARENT, SELF, And, Cmp, Const, Name, Or, Test, attr, seq, step
 from treequery.operators.forest import Forest
 from treequery.sources.star import Level, tree_from_star
 from treequery.sources.texts import lines_tree, web_forest, web_tree
@@ -30,11 +32,11 @@ def ledger(spark: SparkSession, sf_dir: str, by: str = "customer", supplier=(),
     levels.append(Level("order", get("orders"), ["o_orderkey"], ("customer", ["o_custkey"]), attrs=list(order)))
     if line is not None:
         levels.append(Level("line", get("lineitem"), ["l_orderkey"], ("order", ["l_orderkey"]), LINE_ORDER, list(line)))
-    return Forest(tree_from_star(levels), depth=4).staged()
+    return Forest(tree_from_star(levels)).staged()
 
 
 def catalog(spark: SparkSession, sf_dir: str, *attrs: str) -> Forest:
-    return Forest(tree_from_star([Level("part", table(spark, sf_dir, "part"), ["p_partkey"], attrs=list(attrs))], root="db"), depth=2)
+    return Forest(tree_from_star([Level("part", table(spark, sf_dir, "part"), ["p_partkey"], attrs=list(attrs))], root="db"))
 
 
 def trail(spark: SparkSession, sf_dir: str, *attrs: str) -> Forest:
@@ -47,20 +49,19 @@ def trail(spark: SparkSession, sf_dir: str, *attrs: str) -> Forest:
                 Level("event", events, ["event_id"], ("user", ["user_id"]), ["ts", "event_id"], list(attrs)),
                 Level("prop", events, ["event_id"], ("event", ["event_id"]), attrs=["k"]),
             ]
-        ),
-        depth=3,
+        )
     )
 
 
 def chat(spark: SparkSession, sf_dir: str) -> Forest:
-    return Forest(lines_tree(table(spark, sf_dir, "conversations"), "turn", "text", "turn", ["role"], F.col("conv_id"), ["turn"], "conv"), depth=4)
+    return Forest(lines_tree(table(spark, sf_dir, "conversations"), "turn", "text", "turn", ["role"], F.col("conv_id"), ["turn"], "conv"))
 
 
 def prose(spark: SparkSession, sf_dir: str, labels: bool = False) -> Forest:
     docs, attrs = table(spark, sf_dir, "documents"), ["lang", "source"]
     if labels:
         docs, attrs = docs.join(table(spark, sf_dir, "labels"), "doc_id", "left"), [*attrs, "quality", "toxic"]
-    return Forest(lines_tree(docs, "doc_id", "text", "doc", attrs, F.lit(0).cast("long"), ["doc_id"], "corpus"), depth=4)
+    return Forest(lines_tree(docs, "doc_id", "text", "doc", attrs, F.lit(0).cast("long"), ["doc_id"], "corpus"))
 
 
 def prose_and_bench(spark: SparkSession, sf_dir: str) -> Forest:
@@ -72,9 +73,9 @@ def prose_and_bench(spark: SparkSession, sf_dir: str) -> Forest:
     items = table(spark, sf_dir, "benchmark").select(
         F.lit(0).cast("long").alias("doc_id"), (F.col("item_id") + far).alias("node_id"), F.lit(0).cast("long").alias("parent_id"), (F.col("item_id") + far).alias("end_id"),
         (F.col("item_id") + far).alias("ord"), F.lit(1).alias("depth"), F.lit("E").alias("kind"), F.lit("item").alias("name"), F.create_map().cast("map<string,string>").alias("attrs"),
-        fingerprint(F.col("text")).alias("fp"), F.col("item_id").alias("key"), F.lit(1).alias("rank"),
+        fingerprint(F.col("text")).alias("fp"), F.col("item_id").alias("key"), F.lit(1).alias("rank"), F.lit(None).cast("string").alias("text"),
     )
-    return Forest(forest.nodes.unionByName(items), depth=4)
+    return Forest(forest.nodes.unionByName(items))
 
 
 Workload = tuple[Callable[[SparkSession, str], DataFrame], str]
@@ -93,8 +94,8 @@ def keyed(df: DataFrame, **names: str) -> DataFrame:
     return df.select(*(F.col(c).alias(n) for n, c in names.items()))
 
 
-def _orders(query: str, sql: str, name: str, order=(), line=()):
-    workload(name, sql)(lambda s, d: keyed(ledger(s, d, order=order, line=line).select(query), o_orderkey="key"))
+def _orders(query: str, sql: str, name: str, order=(), line=(), customer=()):
+    workload(name, sql)(lambda s, d: keyed(ledger(s, d, customer=customer, order=order, line=line).select(query), o_orderkey="key"))
 
 
 def _customers(query: str, sql: str, name: str, customer=(), order=(), line=None):
@@ -240,7 +241,7 @@ def _turn_values(spark, sf_dir):
 
 
 def _pages(query: str, sql: str, name: str):
-    workload(name, sql)(lambda s, d: keyed(Forest(web_tree(table(s, d, "pages"), unescape=False), depth=8).staged().select(query), page_id="key"))
+    workload(name, sql)(lambda s, d: keyed(Forest(web_tree(table(s, d, "pages"), unescape=False)).staged().select(query), page_id="key"))
 
 
 _pages(
@@ -262,7 +263,7 @@ _pages(
     "WITH a AS (SELECT page_id, unnest(regexp_extract_all(html, '<div[^>]*>([^<]*)</div>', 1)) AS t FROM pages) SELECT DISTINCT x.page_id FROM a x JOIN a y ON x.t = y.t AND y.page_id > x.page_id",
 )
 def _ads(spark, sf_dir):
-    return keyed(Forest(web_forest(table(spark, sf_dir, "pages"), unescape=False), depth=9).staged().select("doc[child*/div = next/next*[doc]/child*/div]"), page_id="key")
+    return keyed(Forest(web_forest(table(spark, sf_dir, "pages"), unescape=False)).staged().select("doc[child*/div = next/next*[doc]/child*/div]"), page_id="key")
 
 
 def _docs(query: str, sql: str, name: str, labels: bool = False):
@@ -271,11 +272,18 @@ def _docs(query: str, sql: str, name: str, labels: bool = False):
 
 _PLAIN = "(SELECT doc_id, source, replace(text, chr(10), '') AS t FROM documents)"
 _docs("doc[self = next/next*[doc]]", f"SELECT a.doc_id FROM {_PLAIN} a WHERE EXISTS (SELECT 1 FROM {_PLAIN} b WHERE b.t = a.t AND b.doc_id > a.doc_id)", "w30_later_exact_copy")
-SOURCES = [f"src{i}" for i in range(20)]
-_docs(
-    "doc[" + " or ".join(f"(@source='{s}' & self = parent/doc[@source!='{s}'])" for s in SOURCES) + "]",
-    f"SELECT a.doc_id FROM {_PLAIN} a WHERE EXISTS (SELECT 1 FROM {_PLAIN} b WHERE b.t = a.t AND b.source <> a.source)", "w31_copy_other_source",
-)
+
+
+@workload("w31_copy_other_source", f"SELECT a.doc_id FROM {_PLAIN} a WHERE EXISTS (SELECT 1 FROM {_PLAIN} b WHERE b.t = a.t AND b.source <> a.source)")
+def _copies(spark, sf_dir):
+    """One alternative for each source there is: a query has no variables, so it is as long as the list of sources."""
+    sources = sorted(r["source"] for r in table(spark, sf_dir, "documents").select("source").where("source IS NOT NULL").distinct().collect())
+    own = [And(Cmp(attr("source"), "=", Const(s)), Cmp(SELF, "=", seq(PARENT, step("doc"), Test(Cmp(attr("source"), "!=", Const(s)))))) for s in sources]
+    if not own:
+        return table(spark, sf_dir, "documents").select("doc_id").limit(0)
+    return keyed(prose(spark, sf_dir).select(And(Name("doc"), reduce(Or, own))), doc_id="key")
+
+
 _docs(
     "doc[line[text() = next/next*[line]/text()]]",
     "SELECT DISTINCT doc_id FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS l FROM documents) WHERE l <> '' GROUP BY doc_id, l HAVING count(*) > 1", "w32_repeated_line",
@@ -288,3 +296,35 @@ def _leaks(spark, sf_dir):
 
 
 _docs("doc[@quality='1' & not(@toxic='1')]", "SELECT doc_id FROM labels JOIN documents USING (doc_id) WHERE quality = 1 AND toxic = 0", "w34_quality_filter", labels=True)
+
+_orders(
+    "order[line/@l_linenumber != count(line)]",
+    "SELECT DISTINCT l_orderkey AS o_orderkey FROM (SELECT l_orderkey, l_linenumber, count(*) OVER (PARTITION BY l_orderkey) AS c FROM lineitem) WHERE l_linenumber <> c",
+    "w35_ne_count_attr", line=["l_linenumber"],
+)
+_lines(
+    "line[next/@l_linenumber = count(prev*[line]) + 1]",
+    f"SELECT a.l_orderkey, CAST(a.rn AS INTEGER) AS rn FROM {RN} a JOIN {RN} b ON a.l_orderkey = b.l_orderkey AND b.rn = a.rn + 1 WHERE b.l_linenumber = a.rn + 1",
+    "w36_next_eq_count", ["l_linenumber"],
+)
+_orders(
+    "order[parent/@c_nationkey = count(line)]",
+    "SELECT o_orderkey FROM orders JOIN customer ON c_custkey = o_custkey LEFT JOIN lineitem ON l_orderkey = o_orderkey GROUP BY o_orderkey, c_nationkey HAVING c_nationkey = count(l_orderkey)",
+    "w37_parent_eq_count", customer=["c_nationkey"],
+)
+
+
+@workload(
+    "w38_text_order",
+    "WITH t AS (SELECT conv_id, turn, replace(text, chr(10), '') AS v, lead(replace(text, chr(10), '')) OVER (PARTITION BY conv_id ORDER BY turn) AS n FROM conversations) SELECT conv_id, turn FROM t WHERE v < n",
+)
+def _text_order(spark, sf_dir):
+    """Turns whose text sorts before the next turn's: an order of values that a fingerprint does not tell."""
+    return keyed(chat(spark, sf_dir).staged().select(And(Name("turn"), Cmp(SELF, "<", NEXT, True))), conv_id="doc_id", turn="key")
+
+
+_lines(
+    "line[@l_returnflag/parent/next/@l_returnflag = 'R']",
+    f"SELECT a.l_orderkey, CAST(a.rn AS INTEGER) AS rn FROM {RN} a JOIN {RN} b ON a.l_orderkey = b.l_orderkey AND b.rn = a.rn + 1 WHERE b.l_returnflag = 'R'",
+    "w39_attribute_midway", ["l_returnflag"],
+)

@@ -74,7 +74,7 @@ def tree_from_struct(df: DataFrame, key: str, name: str = "row") -> DataFrame:
 
     text = df.select(F.col(key).cast("long").alias("doc_id"), F.to_json(F.struct("*")).alias("j"))
     nodes = text.mapInArrow(run, _ROWS)
-    return nodes.withColumn("kind", F.lit("E")).withColumn("fp", fingerprint(F.lit(""))).withColumn("key", F.col("doc_id")).select(*NODE_COLUMNS)
+    return nodes.withColumn("kind", F.lit("E")).withColumn("fp", fingerprint(F.lit(""))).withColumns({"key": F.col("doc_id"), "text": F.lit(None).cast("string")}).select(*NODE_COLUMNS)
 
 
 def save_nodes(nodes: DataFrame, table: str, buckets: int) -> None:

@@ -3,18 +3,21 @@
 The node table (one row for each element or text node; attributes folded into a map, their numbers kept free):
   doc_id, node_id (preorder), parent_id (null at the root), end_id (last number below), ord (place among
   siblings, attributes first), depth, kind (E or T), name, attrs, fp (fingerprint of the string value), key
-  (natural key of the row), rank (1-based place among siblings of its name)
+  (natural key of the row), rank (1-based place among siblings of its name), text (of a text node; else null)
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-NODE_COLUMNS = ("doc_id", "node_id", "parent_id", "end_id", "ord", "depth", "kind", "name", "attrs", "fp", "key", "rank")
+from treequery.functions.running import running
+
+NODE_COLUMNS = ("doc_id", "node_id", "parent_id", "end_id", "ord", "depth", "kind", "name", "attrs", "fp", "key", "rank", "text")
 LONGEST_PLAIN = 64
+NUMBER = "decimal(38,6)"
 
 
 def canonical(df: DataFrame, column: str) -> Column:
@@ -29,11 +32,20 @@ def canonical(df: DataFrame, column: str) -> Column:
     return c.cast("string")
 
 
+def numeric(text: Column) -> Column:
+    """The numeric reading of a text, null where there is none."""
+    return F.trim(text).try_cast(NUMBER)
+
+
 def fingerprint(text: Column) -> Column:
-    """Equal for equal texts; a short text stands for itself, a long one for its length and digest."""
-    return F.when(F.length(text) <= LONGEST_PLAIN, F.concat(F.lit("="), text)).otherwise(
-        F.concat(F.lit("#"), F.length(text).cast("string"), F.lit("#"), F.sha2(text, 256))
-    )
+    """Equal for equal texts; a short text stands for itself, a long one for its length and digest, and its number if it is one."""
+    digest = F.concat(F.lit("#"), F.length(text).cast("string"), F.lit("#"), F.sha2(text, 256))
+    return F.when(F.length(text) <= LONGEST_PLAIN, F.concat(F.lit("="), text)).otherwise(F.concat(digest, F.coalesce(F.concat(F.lit("#"), numeric(text).cast("string")), F.lit(""))))
+
+
+def fingerprint_number(fp: Column) -> Column:
+    """The numeric reading of the text that a fingerprint stands for."""
+    return F.when(fp.startswith("="), numeric(F.substring(fp, 2, 1 << 30))).otherwise(F.get(F.split(fp, "#"), F.lit(3)).try_cast(NUMBER))
 
 
 @dataclass
@@ -82,13 +94,13 @@ def tree_from_star(levels: list[Level], root: str | None = None) -> DataFrame:
         alone = len(group) == 1
         out = {}
         for x in group:
-            w = Window.partitionBy(*parents).orderBy("sort") if parents else None
             df = sized(x)
-            if w is None:
+            if not parents:
                 out[x.name] = df.withColumn("before", F.lit(0).cast("long")).withColumn("rank", F.lit(1))
                 continue
-            running = w.rowsBetween(Window.unboundedPreceding, Window.currentRow)
-            out[x.name] = df.withColumn("rank", F.row_number().over(w)).withColumn("before", F.sum("size").over(running) - F.col("size"))
+            lead = (x.order or x.key)[0]
+            held_by = [F.col(c) for c in x.parent[1]] if x.parent else []
+            out[x.name] = running(df, parents, [F.col("sort")], F.col("sort").getField(lead), x.rows, held_by, F.col(lead))
         if not alone:
             ahead = None
             for x in group:
@@ -111,6 +123,7 @@ def tree_from_star(levels: list[Level], root: str | None = None) -> DataFrame:
             df.select(
                 "doc_id", "node_id", "parent_id", (F.col("node_id") + F.col("size") - 1).alias("end_id"), F.col("ord").cast("long").alias("ord"), "depth",
                 F.lit("E").alias("kind"), F.lit(x.name).alias("name"), "attrs", fingerprint(F.lit("")).alias("fp"), F.col("k0").alias("key"), F.col("rank").cast("int").alias("rank"),
+                F.lit(None).cast("string").alias("text"),
             )
         )
         keys = [f"k{i}" for i in range(len(x.key))]
@@ -140,6 +153,7 @@ def tree_from_star(levels: list[Level], root: str | None = None) -> DataFrame:
                 F.lit(0).cast("long").alias("doc_id"), F.lit(0).cast("long").alias("node_id"), F.lit(None).cast("long").alias("parent_id"), (F.col("size") - 1).alias("end_id"),
                 F.lit(0).cast("long").alias("ord"), F.lit(0).alias("depth"), F.lit("E").alias("kind"), F.lit(root).alias("name"),
                 F.create_map().cast("map<string,string>").alias("attrs"), fingerprint(F.lit("")).alias("fp"), F.lit(0).cast("long").alias("key"), F.lit(1).alias("rank"),
+                F.lit(None).cast("string").alias("text"),
             )
         )
         for name, df in placed(top, ["p0"]).items():

@@ -2,70 +2,61 @@
 
 from __future__ import annotations
 
+import hashlib
 import html
 import re
 from collections.abc import Iterator
+from decimal import ROUND_HALF_UP, Decimal
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from treequery.functions.running import running
 from treequery.functions.shipping import ship
-from treequery.sources.star import NODE_COLUMNS, fingerprint
+from treequery.functions.staging import stage
+from treequery.kernel.document import number
+from treequery.sources.star import LONGEST_PLAIN, NODE_COLUMNS, fingerprint
+
+SCALE = Decimal("0.000001")
 
 
 def lines_tree(df: DataFrame, key: str, text: str, name: str, attrs: list[str], doc: Column, order: list[str], root: str, above: str = "root") -> DataFrame:
     """root -> name(attrs) -> line -> text, for each document; rows of one document in the given order.
 
-    Numbers come from running sums within a document; a document that is a whole table is summed in ranges
-    (see `running`), never in one task.
+    Numbers come from running sums within a document; a document that is a whole table is summed in chunks
+    (see `running`), not in one task.
     """
     rows = df.select(doc.alias("doc_id"), F.col(key).cast("long").alias("key"), F.coalesce(F.col(text), F.lit("")).alias("t"), *(F.col(c) for c in order if c != key), *(F.col(a).cast("string").alias(f"a_{a}") for a in attrs))
     kept = F.map_filter(F.create_map(*(y for a in attrs for y in (F.lit(a), F.col(f"a_{a}")))), lambda _, v: v.isNotNull()) if attrs else F.create_map().cast("map<string,string>")
     rows = rows.withColumn("attrs", kept).withColumn("lines", F.split("t", "\n"))
     rows = rows.withColumn("size", (1 + F.size("attrs") + 2 * F.size("lines")).cast("long"))
     sort = [F.col("key") if c == key else F.col(c) for c in order]
-    rows = running(rows, sort)
+    rows = running(rows, ["doc_id"], sort, sort[0], df, [doc], F.col(order[0]))
     start = (1 + F.col("before")).cast("long")
+    nothing = F.lit(None).cast("string")
     own = rows.select(
         "doc_id", start.alias("node_id"), F.lit(0).cast("long").alias("parent_id"), (start + F.col("size") - 1).alias("end_id"), (F.col("rank") - 1).cast("long").alias("ord"), F.lit(1).alias("depth"),
-        F.lit("E").alias("kind"), F.lit(name).alias("name"), "attrs", fingerprint(F.replace(F.col("t"), F.lit("\n"), F.lit(""))).alias("fp"), "key", F.col("rank").cast("int").alias("rank"), F.size("attrs").alias("n"), "lines",
+        F.lit("E").alias("kind"), F.lit(name).alias("name"), "attrs", fingerprint(F.replace(F.col("t"), F.lit("\n"), F.lit(""))).alias("fp"), "key", F.col("rank").cast("int").alias("rank"), nothing.alias("text"), F.size("attrs").alias("n"), "lines",
     )
     none = F.create_map().cast("map<string,string>")
     cut = own.select("doc_id", "key", "n", F.col("node_id").alias("up"), F.posexplode("lines").alias("i", "line"))
     at = F.col("up") + 1 + F.col("n") + 2 * F.col("i")
     lines = cut.select(
         "doc_id", at.alias("node_id"), F.col("up").alias("parent_id"), (at + 1).alias("end_id"), (F.col("n") + F.col("i")).cast("long").alias("ord"), F.lit(2).alias("depth"),
-        F.lit("E").alias("kind"), F.lit("line").alias("name"), none.alias("attrs"), fingerprint(F.col("line")).alias("fp"), "key", (F.col("i") + 1).alias("rank"),
+        F.lit("E").alias("kind"), F.lit("line").alias("name"), none.alias("attrs"), fingerprint(F.col("line")).alias("fp"), "key", (F.col("i") + 1).alias("rank"), nothing.alias("text"),
     )
     texts = cut.where("line <> ''").select(
         "doc_id", (at + 1).alias("node_id"), at.alias("parent_id"), (at + 1).alias("end_id"), F.lit(0).cast("long").alias("ord"), F.lit(3).alias("depth"),
-        F.lit("T").alias("kind"), F.lit("text").alias("name"), none.alias("attrs"), fingerprint(F.col("line")).alias("fp"), "key", F.lit(1).alias("rank"),
+        F.lit("T").alias("kind"), F.lit("text").alias("name"), none.alias("attrs"), fingerprint(F.col("line")).alias("fp"), "key", F.lit(1).alias("rank"), F.col("line").alias("text"),
     )
     roots = rows.groupBy("doc_id").agg(F.sum("size").alias("s")).select(
         "doc_id", F.lit(0).cast("long").alias("node_id"), F.lit(None).cast("long").alias("parent_id"), F.col("s").alias("end_id"), F.lit(0).cast("long").alias("ord"), F.lit(0).alias("depth"),
-        F.lit("E").alias("kind"), F.lit(root).alias("name"), none.alias("attrs"), F.concat(F.lit("@"), F.col("doc_id").cast("string")).alias("fp"), F.col("doc_id").alias("key"), F.lit(1).alias("rank"),
+        F.lit("E").alias("kind"), F.lit(root).alias("name"), none.alias("attrs"), F.concat(F.lit("@"), F.col("doc_id").cast("string")).alias("fp"), F.col("doc_id").alias("key"), F.lit(1).alias("rank"), nothing.alias("text"),
     )
     return roots.unionByName(own.select(*NODE_COLUMNS)).unionByName(lines).unionByName(texts)
 
 
-def running(df: DataFrame, sort: list[Column]) -> DataFrame:
-    """Adds `before` (sum of size ahead) and `rank` in each doc_id.
-
-    A document's rows are ranged into chunks by the leading sort column; sums run within a chunk, and the chunks' totals, a
-    short list, run over the document.
-    """
-    lead = sort[0]
-    chunked = df.withColumn("chunk", F.when(lead.isNull(), F.lit(-1)).otherwise(F.floor(lead.cast("double") / 4096)).cast("long"))
-    w = Window.partitionBy("doc_id", "chunk").orderBy(*sort)
-    inside = chunked.withColumn("rank", F.row_number().over(w)).withColumn("before", F.sum("size").over(w.rowsBetween(Window.unboundedPreceding, Window.currentRow)) - F.col("size"))
-    totals = chunked.groupBy("doc_id", "chunk").agg(F.sum("size").alias("s"), F.count("*").alias("c"))
-    over = Window.partitionBy("doc_id").orderBy("chunk")
-    ahead = totals.select("doc_id", "chunk", (F.sum("s").over(over) - F.col("s")).alias("s0"), (F.sum("c").over(over) - F.col("c")).alias("c0"))
-    joined = inside.join(ahead, ["doc_id", "chunk"])
-    return joined.withColumn("before", F.col("before") + F.col("s0")).withColumn("rank", F.col("rank") + F.col("c0")).drop("chunk", "s0", "c0")
-
-
 #: Elements without content, and elements whose content is not markup.
 VOID = frozenset("br meta img input link hr".split())
 RAW = frozenset(("script", "style"))
@@ -120,71 +111,100 @@ def parse_markup(text: str, unescape: bool = True) -> tuple[list[int], list[str]
     return parent, kind, name, attrs, own
 
 
-_MARKUP = "key long, node_id long, parent_id long, end_id long, ord long, depth int, kind string, name string, attrs map<string,string>, value string, rank int"
+def numbered_fingerprint(text: str) -> str:
+    """As `fingerprint`, for one text."""
+    if len(text) <= LONGEST_PLAIN:
+        return "=" + text
+    n = number(text)
+    return f"#{len(text)}#{hashlib.sha256(text.encode()).hexdigest()}" + ("" if n is None or n.adjusted() >= 32 else f"#{n.quantize(SCALE, ROUND_HALF_UP):f}")
+
+
+_MARKUP = "key long, node_id long, parent_id long, end_id long, ord long, depth int, kind string, name string, attrs map<string,string>, fp string, rank int, text string"
+
+
+BATCH_NODES = 20_000
+
+
+def page_rows(page: int, source: str, unescape: bool) -> list[list]:
+    """The columns of one page's nodes."""
+    parent, kind, name, attrs, own = parse_markup(source, unescape)
+    n = len(parent)
+    number, end, at = [0] * n, [0] * n, 0
+    depth, place, ranks, places = [0] * n, [0] * n, [1] * n, {}
+    last = list(range(n))
+    for u in range(n - 1, 0, -1):
+        last[parent[u]] = max(last[parent[u]], last[u])
+    for u in range(n):
+        number[u] = at
+        at += 1 + len(attrs[u])
+        if u:
+            p = parent[u]
+            depth[u] = depth[p] + 1
+            place[u] = places.setdefault(p, len(attrs[p]))
+            places[p] += 1
+            ranks[u] = places[p, name[u]] = places.get((p, name[u]), 0) + 1
+    for u in range(n):
+        end[u] = number[last[u]] + len(attrs[last[u]])
+    starts, total = [0], 0
+    for t in own:
+        total += len(t)
+        starts.append(total)
+    whole, prints = "".join(own), {}
+    spans = [(starts[u], starts[last[u] + 1]) for u in range(n)]
+    for a, b in spans:
+        if (a, b) not in prints:  # elements around one and the same text share it
+            prints[a, b] = numbered_fingerprint(whole[a:b])
+    return [
+        [page] * n, number, [None if p < 0 else number[p] for p in parent], end, place, depth, kind, name, [list(a.items()) for a in attrs],
+        [prints[x] for x in spans], ranks, [t if k == "T" else None for t, k in zip(own, kind, strict=True)],
+    ]
 
 
 def markup_nodes(df: DataFrame, key: str, text: str, unescape: bool = True) -> DataFrame:
-    """Nodes of each page with their string values; numbers within the page, the page's root being number 0."""
+    """Nodes of each page; numbers within the page, the page's root being number 0.
+
+    String values stay spans of the page's text: a fingerprint of each distinct span leaves the parser, and a text node's own text.
+    """
     ship(df.sparkSession)
 
+    names = [c.split()[0] for c in re.split(r", (?=\w+ )", _MARKUP)]
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.string(), pa.string(), pa.map_(pa.string(), pa.string()), pa.string(), pa.int32(), pa.string())
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[list] = [[] for _ in names]
         for batch in batches:
-            for i in range(batch.num_rows):
-                page, source = batch.column(0)[i].as_py(), batch.column(1)[i].as_py() or ""
-                parent, kind, name, attrs, own = parse_markup(source, unescape)
-                n = len(parent)
-                number, end, at = [0] * n, [0] * n, 0
-                depth, place, ranks, places = [0] * n, [0] * n, [1] * n, {}
-                last = list(range(n))
-                for u in range(n - 1, 0, -1):
-                    last[parent[u]] = max(last[parent[u]], last[u])
-                for u in range(n):
-                    number[u] = at
-                    at += 1 + len(attrs[u])
-                    if u:
-                        p = parent[u]
-                        depth[u] = depth[p] + 1
-                        place[u] = places.setdefault(p, len(attrs[p]))
-                        places[p] += 1
-                        ranks[u] = places[p, name[u]] = places.get((p, name[u]), 0) + 1
-                for u in range(n):
-                    end[u] = number[last[u]] + len(attrs[last[u]])
-                starts, total = [0], 0
-                for t in own:
-                    total += len(t)
-                    starts.append(total)
-                whole = "".join(own)
-                values = [whole[starts[u] : starts[last[u] + 1]] for u in range(n)]
-                columns = [
-                    pa.array([page] * n, pa.int64()), pa.array(number, pa.int64()), pa.array([None if p < 0 else number[p] for p in parent], pa.int64()), pa.array(end, pa.int64()),
-                    pa.array(place, pa.int64()), pa.array(depth, pa.int32()), pa.array(kind), pa.array(name), pa.array([list(a.items()) for a in attrs], pa.map_(pa.string(), pa.string())),
-                    pa.array(values), pa.array(ranks, pa.int32()),
-                ]
-                yield pa.RecordBatch.from_arrays(columns, names=[c.split()[0] for c in re.split(r", (?=\w+ )", _MARKUP)])
+            for page, source in zip(*(batch.column(i).to_pylist() for i in range(2)), strict=True):
+                for column, own in zip(held, page_rows(page, source or "", unescape), strict=True):
+                    column += own
+                if len(held[0]) >= BATCH_NODES:
+                    yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(held, kinds, strict=True)], names=names)
+                    held = [[] for _ in names]
+        if held[0]:
+            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(held, kinds, strict=True)], names=names)
 
     return df.select(F.col(key).cast("long").alias("key"), F.col(text).alias("t")).mapInArrow(run, _MARKUP)
 
 
 def web_tree(pages: DataFrame, unescape: bool = True) -> DataFrame:
     """A document for each page."""
-    return markup_nodes(pages, "page_id", "html", unescape).select(F.col("key").alias("doc_id"), "*").withColumn("fp", fingerprint(F.col("value"))).select(*NODE_COLUMNS)
+    return markup_nodes(pages, "page_id", "html", unescape).select(F.col("key").alias("doc_id"), "*").select(*NODE_COLUMNS)
 
 
 def web_forest(pages: DataFrame, unescape: bool = True) -> DataFrame:
     """All pages, in order of page_id, below one root."""
-    nodes = markup_nodes(pages, "page_id", "html", unescape)
+    nodes = stage(markup_nodes(pages, "page_id", "html", unescape))  # pages are parsed once
     sizes = nodes.where("node_id = 0").select(F.lit(0).cast("long").alias("doc_id"), "key", (F.col("end_id") + 1).alias("size"))
-    placed = running(sizes, [F.col("key")]).select("key", "before", F.col("rank").alias("page_rank"))
+    placed = running(sizes, ["doc_id"], [F.col("key")], F.col("key"), pages, [], F.col("page_id")).select("key", "before", F.col("rank").alias("page_rank"))
     moved = nodes.join(placed, "key")
     is_page = F.col("node_id") == 0
     shift = 1 + F.col("before")
     below = moved.select(
         F.lit(0).cast("long").alias("doc_id"), (F.col("node_id") + shift).alias("node_id"), F.when(is_page, F.lit(0).cast("long")).otherwise(F.col("parent_id") + shift).alias("parent_id"),
         (F.col("end_id") + shift).alias("end_id"), F.when(is_page, F.col("page_rank") - 1).otherwise(F.col("ord")).alias("ord"), (F.col("depth") + 1).alias("depth"), "kind", "name", "attrs",
-        fingerprint(F.col("value")).alias("fp"), "key", F.when(is_page, F.col("page_rank")).otherwise(F.col("rank")).cast("int").alias("rank"),
+        "fp", "key", F.when(is_page, F.col("page_rank")).otherwise(F.col("rank")).cast("int").alias("rank"), "text",
     )
     root = sizes.agg(F.sum("size").alias("s")).select(
         F.lit(0).cast("long").alias("doc_id"), F.lit(0).cast("long").alias("node_id"), F.lit(None).cast("long").alias("parent_id"), F.col("s").alias("end_id"), F.lit(0).cast("long").alias("ord"), F.lit(0).alias("depth"),
-        F.lit("E").alias("kind"), F.lit("web").alias("name"), F.create_map().cast("map<string,string>").alias("attrs"), F.lit("@web").alias("fp"), F.lit(0).cast("long").alias("key"), F.lit(1).alias("rank"),
+        F.lit("E").alias("kind"), F.lit("web").alias("name"), F.create_map().cast("map<string,string>").alias("attrs"), F.lit("@web").alias("fp"), F.lit(0).cast("long").alias("key"), F.lit(1).alias("rank"), F.lit(None).cast("string").alias("text"),
     )
     return root.unionByName(below)
