@@ -419,7 +419,70 @@ def test_licenses(spark, none):
 def test_notice_before_its_own_words(spark):
     df = spark.createDataFrame([(1, "Released under the MIT License" + " MIT License" * 3), (2, "MIT License " * 9)], "doc_id long, text string")
     got = ordered(license_diagonals.scan(df))
-    assert got[0]["labels"] == "mit,mit-notice" and got[0]["n_spans"] == 1 and got[1]["labels"] == "mit"
+    assert got[0]["labels"] == "mit,mit-notice" and got[1]["labels"] == "mit"
+    assert [(x.label, x.first_word, x.last_word, x.share) for x in got[0]["spans"]] == [("mit", 3, 10, 1.0), ("mit-notice", 0, 10, 1.0)]
+
+
+def brute_licenses(text):
+    """(labels, score, spans) by lists: hits of all word pairs, their diagonals, runs of near diagonals, and the share of the template in each."""
+    m = license_diagonals
+    words = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda x: x[0].lower(), text))
+    spans = []
+    for tpl, (label, phrase) in enumerate((*m.BASE, *m.NOTICES)):
+        p = phrase.split()
+        runs = len(p) - m.K + 1
+        hits = {}
+        for pos in range(len(words) - m.K + 1):
+            for at in range(runs):
+                if words[pos : pos + m.K] == p[at : at + m.K]:
+                    hits.setdefault(pos - at, []).append((pos, at))
+        groups = []
+        for d in sorted(hits):
+            if groups and d - groups[-1][-1] <= m.SLACK:
+                groups[-1].append(d)
+            else:
+                groups.append([d])
+        for own in groups:
+            places = [x for d in own for x in hits[d]]
+            low, high = min(x for x, _ in places), max(x for x, _ in places)
+            alone = [len({a for _, a in hits[d]}) for d in own]
+            share = round((len({a for _, a in places}) if high - low + m.K <= m.STRETCH * len(p) else max(alone)) / runs, 6)
+            if tpl < len(m.BASE) and max(alone) == runs:
+                spans.append((label, low, high + m.K - 1, 1.0))
+            elif tpl >= len(m.BASE) and share >= m.COVERAGE:
+                spans.append((label, low, high + m.K - 1, share))
+    return ",".join(sorted({x[0] for x in spans})), max((x[3] for x in spans), default=0.0), sorted(spans)
+
+
+def test_licenses_by_lists(spark):
+    r = random.Random(11)
+    phrases = [p.split() for _, p in (*license_diagonals.BASE, *license_diagonals.NOTICES)]
+    texts = []
+    for i in range(60):
+        out = []
+        for _ in range(r.randrange(1, 5)):
+            own = list(r.choice(phrases))
+            for _ in range(r.choice([0, 0, 1, 3, len(own) // 6])):
+                k = r.randrange(len(own))
+                own[k : k + 1] = r.choice([[], ["odd"], [own[k], "odd"]])
+            out += own + ["filler"] * r.randrange(4)
+        texts.append((i, " ".join(out)))
+    texts.append((99, " ".join(phrases[3] * 40)))
+    got = ordered(license_diagonals.scan(spark.createDataFrame(texts, "doc_id long, text string").repartition(3)))
+    for r_, (_, t) in zip(got, texts, strict=True):
+        assert (r_["labels"], r_["score"], [tuple(x) for x in r_["spans"]]) == brute_licenses(t)
+    assert any("mit-full" in r_["labels"] for r_ in got)
+
+
+def test_media_and_samples_are_stored(spark, docs):
+    media = telephony.store_media(docs)
+    pcm = telephony.store_pcm(media)
+    assert media.inputFiles() and pcm.inputFiles()
+    files = {r.doc_id: r for r in pcm.where("doc_id = 4 OR doc_id = 0").collect()}
+    for r in telephony.decode_media(media).where("doc_id = 4 OR doc_id = 0").collect():
+        assert files[r.doc_id].rate == 16_000 and files[r.doc_id].pcm == r.pcm
+        samples = np.frombuffer(bytes(r.pcm)[44:], "<i2")
+        assert r.feature == telephony.features(samples)
 
 
 def test_decontamination(spark, docs, none, monkeypatch):

@@ -4,7 +4,8 @@ Every run of k words of every text is hashed and joined with the table of the te
 has a fixed number of rows. A hit votes for the diagonal text position - template position. Votes are
 summed by (text, template, diagonal); diagonals at most `slack` apart are merged, which bridges
 inserted and dropped words; a merged span is verified by the share of the template's runs it holds and
-by its length. A base phrase is a template whose diagonal has all votes: its words stand consecutively.
+by its length. A base phrase is a template whose diagonal has all votes: its words stand consecutively. The runs of a template
+that were hit are kept as bits, in pieces of PIECE runs, so that a template may be a licence of any length.
 
 One marker row for each text survives the join as well, so that texts without a hit keep their counts.
 
@@ -31,12 +32,22 @@ NOTICES = (
     ("cc-by-nc-4.0", "licensed under cc by nc 4 0"),
     ("gpl-3.0", "this work is licensed under the gnu general public license version 3"),
     ("gpl-text", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license"),
+    (
+        "mit-full",
+        "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files the software to deal in the software without "
+        "restriction including without limitation the rights to use copy modify merge publish distribute sublicense and or sell copies of the software and to permit persons to whom the "
+        "software is furnished to do so subject to the following conditions the above copyright notice and this permission notice shall be included in all copies or substantial portions "
+        "of the software the software is provided as is without warranty of any kind express or implied including but not limited to the warranties of merchantability fitness for a "
+        "particular purpose and noninfringement in no event shall the authors or copyright holders be liable for any claim damages or other liability whether in an action of contract "
+        "tort or otherwise arising from out of or in connection with the software or the use or other dealings in the software",
+    ),
     ("mit-notice", "released under the mit license"),
     ("mit-text", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files"),
 )
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 K, SLACK, COVERAGE, STRETCH = 2, 2, 0.7, 2
 MARKER = -1
+PIECE = 62  #: runs whose bits fit a number
 
 
 def lowered(text):
@@ -52,8 +63,8 @@ def template_table(spark, notices=NOTICES, base=BASE) -> DataFrame:
     rows = []
     for tpl, (_, phrase) in enumerate((*base, *notices)):
         words = phrase.split()
-        if not K <= len(words) <= K + 61:
-            raise ValueError("a template needs at least K words, and at most 62 runs")
+        if len(words) < K or (tpl < len(base) and len(words) >= K + PIECE):
+            raise ValueError(f"a template needs at least {K} words, a base phrase at most {K + PIECE - 1}")
         rows += [(tpl, i, *words[i : i + K]) for i in range(len(words) - K + 1)]
     rows.append((MARKER, 0, *[None] * K))
     table = spark.createDataFrame(rows, "tpl int, at int, " + ", ".join(f"t_{n} string" for n in names))
@@ -62,7 +73,10 @@ def template_table(spark, notices=NOTICES, base=BASE) -> DataFrame:
 
 
 def scan(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", notices=NOTICES, base=BASE) -> DataFrame:
-    """Per row: doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score, spans."""
+    """Per row: doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score, spans.
+
+    spans: (label, first_word, last_word, share of the template's runs) of each verified span, by label and place.
+    """
     spark = df.sparkSession
     names = [f"g{j}" for j in range(K)]
     words = two_columns(df, id_col, text_col).select(
@@ -76,33 +90,43 @@ def scan(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", notices=
     same = F.when(F.col("tpl") == MARKER, last).otherwise(F.expr(" AND ".join(f"{n} = t_{n}" for n in names)))
     hits = keyed.join(table, (F.col("h") == F.col("t_hash")) & same)
     votes = (
-        hits.select("row", "doc_id", "tpl", "at", "pos", (F.col("pos") - F.col("at")).alias("diagonal"))
+        hits.select("row", "doc_id", "tpl", "at", "pos", (F.col("pos") - F.col("at")).alias("diagonal"), F.expr(f"at div {PIECE}").alias("piece"))
         .repartition("row")
-        .groupBy("row", "doc_id", "tpl", "diagonal")
-        .agg(F.bit_or(F.expr("shiftleft(1L, at)")).alias("mask"), F.min("pos").alias("low"), F.max("pos").alias("high"))
+        .groupBy("row", "doc_id", "tpl", "diagonal", "piece")
+        .agg(F.bit_or(F.expr(f"shiftleft(1L, at % {PIECE})")).alias("mask"), F.min("pos").alias("low"), F.max("pos").alias("high"))
     )
     by_diagonal = Window.partitionBy("row", "tpl").orderBy("diagonal")
     opens = F.coalesce((F.col("diagonal") - F.lag("diagonal").over(by_diagonal) > SLACK).cast("int"), F.lit(1))
+    whole = (F.col("mask") == _by_template(notices, base, lambda n: (1 << min(n, PIECE)) - 1)).cast("long")
     merged = (
         votes.withColumn("opens", opens)
+        .withColumn("alone", F.sum(F.bit_count("mask")).over(by_diagonal.rangeBetween(0, 0)))  # runs on this diagonal, in all pieces
         .withColumn("span", F.sum("opens").over(by_diagonal))
-        .withColumn("whole", (F.col("mask") == _by_template(notices, base, lambda n: (1 << n) - 1)).cast("long"))
-        .groupBy("row", "doc_id", "tpl", "span")
+        .withColumn("whole", whole)
+        .groupBy("row", "doc_id", "tpl", "span", "piece")
         .agg(
             F.bit_or("mask").alias("mask"), F.min("low").alias("low"), F.max("high").alias("high"), F.sum("whole").alias("places"),
             F.min(F.when(F.col("whole") == 1, F.col("diagonal"))).alias("first"), F.max(F.when(F.col("whole") == 1, F.col("diagonal"))).alias("last"),
-            F.max("diagonal").alias("top"), F.max(F.bit_count("mask")).alias("alone"),
+            F.max("diagonal").alias("top"), F.max("alone").alias("alone"),
+        )
+        .groupBy("row", "doc_id", "tpl", "span")
+        .agg(
+            F.sum(F.bit_count("mask")).alias("runs"), F.min("low").alias("low"), F.max("high").alias("high"), F.sum("places").alias("places"), F.min("first").alias("first"),
+            F.max("last").alias("last"), F.max("top").alias("top"), F.max("alone").alias("alone"),
         )
     )
     is_base = (F.col("tpl") >= 0) & (F.col("tpl") < len(base))
     runs_of = _by_template(notices, base, lambda n: n)
     fits = (F.col("high") - F.col("low") + K) <= STRETCH * (runs_of + K - 1)
     # a span drawn out by repeated parts counts by its best diagonal, which is never longer than the template
-    share = F.round(F.when(fits, F.bit_count("mask")).otherwise(F.col("alone")) / runs_of, 6)
+    share = F.round(F.when(fits, F.col("runs")).otherwise(F.col("alone")) / runs_of, 6)
     found = is_base & (F.col("places") > 0)
     noticed = (F.col("tpl") >= len(base)) & (share >= COVERAGE)
     label = F.element_at(F.array(*(F.lit(n) for n, _ in (*base, *notices))), F.col("tpl") + 1)
     named = merged.withColumn("label", F.when(F.col("tpl") >= 0, label))
+    span = F.struct(
+        "label", F.col("low").cast("long").alias("first_word"), (F.col("high") + K - 1).cast("long").alias("last_word"), F.when(is_base, F.lit(1.0)).otherwise(share).alias("share")
+    )
     out = named.groupBy("row", "doc_id").agg(
         F.coalesce(F.max(F.when(F.col("tpl") == MARKER, F.col("top") + 1)), F.lit(0)).cast("long").alias("n_words"),
         F.coalesce(F.sum(F.when(found, F.col("places"))), F.lit(0)).cast("long").alias("n_base"),
@@ -111,7 +135,7 @@ def scan(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", notices=
         F.array_join(F.sort_array(F.collect_set(F.when(found, F.col("label")))), ",").alias("base_labels"),
         F.array_join(F.sort_array(F.collect_set(F.when(found | noticed, F.col("label")))), ",").alias("labels"),
         F.coalesce(F.max(F.when(found, F.lit(1.0)).when(noticed, share)), F.lit(0.0)).alias("score"),
-        F.count(F.when(noticed, 1)).alias("n_spans"),
+        F.sort_array(F.collect_list(F.when(found | noticed, span))).alias("spans"),
     )
     return out.drop("row")
 

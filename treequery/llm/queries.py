@@ -66,7 +66,8 @@ def op7_byte_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_license_diagonals(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return license_diagonals.scan(read_table(spark, sf_dir, "documents"))
+    scanned = license_diagonals.scan(read_table(spark, sf_dir, "documents"))
+    return scanned.withColumn("n_spans", F.size("spans").cast("long")).drop("spans")
 
 
 def op9_qgram_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
