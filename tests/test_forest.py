@@ -3,7 +3,7 @@
 import random
 
 import pytest
-from trees import node_table, random_document
+from trees import node_table, random_document, random_test
 
 from treequery.kernel.document import BruteForce, Document
 from treequery.lang import parse

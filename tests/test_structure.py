@@ -10,7 +10,9 @@ from treequery.lang import parse
 from treequery.operators.forest import Forest
 from treequery.operators.skeleton import class_numbers, skeletons, with_links, with_paths
 from treequery.plans.choose import explain
-from treequery.sources.nested import load_nodes, save_nodes, shred, tree_from_struct
+from treequery.sources.nested import load_nodes, save_nodes, shred, tree_from_struct, tree_from_xml
+from treequery.sources.texts import markup_files
+from treequery.streaming import events as streams
 
 
 @pytest.fixture(scope="module")
@@ -72,3 +74,31 @@ def test_explanations():
     for part in ("in the list of siblings", "extremes of both sides", "sets of states", "skeletons and brackets"):
         assert part in text
     assert explain(parse("a"))[-1][1] == "size 1"
+
+
+def test_markup_files(spark, tmp_path):
+    for name, body in (("a.xml", "<r><x k='1'>same</x><y>same</y></r>"), ("b.xml", "<r><x k='1'>one</x><y>two</y></r>")):
+        (tmp_path / name).write_text(body)
+    nodes = markup_files(spark, str(tmp_path))
+    found = Forest(nodes.drop("file")).select("r[x = y]").join(nodes.select("doc_id", "file").distinct(), "doc_id").collect()
+    assert [r.file.rsplit("/", 1)[1] for r in found] == ["a.xml"]
+
+
+def test_tree_from_xml(spark):
+    df = spark.createDataFrame([(1, "<r><a>5</a><b><c>x</c></b><b><c>y</c></b></r>")], "id long, x string")
+    f = Forest(tree_from_xml(df, "id", "x", "a INT, b ARRAY<STRUCT<c: STRING>>"))
+    assert f.select("row[@a = '5' & count(b) = 2]").count() == 1 and f.select("b[@c = 'y']").count() == 1
+
+
+def test_late_events(spark, tmp_path):
+    """What comes behind the watermark is dropped in append mode (from the batch after the next on); what comes late but within it counts."""
+    schema = "event_id long, ts timestamp, event_type string"
+    folder = tmp_path / "in"
+    day = lambda *hours: [(i, f"2024-01-01 {h}", "view") for i, h in enumerate(hours)]
+    parts = (day("10:00:00", "10:30:00"), day("12:30:00"), day("12:40:00"), day("11:40:00", "10:05:00"), [(9, "2024-01-01 20:00:00", "view")], [(10, "2024-01-01 20:00:01", "view")])
+    for k, rows in enumerate(parts):
+        out = spark.createDataFrame(rows, "event_id long, ts string, event_type string").selectExpr("event_id", "CAST(ts AS timestamp) AS ts", "event_type").coalesce(1)
+        out.write.mode("append").parquet(str(folder / f"p{k}"))
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(str(folder))
+    got = {str(r.start): r.n for r in streams.drained(streams.tumbling(stream, "1 hour", late="1 hour")).collect()}
+    assert got == {"2024-01-01 10:00:00": 2, "2024-01-01 11:00:00": 1, "2024-01-01 12:00:00": 2}

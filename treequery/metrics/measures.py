@@ -38,7 +38,7 @@ def document_measures(doc: Document, a: Path, b: Path, values: list[str] | None
     kernel = Kernel(doc, prints=values)
     auto, _ = compile_path(a, b)
     rel = Relations(auto, doc, kernel.test)
-    eq = Equality(rel, kernel.values)
+    eq = Equality(rel, kernel.prints)
     return {
         "nodes": len(doc), "tree_size": doc.size(), "value_length": sum(map(len, kernel.values)), "query_size": size(Cmp(a, "=", b)), "states": auto.states,
         "transitions": auto.transitions, "relations": rel.distinct, "operations": rel.ops, "skeleton": eq.counts["skeleton"], "brackets_initial": eq.counts["initial"],

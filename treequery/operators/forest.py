@@ -2,7 +2,7 @@
 
 A path turns summaries at its ends (existence, extremes, sums, fingerprints) into summaries at its starts. Every
 step groups or joins by document and node, so that work is proportional to nodes times steps (times depth for
-values below child* and parent*), whatever the number of pairs a path selects. Equality compares fingerprints where the two
+extremes and values over child* and parent*; existence and sums there are running sums), whatever the number of pairs a path selects. Equality compares fingerprints where the two
 paths meet: at the start, at an ancestor, or in a list of siblings. What has no such plan goes to the kernels, a
 document at a time.
 
@@ -25,6 +25,7 @@ from treequery.sources.star import NUMBER, fingerprint, fingerprint_number, nume
 
 PLACE = ["doc_id", "node_id"]
 SIBLINGS = 4096  #: siblings in one chunk of a scan
+PLACES = 1 << 18  #: places in document order in one chunk of a scan
 
 
 @dataclass
@@ -413,6 +414,8 @@ class Forest:
                 return self.nodes.join(beside, ["doc_id", "parent_id", "ord"]).select(*self.nodes.columns, *names)
             case Axis("next" | "prev", True) if not extra:
                 return self._scan(df, kinds, later=s.name == "next")
+            case Axis("child" | "parent", True) if not extra and set(kinds.values()) <= {"sum"}:
+                return self._nested(df, kinds, below=s.name == "child")
             case Axis("child" | "parent", True):
                 here, there = ("node_id", "up") if s.name == "child" else ("up", "node_id")
                 found = self.ancestors().select("doc_id", F.col(here).alias("_here"), F.col(there).alias("_there"))
@@ -421,6 +424,32 @@ class Forest:
                 return self._joined(moved.groupBy(*PLACE, *extra).agg(*_merge(kinds)) if kinds else moved.distinct())
         raise UnsupportedQuery(f"no plan for {s}")
 
+    def _nested(self, df: DataFrame, kinds: dict[str, str], below: bool) -> DataFrame:
+        """Existence and sums over a node with all below it, or all above it, at any depth: running sums over places in document order.
+
+        Subtrees are stretches of places. Below: what lies between a node's first and last place. Above: each end counts from its first
+        place to its last. Sums run within chunks of places, and over the chunks' totals; rows are in proportion to nodes.
+        """
+        zero = F.lit(0).cast(NUMBER)
+        counts = {**{n: F.coalesce(F.col(n).cast(NUMBER), zero) for n in kinds}, "_ends": F.lit(1).cast(NUMBER)}
+        add = lambda d, at, kind, sign, node: d.select("doc_id", F.col(at).alias("_at"), F.lit(kind).alias("_kind"), node.cast("long").alias("node_id"), *((sign * c).alias(n) for n, c in counts.items()))
+        ask = lambda at, kind: self.nodes.select("doc_id", F.col(at).alias("_at"), F.lit(kind).alias("_kind"), "node_id", *(zero.alias(n) for n in counts))
+        nobody = F.lit(None)
+        if below:  # at one place: a node's start, then the ends that stand there, then ends of subtrees
+            rows = ask("node_id", 0).unionByName(add(df, "node_id", 1, 1, nobody)).unionByName(ask("end_id", 2))
+        else:
+            rows = add(df, "node_id", 0, 1, nobody).unionByName(ask("node_id", 1)).unionByName(add(df, "end_id", 2, -1, nobody))
+        rows = rows.withColumn("_chunk", F.floor(F.col("_at") / PLACES))
+        inside = Window.partitionBy("doc_id", "_chunk").orderBy(F.col("_at") * 4 + F.col("_kind")).rangeBetween(Window.unboundedPreceding, Window.currentRow)
+        over = Window.partitionBy("doc_id").orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)
+        ahead = rows.groupBy("doc_id", "_chunk").agg(*(F.sum(n).alias(n) for n in counts)).select("doc_id", "_chunk", *(F.coalesce(F.sum(n).over(over), zero).alias(f"_before_{n}") for n in counts))
+        scanned = rows.select("doc_id", "_chunk", "_kind", "node_id", *(F.sum(n).over(inside).alias(n) for n in counts)).where("node_id IS NOT NULL")
+        placed = scanned.join(ahead, ["doc_id", "_chunk"]).select("doc_id", "node_id", "_kind", *((F.col(n) + F.col(f"_before_{n}")).alias(n) for n in counts))
+        if below:
+            placed = placed.groupBy(*PLACE).agg(*(F.sum(F.when(F.col("_kind") == 2, F.col(n)).otherwise(-F.col(n))).alias(n) for n in counts))
+        found = placed.where("_ends > 0").select(*PLACE, *(F.col(n).cast(NUMBER).alias(n) for n in kinds))
+        return self._joined(found)
+
     def _scan(self, df: DataFrame, kinds: dict[str, str], later: bool) -> DataFrame:
         """Summaries over a node and its siblings on one side: a scan within chunks of siblings, and one over chunks."""
         marked = df.select(*PLACE, *kinds, F.lit(1).alias("_here"))

@@ -15,8 +15,9 @@ from treequery.kernel.automaton import compose
 from treequery.kernel.document import Document
 from treequery.kernel.evaluate import Kernel
 from treequery.lang import parse, parse_path, parse_value
-from treequery.metrics.measures import document_measures
-from treequery.plans.workloads import Workload, table
+from treequery.metrics.measures import document_measures, measures
+from treequery.operators.by_document import document_of
+from treequery.plans.workloads import Workload, ledger, table
 
 SCALING: dict[str, Workload] = {}
 
@@ -131,3 +132,31 @@ def _matrix(s, d):
         return list(out)
 
     return table(s, d, "conversations").groupBy("conv_id").agg(composed("turn", "role").alias("relation"))
+
+
+@study("s05_ledger_growth")
+def _ledger_growth(s, d):
+    """Operations and skeleton nodes of the flagship's comparison on the given customers, by the size of their documents."""
+    m = measures(ledger(s, d, line=["l_partkey"]), "order/line/@l_partkey", "order/line/next/next*[line]/@l_partkey")
+    wide_ = m.groupBy("doc_id").pivot("metric", ["nodes", "operations", "skeleton", "brackets_live"]).agg(F.first("value"))
+    by_size = wide_.groupBy(F.floor(F.log2(F.col("nodes").cast("double"))).alias("log2_nodes"))
+    return by_size.agg(F.count("*").alias("documents"), *(F.sum(c).alias(c) for c in ("nodes", "operations", "skeleton", "brackets_live")))
+
+
+@study("s06_ledger_sum_sets")
+def _ledger_sets(s, d):
+    """State sets met by ever more ambiguous sums on the given customers, against all sets of their states."""
+    ship(s)
+    paths = ["/".join(["child*"] * m) + "/@l_quantity" for m in range(1, 5)]
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        doc, prints, _ = document_of(rows)
+        out = []
+        for m, path in enumerate(paths, 1):
+            k = Kernel(doc, prints=prints)
+            k.value(parse_value(f"sum({path})"))
+            out.append((m, len(doc), k.measures["states"], k.measures["sets"], k.measures["ops"]))
+        return pd.DataFrame(out, columns=["m", "nodes", "states", "sets_met", "operations"])
+
+    found = ledger(s, d, line=["l_quantity"]).nodes.groupBy("doc_id").applyInPandas(run, "m long, nodes long, states long, sets_met long, operations long")
+    return found.groupBy("m").agg(F.sum("nodes").alias("nodes"), F.max("states").alias("states"), F.max("sets_met").alias("sets_met"), F.pow(F.lit(2.0), F.max("states")).alias("all_sets"), F.sum("operations").alias("operations"))

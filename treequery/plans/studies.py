@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -128,6 +130,27 @@ def _measures(s, d):
     return m.groupBy("metric").agg(F.sum("value").alias("total"), F.max("value").alias("largest"))
 
 
+@study(
+    "c11_collisions",
+    "SELECT count(DISTINCT l) AS texts, count(DISTINCT l) AS prints, CAST(0 AS BIGINT) AS collisions FROM (SELECT unnest(string_split(text, chr(10))) AS l FROM documents) WHERE l <> ''",
+)
+def _collisions(s, d):
+    """Different texts with one fingerprint, over all lines."""
+    n = prose(s, d).nodes.where("kind = 'T'")
+    per = n.groupBy("fp", "text").agg(F.count("*").alias("c")).groupBy("fp").agg(F.count("*").alias("texts"))
+    return per.agg(F.sum("texts").alias("texts"), F.count("*").alias("prints"), F.sum(F.col("texts") - 1).cast("long").alias("collisions"))
+
+
+@study("c12_plan_costs")
+def _plan_costs(s, d):
+    """What the plans of some workloads are made of: operators by kind, before Spark changes them as they run."""
+    rows = []
+    for name in ("w01_eq_ship_on_order_day", "w05_eq_shared_part_orders", "w06_lt_price_total", "w11_sum_items_gt_total", "w18_record_size"):
+        plan = WORKLOADS[name][0](s, d)._jdf.queryExecution().sparkPlan().toString()
+        rows += [(name, k, len(re.findall(rf"(?m)^[\s:+*()\d-]*{k}", plan))) for k in ("Scan|FileScan|BatchScan", "SortMergeJoin|BroadcastHashJoin|ShuffledHashJoin|Join", "HashAggregate|ObjectHashAggregate", "Window", "MapInArrow|MapInPandas|FlatMapGroups", "CartesianProduct|BroadcastNestedLoopJoin")]
+    return s.createDataFrame([(w, k.split("|")[0], n) for w, k, n in rows], "workload string, operator string, n long")
+
+
 @study("c10_pairs_materialised", "SELECT count(*) AS pairs FROM (SELECT DISTINCT oa.o_orderkey, l.* FROM orders oa JOIN orders ob ON ob.o_custkey = oa.o_custkey AND ob.o_orderkey > oa.o_orderkey JOIN lineitem l ON l.l_orderkey = ob.o_orderkey)")
 def _pair_count(s, d):
     """Pairs that the pair baseline makes for the flagship's right-hand path."""

@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from treequery.lang import NEXT, PARENT, SELF, And, Cmp, Const, Name, Or, Test, attr, seq, step
@@ -53,6 +53,24 @@ def trail(spark: SparkSession, sf_dir: str, *attrs: str) -> Forest:
     )
 
 
+def session_trail(spark: SparkSession, sf_dir: str, *attrs: str, gap: int = 30) -> Forest:
+    """Users with sessions (events at most `gap` minutes apart) with events."""
+    by_time = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    events = table(spark, sf_dir, "events").withColumn("type", F.col("event_type"))
+    opens = F.coalesce(F.col("ts") > F.lag("ts").over(by_time) + F.expr(f"INTERVAL {gap} MINUTES"), F.lit(True)).cast("long")
+    events = events.withColumn("opens", opens).withColumn("session", F.sum("opens").over(by_time))
+    users, found = events.select("user_id").distinct(), events.select("user_id", "session").distinct()
+    return Forest(
+        tree_from_star(
+            [
+                Level("user", users, ["user_id"]),
+                Level("session", found, ["user_id", "session"], ("user", ["user_id"]), ["session"]),
+                Level("event", events, ["event_id"], ("session", ["user_id", "session"]), ["ts", "event_id"], list(attrs)),
+            ]
+        )
+    ).staged()
+
+
 def chat(spark: SparkSession, sf_dir: str) -> Forest:
     return Forest(lines_tree(table(spark, sf_dir, "conversations"), "turn", "text", "turn", ["role"], F.col("conv_id"), ["turn"], "conv"))
 
@@ -328,3 +346,14 @@ _lines(
     f"SELECT a.l_orderkey, CAST(a.rn AS INTEGER) AS rn FROM {RN} a JOIN {RN} b ON a.l_orderkey = b.l_orderkey AND b.rn = a.rn + 1 WHERE b.l_returnflag = 'R'",
     "w39_attribute_midway", ["l_returnflag"],
 )
+
+
+@workload(
+    "w40_session_error_then_more",
+    "WITH o AS (SELECT *, CASE WHEN ts <= lag(ts) OVER w + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS opens FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), "
+    "g AS (SELECT *, sum(opens) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM o) "
+    "SELECT user_id, CAST(session AS INTEGER) AS session FROM g GROUP BY ALL HAVING count(DISTINCT event_type) > 1",
+)
+def _sessions(spark, sf_dir):
+    """Sessions with events of different types: trees of what a stream's sessions hold."""
+    return keyed(session_trail(spark, sf_dir, "type").select("session[event/@type != event/@type]"), user_id="key", session="rank")

@@ -77,6 +77,11 @@ def tree_from_struct(df: DataFrame, key: str, name: str = "row") -> DataFrame:
     return nodes.withColumn("kind", F.lit("E")).withColumn("fp", fingerprint(F.lit(""))).withColumns({"key": F.col("doc_id"), "text": F.lit(None).cast("string")}).select(*NODE_COLUMNS)
 
 
+def tree_from_xml(df: DataFrame, key: str, text: str, schema: str, name: str = "row") -> DataFrame:
+    """A document for each row's XML text, read by Spark's own parser with a schema; what the schema does not name is left out."""
+    return tree_from_struct(df.select(F.col(key), F.from_xml(text, schema).alias("x")).select(key, "x.*"), key, name)
+
+
 def save_nodes(nodes: DataFrame, table: str, buckets: int) -> None:
     """A node table bucketed by document and sorted in document order: joins and groupings by document need no exchange later."""
     nodes.write.mode("overwrite").bucketBy(buckets, "doc_id").sortBy("doc_id", "node_id").saveAsTable(table)

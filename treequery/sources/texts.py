@@ -9,7 +9,7 @@ from collections.abc import Iterator
 from decimal import ROUND_HALF_UP, Decimal
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treequery.functions.running import running
@@ -208,3 +208,14 @@ def web_forest(pages: DataFrame, unescape: bool = True) -> DataFrame:
         F.lit("E").alias("kind"), F.lit("web").alias("name"), F.create_map().cast("map<string,string>").alias("attrs"), F.lit("@web").alias("fp"), F.lit(0).cast("long").alias("key"), F.lit(1).alias("rank"), F.lit(None).cast("string").alias("text"),
     )
     return root.unionByName(below)
+
+
+def markup_files(spark: SparkSession, path: str, unescape: bool = True) -> DataFrame:
+    """A document for each markup file below a path that Spark can read; doc_id is a hash of the file's name, which `file` tells.
+
+    Files are read whole, one to a row.
+    """
+    files = spark.read.text(path, wholetext=True).select(F.input_file_name().alias("file"), F.col("value").alias("html"))
+    named = files.withColumn("page_id", F.xxhash64("file"))
+    nodes = web_tree(named, unescape)
+    return nodes.join(named.select(F.col("page_id").alias("doc_id"), "file"), "doc_id")
