@@ -2,7 +2,7 @@
 
 Stages that filter return the columns of `documents` for the rows they keep:
   language        rows without any letter (predicted `und`) go, and rows of which the network can't tell the language: its best
-                  label has less than UNSURE times the share that each label has by chance. Without labels, the former alone
+                  label's score is less than UNSURE above that of a blind guess. With fewer than two labels, the former alone
   toxicity        rows predicted toxic (score 0.3 or more) go
   near_duplicates of each group linked by five-word shingles at Jaccard 0.8, the row with the smallest doc_id stays
                   (of rows with equal doc_id and text, one); texts without words are no group and stay
@@ -31,14 +31,19 @@ def _without(docs: DataFrame, rejected: DataFrame) -> DataFrame:
     return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
 
 
-UNSURE = 1.1
+UNSURE = 0.02
+
+
+def least_score(labels: int) -> float:
+    """The score below which a label of so many says nothing; with fewer than two there is nothing to tell apart."""
+    return 1 / labels + UNSURE if labels > 1 else 0.0
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     net = byte_cnn.fit(docs)
     if net is None:
         return _without(docs, docs.where(~F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False))))
-    unknown, unsure = F.col("lang_pred") == byte_cnn.UNKNOWN, F.col("score") < UNSURE / len(net.labels)
+    unknown, unsure = F.col("lang_pred") == byte_cnn.UNKNOWN, F.col("score") < least_score(len(net.labels))
     return _without(docs, byte_cnn.predict(docs, net).where(unknown | unsure))
 
 

@@ -30,8 +30,8 @@ from treequery.llm.merges import faithful, load_words
 from treequery.llm.overlap_tokens import load_tokenizer
 from treequery.llm.word_codes import encode_texts
 
-MAGIC = b"IDPLANE1"
-_HEAD = struct.Struct("<8sBBxxIQII")  # magic, plane bits (1 or 8), planes, ids in a chunk, ids, chunks, documents
+MAGIC = b"IDPLANE2"
+_HEAD = struct.Struct("<8sBBxxIQIII")  # magic, plane bits (1 or 8), planes, ids in a chunk, ids, chunks, documents, those of them without a doc_id (they come first)
 
 
 def planes_of(ids: np.ndarray, planes: int, bits: int) -> list[bytes]:
@@ -60,7 +60,7 @@ def joined(planes: list[bytes], n: int, bits: int) -> np.ndarray:
     return raw.view("<u4").ravel()
 
 
-def write_image(ids: np.ndarray, doc_ids: np.ndarray, sizes: np.ndarray, chunk: int = 1 << 16, bits: int = 1, level: int = 3) -> bytes:
+def write_image(ids: np.ndarray, doc_ids: np.ndarray, sizes: np.ndarray, chunk: int = 1 << 16, bits: int = 1, level: int = 3, nameless: int = 0) -> bytes:
     top = int(ids.max()).bit_length() if len(ids) else 0
     planes = max(1, -(-top // bits))
     press = zstandard.ZstdCompressor(level=level)
@@ -70,14 +70,14 @@ def write_image(ids: np.ndarray, doc_ids: np.ndarray, sizes: np.ndarray, chunk:
             packed = press.compress(plane) if plane.strip(b"\0") else b""
             index.append(len(packed))
             body.append(packed)
-    head = _HEAD.pack(MAGIC, bits, planes, chunk, len(ids), -(-len(ids) // chunk), len(doc_ids))
+    head = _HEAD.pack(MAGIC, bits, planes, chunk, len(ids), -(-len(ids) // chunk), len(doc_ids), nameless)
     docs = doc_ids.astype("<i8").tobytes() + sizes.astype("<u8").tobytes()
     return b"".join([head, np.array(index, "<u4").tobytes(), docs, *body])
 
 
 def read_image(image: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Ids, doc_ids, ids of each document."""
-    magic, bits, planes, chunk, n, chunks, docs = _HEAD.unpack_from(image)
+    magic, bits, planes, chunk, n, chunks, docs, _ = _HEAD.unpack_from(image)
     if magic != MAGIC:
         raise ValueError("not a shard image")
     at = _HEAD.size
@@ -98,7 +98,7 @@ def read_image(image: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 def read_chunk(image: bytes, c: int) -> np.ndarray:
     """The ids of one chunk, by the chunk index alone."""
-    _, bits, planes, chunk, n, chunks, docs = _HEAD.unpack_from(image)
+    _, bits, planes, chunk, n, chunks, docs, _ = _HEAD.unpack_from(image)
     if not 0 <= c < chunks:
         raise IndexError(c)
     index = np.frombuffer(image, "<u4", chunks * planes, _HEAD.size).astype(np.int64)
@@ -110,7 +110,9 @@ def read_chunk(image: bytes, c: int) -> np.ndarray:
     return joined(got, min(chunk, n - c * chunk), bits)
 
 
-NULL_ID = -(1 << 63)  #: how the images spell a null doc_id
+def nameless(image: bytes) -> int:
+    """How many of an image's documents, its first ones, have no doc_id."""
+    return _HEAD.unpack_from(image)[-1]
 
 
 def encode_ids(df: DataFrame, tokenizer_path: str, end_id: int | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -147,14 +149,15 @@ def write_shards(encoded: DataFrame, doc_ids: DataFrame, ranges: int, chunk: int
     borders = _borders(doc_ids, ranges)
     place = F.coalesce(F.expr(f"size(filter(array({', '.join(f'{b}L' for b in borders)}), b -> b < doc_id))") if borders else F.lit(0), F.lit(0))
     dealt = encoded.select(place.cast("int").alias("range"), "doc_id", "ids", "wide")
-    dealt = dealt.repartition(max(1, ranges), "range").sortWithinPartitions("range", "doc_id", "ids")
+    dealt = dealt.repartitionById(max(1, ranges), "range").sortWithinPartitions("range", "doc_id", "ids")  # one range to a task
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, shard, held, names, size = None, 0, [], [], 0
 
         def image() -> pa.RecordBatch:
             ids = np.concatenate(held)
-            data = write_image(ids, np.array(names, np.int64), np.array([len(x) for x in held], np.int64), chunk, bits)
+            known = np.array([0 if x is None else x for x in names], np.int64)
+            data = write_image(ids, known, np.array([len(x) for x in held], np.int64), chunk, bits, nameless=names.count(None))
             return pa.RecordBatch.from_arrays(
                 [pa.array([at], pa.int32()), pa.array([shard], pa.int64()), pa.array([len(ids)], pa.int64()), pa.array([data], pa.binary())],
                 names=["range", "shard", "n_ids", "image"],
@@ -168,7 +171,7 @@ def write_shards(encoded: DataFrame, doc_ids: DataFrame, ranges: int, chunk: int
                     shard, held, names, size = (shard + 1 if r == at else 0), [], [], 0
                 at = r
                 held.append(ids)
-                names.append(NULL_ID if doc_id is None else doc_id)
+                names.append(doc_id)
                 size += len(ids)
         if held:
             yield image()
@@ -199,13 +202,13 @@ def read_shards(shards: DataFrame) -> DataFrame:
         for batch in batches:
             for r, s, image in zip(*(batch.column(c).to_pylist() for c in ("range", "shard", "image")), strict=True):
                 ids, doc_ids, sizes = read_image(image)
-                ends = np.cumsum(sizes)
+                ends, first = np.cumsum(sizes), nameless(image)
                 raw = memoryview(ids.astype("<u4").tobytes())
                 crc = [zlib.crc32(raw[4 * (b - n) : 4 * b]) for b, n in zip(ends.tolist(), sizes.tolist(), strict=True)]
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array(np.full(len(sizes), r, np.int32)), pa.array(np.full(len(sizes), s, np.int64)),
-                        pa.array([None if d == NULL_ID else d for d in doc_ids.tolist()], pa.int64()),
+                        pa.array(doc_ids, pa.int64(), mask=np.arange(len(doc_ids)) < first),
                         pa.array(ends - sizes), pa.array(sizes), pa.array(crc, pa.int64()),
                     ],
                     names=["range", "shard", "doc_id", "at", "n_tokens", "ids_crc32"],

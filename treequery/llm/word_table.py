@@ -156,7 +156,7 @@ def encode_decode(
     buckets = buckets or max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     blocks = stage(split_blocks(df, id_col, text_col, buckets, block_bytes))
     words = blocks.where(F.col("bucket") != HEAD).select("bucket", "block", "payload")
-    ids = encode_words(words.repartition(buckets, "bucket").sortWithinPartitions("bucket", "block"), tokenizer_path)
+    ids = encode_words(words.repartitionById(buckets, "bucket").sortWithinPartitions("bucket", "block"), tokenizer_path)
     none = F.lit(None).cast("array<long>")
     both = blocks.where(F.col("bucket") == HEAD).unionByName(ids.select("block", "bucket", "payload", none.alias("docs"), none.alias("counts")))
     dealt = both.repartition("block").sortWithinPartitions("block", "bucket")
