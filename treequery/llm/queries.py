@@ -70,6 +70,49 @@ def op8_license_diagonals(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scanned.withColumn("n_spans", F.size("spans").cast("long")).drop("spans")
 
 
+def _op8_sql() -> str:
+    """Diagonal voting in SQL: hits of word pairs, diagonals, runs of near diagonals, and what each holds of its template."""
+    m = license_diagonals
+    values = ", ".join(f"({i}, '{label}', {i < len(m.BASE)}, '{phrase}')" for i, (label, phrase) in enumerate((*m.BASE, *m.NOTICES)))
+    return rf"""
+WITH texts AS (
+    SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '{m.WORD}') AS w FROM documents
+), templates AS (
+    SELECT tpl, label, base, string_split(phrase, ' ') AS p, len(string_split(phrase, ' ')) - {m.K - 1} AS runs FROM (VALUES {values}) AS v(tpl, label, base, phrase)
+), parts AS (
+    SELECT tpl, place, p[place + 1] AS a, p[place + 2] AS b FROM (SELECT tpl, p, unnest(range(runs)) AS place FROM templates)
+), pairs AS (
+    SELECT r, pos, w[pos + 1] AS a, w[pos + 2] AS b FROM (SELECT r, w, unnest(range(len(w) - 1)) AS pos FROM texts)
+), hits AS (
+    SELECT r, tpl, pos, place, pos - place AS diagonal FROM pairs JOIN parts USING (a, b)
+), diagonals AS (
+    SELECT r, tpl, diagonal, count(DISTINCT place) AS alone FROM hits GROUP BY ALL
+), opened AS (
+    SELECT *, CASE WHEN diagonal - lag(diagonal) OVER (PARTITION BY r, tpl ORDER BY diagonal) <= {m.SLACK} THEN 0 ELSE 1 END AS opens FROM diagonals
+), spans AS (
+    SELECT *, sum(opens) OVER (PARTITION BY r, tpl ORDER BY diagonal) AS span FROM opened
+), held AS (
+    SELECT r, tpl, span, count(DISTINCT place) AS hit, min(pos) AS low, max(pos) AS high FROM hits JOIN spans USING (r, tpl, diagonal) GROUP BY ALL
+), whole AS (
+    SELECT r, tpl, span, max(alone) AS alone, count(*) FILTER (alone = runs) AS places, min(diagonal) FILTER (alone = runs) AS lowest, max(diagonal) FILTER (alone = runs) AS highest
+    FROM spans JOIN templates USING (tpl) GROUP BY ALL
+), judged AS (
+    SELECT r, label, base, places, lowest, highest, round((CASE WHEN high - low + {m.K} <= {m.STRETCH} * (runs + {m.K - 1}) THEN hit ELSE alone END) / CAST(runs AS DOUBLE), 6) AS share
+    FROM held JOIN whole USING (r, tpl, span) JOIN templates USING (tpl)
+), found AS (
+    SELECT * FROM judged WHERE (base AND places > 0) OR (NOT base AND share >= {m.COVERAGE})
+), summed AS (
+    SELECT r, CAST(sum(places) FILTER (base) AS BIGINT) AS n_base, CAST(min(lowest) FILTER (base) AS BIGINT) AS first_word, CAST(max(highest) FILTER (base) AS BIGINT) AS last_word,
+        string_agg(DISTINCT label, ',' ORDER BY label) FILTER (base) AS base_labels, string_agg(DISTINCT label, ',' ORDER BY label) AS labels,
+        max(CASE WHEN base THEN 1.0 ELSE share END) AS score, count(*) AS n_spans
+    FROM found GROUP BY r
+)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_base, 0) AS n_base, first_word, last_word, coalesce(base_labels, '') AS base_labels, coalesce(labels, '') AS labels,
+    CAST(coalesce(score, 0) AS DOUBLE) AS score, CAST(coalesce(n_spans, 0) AS BIGINT) AS n_spans
+FROM texts LEFT JOIN summed USING (r)
+"""
+
+
 def op9_qgram_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
     return qgram_bands.contaminated(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
 
@@ -120,4 +163,4 @@ QUERIES = {
     "op9_qgram_bands": op9_qgram_bands,
     "op10_bit_planes": op10_bit_planes,
 }
-ORACLE_SQL = {"op4_signature_tree": OP4_SQL, "op6_chat_format": OP6_SQL}
+ORACLE_SQL = {"op4_signature_tree": OP4_SQL, "op6_chat_format": OP6_SQL, "op8_license_diagonals": _op8_sql()}
