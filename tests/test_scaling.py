@@ -2,10 +2,11 @@
 
 from treequery.metrics.measures import growth_exponent
 from treequery.plans.scaling import SCALING
+from treequery.plans.studies import STUDIES
 
 
 def rows(spark, sf_dir, name):
-    return SCALING[name][0](spark, sf_dir).collect()
+    return {**SCALING, **STUDIES}[name][0](spark, sf_dir).collect()
 
 
 def test_examples(same_as_sql):
@@ -25,6 +26,19 @@ def test_growth(spark, sf_dir):
     assert all(x.sets_met < x.all_sets for x in r)
 
 
-def test_ordered_aggregate(spark, sf_dir):
-    for r in rows(spark, sf_dir, "o20_udaf_matrix"):
-        assert len(r.relation) == 3
+def test_ordered_aggregate(same_as_sql):
+    same_as_sql(*SCALING["o20_udaf_matrix"])
+
+
+def test_growth_on_tables(spark, sf_dir):
+    """Operations per node stay level as customers' documents grow; sets of states stay far from all."""
+    r = [x for x in rows(spark, sf_dir, "s05_ledger_growth") if x.documents >= 5]
+    assert len(r) > 1 and all(x.skeleton < 2 * x.nodes for x in r)
+    assert growth_exponent([x.nodes / x.documents for x in r], [x.operations / x.documents for x in r]) < 1.3
+    assert all(x.sets_met < x.all_sets for x in rows(spark, sf_dir, "s06_ledger_sum_sets"))
+
+
+def test_plan_costs(spark, sf_dir):
+    r = {(x.workload, x.operator): x.n for x in rows(spark, sf_dir, "c12_plan_costs")}
+    assert all(n == 0 for (_, operator), n in r.items() if operator in ("CartesianProduct", "MapInArrow"))
+    assert all(n > 0 for (_, operator), n in r.items() if operator == "Scan")

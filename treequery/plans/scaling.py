@@ -118,7 +118,12 @@ def _sets(s, d):
     return s.createDataFrame(rows, "m long, states long, sets_met long, all_sets double")
 
 
-@study("o20_udaf_matrix")
+#: Relations between three states as row bitmasks: what each role does, and how two compose.
+_ROLE = "CASE role WHEN 'system' THEN [2, 0, 0] WHEN 'user' THEN [4, 4, 0] WHEN 'assistant' THEN [0, 0, 2] ELSE [0, 0, 0] END"
+_COMPOSED = "list_transform(x, lambda m: (CASE WHEN m & 1 > 0 THEN y[1] ELSE 0 END) | (CASE WHEN m & 2 > 0 THEN y[2] ELSE 0 END) | (CASE WHEN m & 4 > 0 THEN y[3] ELSE 0 END))"
+
+
+@study("o20_udaf_matrix", f"SELECT conv_id, array_to_string(list_reduce(list({_ROLE} ORDER BY turn, role), lambda x, y: {_COMPOSED}), ',') AS relation FROM conversations GROUP BY conv_id")
 def _matrix(s, d):
     """An ordered aggregate: the relation between dialogue states that a conversation's roles compose to, as row bitmasks."""
     ship(s)
@@ -131,7 +136,7 @@ def _matrix(s, d):
             out = compose(out, step.get(r, (0, 0, 0)))
         return list(out)
 
-    return table(s, d, "conversations").groupBy("conv_id").agg(composed("turn", "role").alias("relation"))
+    return table(s, d, "conversations").groupBy("conv_id").agg(F.concat_ws(",", composed("turn", "role").cast("array<string>")).alias("relation"))
 
 
 @study("s05_ledger_growth")
