@@ -164,6 +164,16 @@ def test_pairs(forest, path):
     assert {tuple(r) for r in forest.pairs(p).collect()} == want
 
 
+@pytest.mark.parametrize("path", ["child*/@k", "parent*/child*/b/@m"])
+def test_sums_over_pairs(forest, path):
+    from treequery.baselines.engines import pair_sum
+    from treequery.lang import parse_path, parse_value
+
+    got = {(r.doc_id, r.node_id): r.s for r in pair_sum(forest, parse_path(path)).collect() if r.s}
+    value = parse_value(f"sum({path})")
+    assert got == {(i, u): x for i, d in DOCS.items() for u in range(len(d)) if d.kind[u] != "A" and (x := BruteForce(d).value(value, u))}
+
+
 def test_deep_pages(spark, tmp_path):
     deep = lambda inner, n=14: "<div>" * n + inner + "</div>" * n
     html = lambda title, body: f"<html><head><title>{title}</title></head><body>{body}</body></html>"

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treequery.kernel.automaton import Relations, compile_path, inverse_image
+from treequery.kernel.automaton import Relations, compile_path, compose, inverse_image
 from treequery.kernel.document import BruteForce, Document
 from treequery.kernel.equality import Equality
 from treequery.lang import Alt, Axis, Path, Seq, Test, UnsupportedQuery, normal
@@ -118,6 +118,33 @@ def monoid_equality(doc: Document, a: Path, b: Path, holds) -> tuple[list[bool],
     return eq.holds(i, j), rel.distinct
 
 
+def generated_monoid(doc: Document, p: Path, holds, limit: int = 100_000) -> int:
+    """How many relations the steps along edges generate, whether or not a document's paths meet them: exponential in the path at worst."""
+    auto, _ = compile_path(p)
+    rel = Relations(auto, doc, holds)
+    steps = list(dict.fromkeys([*rel.loop, *rel.up[1:], *rel.from_above[1:]]))
+    seen, front = set(steps), steps
+    while front:
+        new = []
+        for a in front:
+            for b in steps:
+                if (c := compose(a, b)) not in seen:
+                    seen.add(c)
+                    new.append(c)
+                    if len(seen) > limit:
+                        raise TooMuchWork(f"more than {limit} relations")
+        front = new
+    return len(seen)
+
+
+def pair_sum(forest: Forest, p: Path) -> DataFrame:
+    """(doc_id, node_id, s): sums over the ends of a path from the table of all its pairs."""
+    from treequery.sources.star import NUMBER, fingerprint_number
+
+    pairs = pair_table(forest, p).withColumn("x", fingerprint_number(F.col("w")))
+    return pairs.groupBy("doc_id", F.col("u").alias("node_id")).agg(F.sum("x").cast(NUMBER).alias("s"))
+
+
 def to_xml(doc: Document) -> str:
     """A document as markup, for the functions that Spark has."""
     from xml.sax.saxutils import escape, quoteattr
@@ -145,4 +172,4 @@ def to_xml(doc: Document) -> str:
     return "".join(out)
 
 
-__all__ = ["Recursive", "TooMuchWork", "monoid_equality", "pair_equality", "pair_table", "subset_automaton", "to_xml"]
+__all__ = ["Recursive", "TooMuchWork", "generated_monoid", "monoid_equality", "pair_equality", "pair_sum", "pair_table", "subset_automaton", "to_xml"]

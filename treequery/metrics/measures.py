@@ -36,12 +36,15 @@ def growth_exponent(sizes: list[float], costs: list[float]) -> float:
 def document_measures(doc: Document, a: Path, b: Path, values: list[str] | None = None) -> dict[str, int]:
     """What alpha = beta keeps and does on one document."""
     kernel = Kernel(doc, prints=values)
-    auto, _ = compile_path(a, b)
+    auto, initial = compile_path(a, b)
     rel = Relations(auto, doc, kernel.test)
+    loops = rel.ops
     eq = Equality(rel, kernel.prints)
+    sets = rel.ops - loops
+    eq.holds(*initial)
     return {
         "nodes": len(doc), "tree_size": doc.size(), "value_length": sum(map(len, kernel.values)), "query_size": size(Cmp(a, "=", b)), "states": auto.states,
-        "transitions": auto.transitions, "relations": rel.distinct, "operations": rel.ops, "skeleton": eq.counts["skeleton"], "brackets_initial": eq.counts["initial"],
+        "transitions": auto.transitions, "relations": rel.distinct, "operations": rel.ops, "operations_loops": loops, "operations_sets": sets, "operations_nodes": rel.ops - loops - sets, "skeleton": eq.counts["skeleton"], "brackets_initial": eq.counts["initial"],
         "brackets_split": eq.counts["split"], "brackets_shortened": eq.counts["shortened"], "brackets_live": eq.counts["live"],
     }
 
