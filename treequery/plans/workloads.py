@@ -299,7 +299,7 @@ def _copies(spark, sf_dir):
     own = [And(Cmp(attr("source"), "=", Const(s)), Cmp(SELF, "=", seq(PARENT, step("doc"), Test(Cmp(attr("source"), "!=", Const(s)))))) for s in sources]
     if not own:
         return table(spark, sf_dir, "documents").select("doc_id").limit(0)
-    return keyed(prose(spark, sf_dir).select(And(Name("doc"), reduce(Or, own))), doc_id="key")
+    return keyed(prose(spark, sf_dir).staged().select(And(Name("doc"), reduce(Or, own))), doc_id="key")
 
 
 _docs(
