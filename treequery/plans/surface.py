@@ -176,7 +176,7 @@ def _o15(s, d):
 @operator("o16_arrays_maps", "SELECT vec_id, CAST(len(embedding) AS INTEGER) AS n, CAST(len(list_filter(embedding, lambda x: x > 0)) AS INTEGER) AS positive, list_sum(list_transform(embedding, lambda x: CAST(round(x * 1000) AS BIGINT)))::BIGINT AS total FROM embeddings")
 def _o16(s, d):
     e = F.col("embedding")
-    rounded = F.transform(e, lambda x: F.round(x.cast("double") * 1000).cast("long"))
+    rounded = F.transform(e, lambda x: F.round(x * F.lit(1000).cast("float")).cast("long"))  # in single precision, as the SQL does
     total = F.aggregate(rounded, F.lit(0).cast("long"), lambda a, x: a + x)
     return table(s, d, "embeddings").select("vec_id", F.size(e).alias("n"), F.size(F.filter(e, lambda x: x > 0)).alias("positive"), total.alias("total"))
 
