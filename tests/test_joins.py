@@ -2,6 +2,7 @@
 
 import pytest
 
+from treequery.plans.scaling import SCALING
 from treequery.plans.studies import STUDIES
 from treequery.plans.workloads import WORKLOADS
 
@@ -12,3 +13,10 @@ from treequery.plans.workloads import WORKLOADS
 def test_no_table_is_broadcast(spark, sf_dir, name):
     plan = {**STUDIES, **WORKLOADS}[name][0](spark, sf_dir)._jdf.queryExecution().sparkPlan().toString()
     assert "SortMergeJoin" in plan and "Broadcast" not in plan
+
+
+@pytest.mark.parametrize("name", ["b_kernel_shared_part", "c5_c6_c7_kernel_measures", "s05_ledger_growth", "s06_ledger_sum_sets", "w00_tiny_examples"])
+def test_documents_are_dealt_to_all_tasks(spark, sf_dir, name):
+    """Work by kernels is dealt by number, which Spark does not join into a few tasks."""
+    plan = {**STUDIES, **WORKLOADS, **SCALING}[name][0](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
+    assert "REPARTITION_BY_NUM" in plan
