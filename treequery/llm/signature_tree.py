@@ -5,7 +5,10 @@
    shingles. The order used is by hash, with those that stand at the head of very many sets moved to
    the back. Sets with a common head shingle whose sizes allow links form a list; equal lists are one. Rows are dealt by ranges of
    (shingle, size), so that a shingle of very many sets is spread over many tasks.
-3. A list's sets are brought together as token bitmaps in a signature tree: a node holds the OR of its
+3. Of a list only sets stay that have a possible partner there by parity sketches, short bit strings that differ in no
+   more places than the sets do in shingles: at larger sizes most lists hold texts with a common phrase and nothing else, and
+   bitmaps for all of these would be many times the input.
+   A list's sets are brought together as token bitmaps in a signature tree: a node holds the OR of its
    sets' bitmaps, the range of their sizes, and the most tokens that share a bit. The tree is walked
    against itself; a pair of nodes is dropped when sizes or the largest possible overlap rule a link
    out, or when all below it is joined already. What is left joins sets to pools; every link lies
@@ -41,6 +44,7 @@ BLOCK = 1024  #: sets in a block, about
 TOKENS = 1 << 20  #: shingles in a block, about
 HUBS = 4  #: sets of a block's largest part that meet those of the next block
 LONG = 4096  #: sets in a list that are compared by bitmaps
+ODD_LEAST, ODD_MOST = 64, 1024  #: bits of a parity sketch
 _LINKABLE = "n > 0 AND doc_id IS NOT NULL"
 HOT_LEAST, HOT_MOST = 64, 100_000  #: a shingle is moved back from so many sets on; at most so many are
 
@@ -85,9 +89,10 @@ def _token_columns(spark_docs: DataFrame, k: int, num: int, den: int, hot, texts
             columns = [batch.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), pa.ListArray.from_arrays(offsets, pa.array(flat))]
             columns.append(pa.array([press.compress(view[a:b]) if b > a else None for a, b in zip(edges[:-1], edges[1:], strict=True)], pa.binary()))
             columns.append(pa.array([bitmap(s, width_for(len(s))).tobytes() if len(s) else None for s in sets], pa.binary()))
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n", "key", "head", "packed", "bits"])
+            columns.append(pa.array([parities(s, odd_width(len(s), num, den)).tobytes() if len(s) else None for s in sets], pa.binary()))
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n", "key", "head", "packed", "bits", "odd"])
 
-    return spark_docs.mapInArrow(run, "doc_id long, n long, key binary, head array<long>, packed binary, bits binary" if texts else "token long, c long")
+    return spark_docs.mapInArrow(run, "doc_id long, n long, key binary, head array<long>, packed binary, bits binary, odd binary" if texts else "token long, c long")
 
 
 def _hot_shingles(docs: DataFrame, k: int, num: int, den: int):
@@ -192,11 +197,85 @@ def _lists(classes: DataFrame, num: int, den: int) -> DataFrame:
     return rows.mapInArrow(lambda batches: _list_rows(batches, num, den), "list long, a long, b long").distinct()
 
 
+def odd_width(n: int, num: int, den: int) -> int:
+    """Bits that keep unrelated sets of n shingles apart: half of them differ, by two deviations more than linked sets may."""
+    width = ODD_LEAST
+    while width < ODD_MOST and width / 2 - math.sqrt(width) < 2 * n * (den - num) / (den + num):
+        width *= 2
+    return width
+
+
+def parities(s: np.ndarray, width: int) -> np.ndarray:
+    """The parity of the number of hashes in each class modulo the width; halves of it XOR to that of half the width."""
+    return np.packbits((np.bincount((s & np.uint64(width - 1)).astype(np.int64), minlength=width) & 1).astype(bool)).view(np.uint64)
+
+
+def partnered(group: np.ndarray, n: np.ndarray, odd: list[bytes], num: int, den: int) -> np.ndarray:
+    """Which sets have another one in their group that parities do not keep apart. Rows are in order of group and size."""
+    words = np.array([len(x) // 8 for x in odd], np.int64)
+    rows: dict[int, np.ndarray] = {}  # width -> sketches folded to it, of the sets that have one as wide
+    wide = None
+    for w in np.unique(words)[::-1].tolist():
+        own = np.zeros((len(n), w), np.uint64)
+        if wide is not None:
+            own ^= np.bitwise_xor.reduce(wide.reshape(len(n), -1, w), axis=1)
+        own[words == w] = np.frombuffer(b"".join(x for x in odd if len(x) == 8 * w), np.uint64).reshape(-1, w)
+        rows[w] = wide = own
+    kept = np.zeros(len(n), bool)
+    at = np.arange(len(n))
+    step = 1
+    while True:
+        at = at[at + step < len(n)]
+        at = at[(group[at] == group[at + step]) & (n[at] * den >= num * n[at + step])]
+        if not len(at):
+            return kept
+        open_ = at[~(kept[at] & kept[at + step])]
+        least = np.minimum(words[open_], words[open_ + step])
+        both = n[open_] + n[open_ + step]
+        most = both - 2 * -(-num * both // (num + den))  # linked sets differ in no more shingles
+        for w, own in rows.items():
+            mine = least == w
+            u, v = open_[mine], open_[mine] + step
+            near = np.bitwise_count(own[u] ^ own[v]).sum(1, dtype=np.int64) <= most[mine]
+            kept[u[near]] = kept[v[near]] = True
+        step += 1
+
+
+def _near(rows: DataFrame, num: int, den: int) -> DataFrame:
+    """(list, rep) of the sets with a possible partner in their list, from (list, rep, n, odd)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+
+        def tested(table: pa.Table) -> pa.RecordBatch:
+            names, reps, n = (table.column(c).to_numpy() for c in ("list", "rep", "n"))
+            kept = partnered(names, n, table.column("odd").to_pylist(), num, den)
+            got = np.unique(np.stack([names[kept], reps[kept]], 1), axis=0)  # a doc_id may come with several texts
+            return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(got[:, i])) for i in range(2)], names=["list", "rep"])
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            names = batch.column("list").to_numpy()
+            last = int(np.searchsorted(names, names[-1]))  # the last list may go on in the next batch
+            if last or held and held[-1].column("list")[-1].as_py() != names[0]:
+                yield tested(pa.Table.from_batches([*held, batch.slice(0, last)]))
+                held = []
+            held.append(batch.slice(last))
+        if held:
+            yield tested(pa.Table.from_batches(held))
+        release()
+
+    return rows.repartition("list").sortWithinPartitions("list", "n", "rep").mapInArrow(run, "list long, rep long")
+
+
 def _pool_edges(classes: DataFrame, num: int, den: int) -> DataFrame:
     """(a, b): sets that bitmaps do not keep apart. Each is named with the least one of its part of a list, so that lists over
     the same sets give the same edges, however many shingles those share."""
     lists = stage(_lists(classes, num, den))
-    rows = lists.where("list > 0").select("list", F.col("a").alias("rep")).join(classes.select("rep", "n", "bits"), "rep").select("list", "rep", "n", "bits")
+    sketched = lists.where("list > 0").select("list", F.col("a").alias("rep")).join(classes.select("rep", "n", "odd"), "rep")
+    near = stage(_near(sketched.select("list", "rep", "n", "odd"), num, den))
+    rows = near.join(classes.select("rep", "n", "bits"), "rep").select("list", "rep", "n", "bits")
     # a shingle has a piece in each range it reaches over; the pieces' least sets join
     pieces = lists.where("list = -1").select(F.col("a").alias("token"), F.col("b").alias("piece"))
     least = pieces.groupBy("token").agg(F.min("piece").alias("least"))
@@ -497,7 +576,7 @@ def _prepared(df: DataFrame, k: int, num: int, den: int, id_col: str, text_col:
     docs = two_columns(df, id_col, text_col)
     hot = _hot_shingles(docs, k, num, den)
     sets = stage(_token_columns(docs, k, num, den, hot, texts=True))
-    classes = stage(sets.where(_LINKABLE).groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("head").alias("head"), F.first("bits").alias("bits")))
+    classes = stage(sets.where(_LINKABLE).groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("head").alias("head"), F.first("bits").alias("bits"), F.first("odd").alias("odd")))
     pools = components(_pool_edges(classes, num, den))
     packed = sets.where(_LINKABLE).select(F.col("doc_id").alias("rep"), "n", "packed", "key")
     # a doc_id may come with several texts: each is kept, and what one of them links counts for the doc_id
