@@ -2,6 +2,7 @@
 
 import pytest
 
+from treequery.operators import forest
 from treequery.plans.scaling import SCALING
 from treequery.plans.studies import STUDIES
 from treequery.plans.workloads import WORKLOADS
@@ -20,3 +21,13 @@ def test_documents_are_dealt_to_all_tasks(spark, sf_dir, name):
     """Work by kernels is dealt by number, which Spark does not join into a few tasks."""
     plan = {**STUDIES, **WORKLOADS, **SCALING}[name][0](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
     assert "REPARTITION_BY_NUM" in plan
+
+
+@pytest.mark.parametrize("name", ["w10_rel_gt", "w10_rel_le", "w02_eq_local_supplier", "w17_adjacent_brand", "w40_session_error_then_more"])
+def test_trees_are_made_without_broadcasts(spark, sf_dir, name, monkeypatch):
+    """The node table itself, which is written before the query's own plan is made."""
+    plans = []
+    held = forest.stage
+    monkeypatch.setattr(forest, "stage", lambda df: plans.append(df._jdf.queryExecution().sparkPlan().toString()) or held(df))
+    plans.append(WORKLOADS[name][0](spark, sf_dir)._jdf.queryExecution().sparkPlan().toString())
+    assert all("BroadcastHashJoin" not in x for x in plans)
