@@ -223,28 +223,31 @@ def test_signature_tree_parities_lose_no_link(num, den):
     sets = [np.unique(np.r_[s[: len(s) - r.randint(0, len(s) // 8)], shingles.mix(g.integers(0, 1 << 62, r.randint(0, len(s) // 12 + 1), dtype=np.uint64))]) for s in base * 9]
     rows = sorted((r.randint(0, 2), len(s), i) for i, s in enumerate(sets) if len(s))
     n = np.array([size for _, size, _ in rows])
-    kept = signature_tree.partnered(np.array([x for x, _, _ in rows]), n, [signature_tree.parities(sets[i], signature_tree.odd_width(len(sets[i]), num, den)).tobytes() for _, _, i in rows], num, den)
-    linked = np.zeros(len(rows), bool)
+    part = signature_tree.parted(np.array([x for x, _, _ in rows]), n, [signature_tree.parities(sets[i], signature_tree.odd_width(len(sets[i]), num, den)).tobytes() for _, _, i in rows], num, den)
+    links = 0
     for u, (x, a, i) in enumerate(rows):
         for v, (y, b, j) in enumerate(rows[:u]):
             common = len(np.intersect1d(sets[i], sets[j]))
-            linked[[u, v]] |= x == y and den * common >= num * (a + b - common)
-    assert linked.any() and not (linked & ~kept).any()
+            if x == y and den * common >= num * (a + b - common):
+                links += 1
+                assert part[u] == part[v]
+            assert x == y or part[u] != part[v]
+    assert links and len(set(part.tolist())) > 3
 
 
 def test_signature_tree_common_phrases_make_no_rows(spark, monkeypatch):
-    """Texts with a phrase in common and nothing else: their lists are as before, but no bitmap is brought together."""
+    """Texts with a phrase in common and nothing else: their lists are as before, but join nothing."""
     r = random.Random(4)
     word = lambda: "".join(r.choices("abcdefghij", k=6))
     phrases = [" ".join(word() for _ in range(3)) for _ in range(40)]
     texts = [(i, " ".join([*r.choices(phrases, k=12), *(word() for _ in range(150))])) for i in range(200)]
     texts += [(200 + i, t + " end") for i, t in texts[:20]]
     found = []
-    near = signature_tree._near
-    monkeypatch.setattr(signature_tree, "_near", lambda rows, num, den: found.append((rows.count(), (kept := near(rows, num, den)).select("rep").distinct().count())) or kept)
+    edges = signature_tree._list_edges
+    monkeypatch.setattr(signature_tree, "_list_edges", lambda rows, num, den: found.append((rows.count(), (kept := edges(rows, num, den)).distinct().count())) or kept)
     df = spark.createDataFrame(texts, "doc_id long, text string")
     assert result(signature_tree.jaccard_components(df)) == brute_components(texts, 3, 90, 100)
-    assert found[0][0] > 100 and 40 <= found[0][1] < 60
+    assert found[0][0] > 100 and 20 <= found[0][1] < 30
 
 
 @pytest.mark.parametrize("k,num", [(3, 90), (5, 80)])

@@ -5,16 +5,13 @@
    shingles. The order used is by hash, with those that stand at the head of very many sets moved to
    the back. Sets with a common head shingle whose sizes allow links form a list; equal lists are one. Rows are dealt by ranges of
    (shingle, size), so that a shingle of very many sets is spread over many tasks.
-3. Of a list only sets stay that have a possible partner there by parity sketches, short bit strings that differ in no
-   more places than the sets do in shingles: at larger sizes most lists hold texts with a common phrase and nothing else, and
-   bitmaps for all of these would be many times the input.
-   A list's sets are brought together as token bitmaps in a signature tree: a node holds the OR of its
-   sets' bitmaps, the range of their sizes, and the most tokens that share a bit. The tree is walked
-   against itself; a pair of nodes is dropped when sizes or the largest possible overlap rule a link
-   out, or when all below it is joined already. What is left joins sets to pools; every link lies
+3. Sets of a list are joined to pools where their parity signatures allow a link: short bit strings that differ in no more
+   places than the sets do in shingles. At larger sizes most lists hold texts with a common phrase and nothing else, or one
+   group of near copies again and again, and bitmaps for all of these would be many times the input. Every link lies
    within a pool. A list of more than LONG sets, and one that a range cuts, is joined without this test.
-4. A pool's sets are brought together whole, in trees that are walked in the same way, with each pair of
-   sets that is left checked exactly. A pool that does not fit one block is dealt in blocks by size and hash: first each
+4. A pool's sets are brought together whole, in signature trees: a node holds the OR of its sets' token bitmaps, the range of
+   their sizes, and the most tokens that share a bit. Trees are walked against themselves and each other; a pair of nodes is
+   dropped when sizes or the largest possible overlap rule a link out, and each pair of sets that is left is checked exactly. A pool that does not fit one block is dealt in blocks by size and hash: first each
    block is joined with itself, then a few sets of neighbouring blocks' largest parts with each other; the sets outside
    the largest part that results meet all blocks whose sizes allow links, so that pairs within that part are not
    brought together again. The components of the links are the result; `jaccard_links` gives every link.
@@ -43,8 +40,8 @@ LEAF = 16  #: sets below a lowest node
 BLOCK = 1024  #: sets in a block, about
 TOKENS = 1 << 20  #: shingles in a block, about
 HUBS = 4  #: sets of a block's largest part that meet those of the next block
-LONG = 4096  #: sets in a list that are compared by bitmaps
-ODD_LEAST, ODD_MOST = 64, 1024  #: bits of a parity sketch
+LONG = 4096  #: sets in a list that are compared by signatures
+ODD_LEAST, ODD_MOST = 64, 1 << 15  #: bits of a parity sketch
 _LINKABLE = "n > 0 AND doc_id IS NOT NULL"
 HOT_LEAST, HOT_MOST = 64, 100_000  #: a shingle is moved back from so many sets on; at most so many are
 
@@ -54,7 +51,7 @@ def head_length(n: int, num: int, den: int) -> int:
 
 
 def _token_columns(spark_docs: DataFrame, k: int, num: int, den: int, hot, texts: bool) -> DataFrame:
-    """Per text: size and key of its set, head shingles, compressed text, bitmap; without `texts` only how often shingles stand at a head."""
+    """Per text: size and key of its set, head shingles, compressed text, parity signature; without `texts` only how often shingles stand at a head."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         back = hot.value if hot is not None else np.empty(0, np.uint64)
@@ -88,11 +85,10 @@ def _token_columns(spark_docs: DataFrame, k: int, num: int, den: int, hot, texts
             view = memoryview(raw)
             columns = [batch.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(keys, pa.binary()), pa.ListArray.from_arrays(offsets, pa.array(flat))]
             columns.append(pa.array([press.compress(view[a:b]) if b > a else None for a, b in zip(edges[:-1], edges[1:], strict=True)], pa.binary()))
-            columns.append(pa.array([bitmap(s, width_for(len(s))).tobytes() if len(s) else None for s in sets], pa.binary()))
             columns.append(pa.array([parities(s, odd_width(len(s), num, den)).tobytes() if len(s) else None for s in sets], pa.binary()))
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n", "key", "head", "packed", "bits", "odd"])
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n", "key", "head", "packed", "odd"])
 
-    return spark_docs.mapInArrow(run, "doc_id long, n long, key binary, head array<long>, packed binary, bits binary, odd binary" if texts else "token long, c long")
+    return spark_docs.mapInArrow(run, "doc_id long, n long, key binary, head array<long>, packed binary, odd binary" if texts else "token long, c long")
 
 
 def _hot_shingles(docs: DataFrame, k: int, num: int, den: int):
@@ -210,8 +206,8 @@ def parities(s: np.ndarray, width: int) -> np.ndarray:
     return np.packbits((np.bincount((s & np.uint64(width - 1)).astype(np.int64), minlength=width) & 1).astype(bool)).view(np.uint64)
 
 
-def partnered(group: np.ndarray, n: np.ndarray, odd: list[bytes], num: int, den: int) -> np.ndarray:
-    """Which sets have another one in their group that parities do not keep apart. Rows are in order of group and size."""
+def parted(group: np.ndarray, n: np.ndarray, odd: list[bytes], num: int, den: int) -> np.ndarray:
+    """The first row of the part that each is in, where parities do not keep sets of one group apart. Rows are in order of group and size."""
     words = np.array([len(x) // 8 for x in odd], np.int64)
     rows: dict[int, np.ndarray] = {}  # width -> sketches folded to it, of the sets that have one as wide
     wide = None
@@ -221,15 +217,15 @@ def partnered(group: np.ndarray, n: np.ndarray, odd: list[bytes], num: int, den:
             own ^= np.bitwise_xor.reduce(wide.reshape(len(n), -1, w), axis=1)
         own[words == w] = np.frombuffer(b"".join(x for x in odd if len(x) == 8 * w), np.uint64).reshape(-1, w)
         rows[w] = wide = own
-    kept = np.zeros(len(n), bool)
+    part = np.arange(len(n))
     at = np.arange(len(n))
     step = 1
     while True:
         at = at[at + step < len(n)]
         at = at[(group[at] == group[at + step]) & (n[at] * den >= num * n[at + step])]
         if not len(at):
-            return kept
-        open_ = at[~(kept[at] & kept[at + step])]
+            return part
+        open_ = at[part[at] != part[at + step]]
         least = np.minimum(words[open_], words[open_ + step])
         both = n[open_] + n[open_ + step]
         most = both - 2 * -(-num * both // (num + den))  # linked sets differ in no more shingles
@@ -237,21 +233,31 @@ def partnered(group: np.ndarray, n: np.ndarray, odd: list[bytes], num: int, den:
             mine = least == w
             u, v = open_[mine], open_[mine] + step
             near = np.bitwise_count(own[u] ^ own[v]).sum(1, dtype=np.int64) <= most[mine]
-            kept[u[near]] = kept[v[near]] = True
+            u, v = u[near], v[near]
+            while len(u):
+                p, q = part[u], part[v]
+                np.minimum.at(part, np.maximum(p, q), np.minimum(p, q))
+                while (part[part] != part).any():
+                    part = part[part]
+                apart = part[u] != part[v]
+                u, v = u[apart], v[apart]
         step += 1
 
 
-def _near(rows: DataFrame, num: int, den: int) -> DataFrame:
-    """(list, rep) of the sets with a possible partner in their list, from (list, rep, n, odd)."""
+def _list_edges(rows: DataFrame, num: int, den: int) -> DataFrame:
+    """(a, b) that join the parts of each list, from (list, rep, n, odd)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
 
         def tested(table: pa.Table) -> pa.RecordBatch:
             names, reps, n = (table.column(c).to_numpy() for c in ("list", "rep", "n"))
-            kept = partnered(names, n, table.column("odd").to_pylist(), num, den)
-            got = np.unique(np.stack([names[kept], reps[kept]], 1), axis=0)  # a doc_id may come with several texts
-            return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(got[:, i])) for i in range(2)], names=["list", "rep"])
+            part = parted(names, n, table.column("odd").to_pylist(), num, den)
+            least = reps.copy()
+            np.minimum.at(least, part, reps)
+            edges = np.stack([least[part], reps], 1)
+            edges = np.unique(edges[edges[:, 0] != edges[:, 1]], axis=0)
+            return pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(edges[:, i])) for i in range(2)], names=["a", "b"])
 
         for batch in batches:
             if not batch.num_rows:
@@ -266,46 +272,20 @@ def _near(rows: DataFrame, num: int, den: int) -> DataFrame:
             yield tested(pa.Table.from_batches(held))
         release()
 
-    return rows.repartition("list").sortWithinPartitions("list", "n", "rep").mapInArrow(run, "list long, rep long")
+    return rows.repartition("list").sortWithinPartitions("list", "n", "rep").mapInArrow(run, "a long, b long")
 
 
 def _pool_edges(classes: DataFrame, num: int, den: int) -> DataFrame:
-    """(a, b): sets that bitmaps do not keep apart. Each is named with the least one of its part of a list, so that lists over
+    """(a, b): sets that parity signatures do not keep apart. Each is named with the least one of its part of a list, so that lists over
     the same sets give the same edges, however many shingles those share."""
     lists = stage(_lists(classes, num, den))
     sketched = lists.where("list > 0").select("list", F.col("a").alias("rep")).join(classes.select("rep", "n", "odd"), "rep")
-    near = stage(_near(sketched.select("list", "rep", "n", "odd"), num, den))
-    rows = near.join(classes.select("rep", "n", "bits"), "rep").select("list", "rep", "n", "bits")
     # a shingle has a piece in each range it reaches over; the pieces' least sets join
     pieces = lists.where("list = -1").select(F.col("a").alias("token"), F.col("b").alias("piece"))
     least = pieces.groupBy("token").agg(F.min("piece").alias("least"))
     across = pieces.join(least, "token").where("piece <> least").select(F.col("least").alias("a"), F.col("piece").alias("b"))
 
-    def solve(reps: list[int], sizes: list[int], bitmaps: list[bytes]) -> list[tuple[int, int]]:
-        width = min(map(len, bitmaps))
-        rows = np.stack([np.bitwise_or.reduce(np.frombuffer(b, np.uint64).reshape(-1, width // 8), axis=0) for b in bitmaps])
-        tree = SignatureTree(rows, np.array(sizes, np.int64), np.arange(len(reps)))
-        forest = Forest(len(reps))
-        dual_links(tree, tree, num, den, forest, 0)
-        return forest.stars(reps)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        name, held = None, []
-        for batch in batches:
-            out: list = []
-            for x, *row in zip(*(batch.column(c).to_pylist() for c in ("list", "rep", "n", "bits")), strict=True):
-                if x != name:
-                    if held:
-                        out += solve(*map(list, zip(*held, strict=True)))
-                    name, held = x, []
-                held.append(row)
-            if out:
-                yield _edges(out)
-        if held and (out := solve(*map(list, zip(*held, strict=True)))):
-            yield _edges(out)
-        release()
-
-    compared = rows.repartition("list").sortWithinPartitions("list", "n", "rep").mapInArrow(run, "a long, b long")
+    compared = _list_edges(sketched.select("list", "rep", "n", "odd"), num, den)
     return compared.union(lists.where("list = 0").select("a", "b")).union(across)
 
 
@@ -380,8 +360,6 @@ class Forest:
 def dual_links(left: SignatureTree, right: SignatureTree, num: int, den: int, forest: Forest | None, shift: int) -> list[tuple[int, int, int]]:
     """Links between sets of two trees (or within one, when both are the same): (left, right, size of the overlap).
 
-    Trees without the sets themselves give what their bitmaps do not rule out.
-
     forest: over the sets of left, then from number `shift` on those of right (0 within one tree); with it, only links that
     join what was apart.
     """
@@ -576,7 +554,7 @@ def _prepared(df: DataFrame, k: int, num: int, den: int, id_col: str, text_col:
     docs = two_columns(df, id_col, text_col)
     hot = _hot_shingles(docs, k, num, den)
     sets = stage(_token_columns(docs, k, num, den, hot, texts=True))
-    classes = stage(sets.where(_LINKABLE).groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("head").alias("head"), F.first("bits").alias("bits"), F.first("odd").alias("odd")))
+    classes = stage(sets.where(_LINKABLE).groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("head").alias("head"), F.first("odd").alias("odd")))
     pools = components(_pool_edges(classes, num, den))
     packed = sets.where(_LINKABLE).select(F.col("doc_id").alias("rep"), "n", "packed", "key")
     # a doc_id may come with several texts: each is kept, and what one of them links counts for the doc_id
