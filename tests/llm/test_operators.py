@@ -570,3 +570,59 @@ def test_repetitive_text_and_item():
     assert qgram_bands.find(items, raw, np.array([0, len(raw)])) == [(0, 0, 50, 450, 0), (0, 1, 30_051, 30_172, 1)]
     one_less = np.frombuffer(b"z" * 20 + b"a" * 399 + b"z" * 3000, np.uint8)
     assert qgram_bands.find(items, one_less, np.array([0, len(one_less)]))[0][4] == 1
+
+
+@pytest.mark.parametrize("few", [0, 10, 1 << 20])
+def test_components_by_one_task_and_by_rounds(spark, monkeypatch, few):
+    from treequery.llm import components
+
+    r = random.Random(few)
+    edges = [(r.randrange(-300, 300), r.randrange(-300, 300)) for _ in range(250)] + [(i, i + 1) for i in range(1000, 1060)] + [(5000 - i, 4999 - i) for i in range(60)] + [(7, 7), (9999, 9999)]
+    up = {x: x for e in edges if e[0] != e[1] for x in e}
+    for _ in range(200):
+        for a, b in edges:
+            if a != b:
+                up[a] = up[b] = min(up[a], up[b])
+    rounds, by_rounds = [], components._by_rounds
+    monkeypatch.setattr(components, "_by_rounds", lambda made: rounds.append(1) or by_rounds(made))
+    got = components.components(spark.createDataFrame(edges * 2, "a long, b long").repartition(5), few).collect()
+    assert sorted(map(tuple, got)) == sorted(up.items()) and len(rounds) == (few < 20)
+    assert components.components(spark.createDataFrame([], "a long, b long"), few).count() == 0
+
+
+def test_components_of_few_edges_take_few_stages(spark):
+    from treequery.llm.components import components
+
+    tracker = spark.sparkContext.statusTracker()
+    spark.sparkContext.setJobGroup("few", "components")
+    try:
+        components(spark.createDataFrame([(i, i + 1) for i in range(300)], "a long, b long"))
+    finally:
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    assert len(tracker.getJobIdsForGroup("few")) <= 5  # rounds took some 40, each over all shuffle partitions
+
+
+def test_components_joined_in_pieces(monkeypatch):
+    from treequery.llm import components
+
+    monkeypatch.setattr(components, "HELD", 8)
+    r = random.Random(4)
+    edges = np.array([(r.randrange(60), r.randrange(60, 120)) for _ in range(90)], np.int64)
+    batches = [pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(x)) for x in edges[i : i + 5].T], names=["a", "b"]) for i in range(0, 90, 5)]
+    pieces = list(components._joined(iter(batches), 8))
+    assert len(pieces) > 2
+    assert [x.tolist() for x in components.stars(*np.concatenate(pieces, 1))] == [x.tolist() for x in components.stars(*edges.T)]
+
+
+def test_signature_tree_hashes_a_block_in_slices():
+    import tracemalloc
+
+    r = np.random.default_rng(1)
+    texts = [b" ".join(b"w%d" % x for x in r.integers(0, 500, 500)) for _ in range(1024)] + [b"", b"one"]
+    tracemalloc.start()
+    got = signature_tree.sets_of(texts, 3)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    want = [shingles.shingle_sets(np.frombuffer(t, np.uint8), np.array([0, len(t)]), 3)[0] for t in texts]
+    assert all(np.array_equal(a, b) for a, b in zip(want, got, strict=True))
+    assert peak < 12 * sum(map(len, texts))  # the sets themselves are a few times as large as the texts; at once it took some 30

@@ -39,6 +39,7 @@ from treequery.llm.shingles import mix, shingle_sets
 LEAF = 16  #: sets below a lowest node
 BLOCK = 1024  #: sets in a block, about
 TOKENS = 1 << 20  #: shingles in a block, about
+SLICE = 1 << 19  #: bytes of a block's texts that are hashed at once, about
 HUBS = 4  #: sets of a block's largest part that meet those of the next block
 LONG = 4096  #: sets in a list that are compared by signatures
 ODD_LEAST, ODD_MOST = 64, 1 << 15  #: bits of a parity sketch
@@ -501,14 +502,23 @@ def _parts(rows: DataFrame, links: DataFrame) -> DataFrame:
     return rows.join(joined, "rep", "left").withColumn("part", F.coalesce("component", "rep")).drop("component")
 
 
+def sets_of(texts: list[bytes], k: int) -> list[np.ndarray]:
+    """Shingle sets of a block's texts, about SLICE bytes at a time: hashing takes some 60 bytes for each byte of text."""
+    sizes = np.array([len(t) for t in texts], np.int64)
+    cuts = np.flatnonzero(np.diff((np.cumsum(sizes) - sizes) // SLICE)) + 1
+    out: list[np.ndarray] = []
+    for a, b in zip([0, *cuts.tolist()], [*cuts.tolist(), len(texts)], strict=True):
+        out += shingle_sets(np.frombuffer(b"".join(texts[a:b]), np.uint8), np.r_[0, np.cumsum(sizes[a:b])], k)
+    return out
+
+
 def _verified(tasks: DataFrame, k: int, num: int, den: int, every: bool = False) -> DataFrame:
     """(a, b) that join what is linked in each task; with `every` each link, with the size of its overlap."""
 
     def solve(rows: list[tuple[int, int, bytes]]) -> list[tuple]:
         unpress = zstandard.ZstdDecompressor()
         texts = [unpress.decompress(p) for _, _, p in rows]
-        at = np.r_[0, np.cumsum([len(t) for t in texts])]
-        sets = shingle_sets(np.frombuffer(b"".join(texts), np.uint8), at, k)
+        sets = sets_of(texts, k)
         del texts
         reps = [r for _, r, _ in rows]
         width = width_for(max(map(len, sets)))
