@@ -626,3 +626,20 @@ def test_signature_tree_hashes_a_block_in_slices():
     want = [shingles.shingle_sets(np.frombuffer(t, np.uint8), np.array([0, len(t)]), 3)[0] for t in texts]
     assert all(np.array_equal(a, b) for a, b in zip(want, got, strict=True))
     assert peak < 12 * sum(map(len, texts))  # the sets themselves are a few times as large as the texts; at once it took some 30
+
+
+def test_word_table_lets_go_of_encoders(spark, docs, tmp_path):
+    """Workers that have encoded hold neither tokenizer nor merge loop; those that only put ids together load none."""
+    import shutil
+
+    path = shutil.copy(queries.tokenizer("word_bpe_49k.json"), str(tmp_path / "own.json"))
+    assert len(word_table.encode_decode(docs, path).collect()) == len(TEXTS)
+
+    def held(batches):
+        from treequery.llm import merges, overlap_tokens
+
+        for _ in batches:
+            pass
+        yield pa.RecordBatch.from_arrays([pa.array([int(path in overlap_tokens._loaded) + int(path in merges._loaded)])], names=["n"])
+
+    assert sum(r.n for r in spark.range(0, 64, 1, 16).mapInArrow(held, "n long").collect()) == 0

@@ -59,8 +59,8 @@ def _joined(batches: Iterator[pa.RecordBatch], most: int) -> Iterator[np.ndarray
 def components(edges: DataFrame, few: int = FEW) -> DataFrame:
     """(a, b) -> written table (node, component): the smallest node that can be reached. Nodes without an edge are absent.
 
-    Each task sends its edges on as stars, which are written. One task joins what is left where that is no more than
-    `few` edges; more go to all tasks in rounds.
+    One task joins up to `few` edges. Of more, each task makes stars of its own; where these are still more, they go to
+    all tasks in rounds.
     """
 
     def sent(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -72,9 +72,12 @@ def components(edges: DataFrame, few: int = FEW) -> DataFrame:
             least = np.unique(own[0])
             yield _rows(np.concatenate([own[::-1], np.stack([least, least])], 1), ("node", "component"))
 
-    made = stage(edges.where("a <> b").select("a", "b").mapInArrow(sent, "a long, b long"))
+    # written before they are joined: one Python worker on another's rows in a task would double the workers of an executor
+    made = stage(edges.where("a <> b").select("a", "b"))
     if made.count() > few:
-        return _by_rounds(made)
+        made = stage(made.mapInArrow(sent, "a long, b long"))
+        if made.count() > few:
+            return _by_rounds(made)
     return stage(made.coalesce(1).mapInArrow(named, "node long, component long"))
 
 

@@ -21,11 +21,13 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from treequery.llm import merges, overlap_tokens
 from treequery.llm.common import gathered, release, stage, two_columns, utf8_bytes, whole
 from treequery.llm.merges import faithful, load_words
 from treequery.llm.overlap_tokens import load_tokenizer
@@ -96,14 +98,14 @@ def encode_words(words: DataFrame, tokenizer_path: str) -> DataFrame:
     proven = faithful(tokenizer_path, "words")
 
     def solve(tok, loop, bucket: int, blocks: list[int], payloads: list[bytes]) -> pa.RecordBatch:
-        lists = [_unpack(p)[0].decode().split("\n") for p in payloads]
-        coded = pa.array([w for own in lists for w in own], pa.string()).dictionary_encode()
+        lists = pc.split_pattern(pa.array([_unpack(p)[0] for p in payloads], pa.binary()).cast(pa.string()), "\n")
+        coded = lists.flatten().dictionary_encode()
         flat, sizes = word_ids(tok, loop, coded.dictionary)
         codes = coded.indices.to_numpy(zero_copy_only=False)
         out, at = [], 0
-        for own in lists:
-            c = codes[at : at + len(own)]
-            at += len(own)
+        for n in pc.list_value_length(lists).to_pylist():
+            c = codes[at : at + n]
+            at += n
             out.append(_pack(sizes[c].astype("<u4").tobytes(), spread(c, flat, sizes).astype("<u4").tobytes()))
         return pa.RecordBatch.from_arrays(
             [pa.array(blocks, pa.int64()), pa.array([bucket] * len(blocks), pa.int32()), pa.array(out, pa.binary())], names=["block", "bucket", "payload"]
@@ -122,7 +124,8 @@ def encode_words(words: DataFrame, tokenizer_path: str) -> DataFrame:
                 payloads.append(payload)
         if blocks:
             yield solve(tok, loop, at, blocks, payloads)
-        release()
+        del tok, loop, blocks, payloads
+        unload(tokenizer_path)
 
     return words.mapInArrow(run, "block long, bucket int, payload binary")
 
@@ -160,13 +163,11 @@ def encode_decode(
     none = F.lit(None).cast("array<long>")
     both = blocks.where(F.col("bucket") == HEAD).unionByName(ids.select("block", "bucket", "payload", none.alias("docs"), none.alias("counts")))
     dealt = both.repartition("block").sortWithinPartitions("block", "bucket")
-    vocabulary = tokenizer_path
+    pieces = _pieces(tokenizer_path)  # sent with the code, so that these tasks load no tokenizer
 
     def finish(docs, counts, codes, buckets, parts: list[tuple[bytes, bytes]]) -> Iterator[pa.RecordBatch]:
-        tok = load_tokenizer(vocabulary)
         sizes = np.frombuffer(b"".join(n for n, _ in parts), "<u4").astype(np.int64)
         flat = np.frombuffer(b"".join(i for _, i in parts), "<u4")
-        pieces = _pieces(tok, vocabulary)
         texts = np.empty(len(sizes), object)
         ends = np.cumsum(sizes)
         named = pieces.take(pa.array(flat)).to_pylist()
@@ -207,11 +208,19 @@ def encode_decode(
     return dealt.mapInArrow(run, _OUT + (", ids array<long>, decoded string" if keep_ids else ""))
 
 
+def unload(tokenizer_path: str) -> None:
+    """Lets go of a file's encoders at the end of a task: idle workers live on, and each would hold them beside those that work."""
+    overlap_tokens._loaded.pop(tokenizer_path, None)
+    merges._loaded.pop(tokenizer_path, None)
+    release()
+
+
 _tables: dict[str, pa.Array] = {}
 
 
-def _pieces(tok, path: str) -> pa.Array:
+def _pieces(path: str) -> pa.Array:
     if path not in _tables:
+        tok = load_tokenizer(path)
         named = {i: p for p, i in tok.get_vocab(with_added_tokens=True).items()}
         _tables[path] = pa.array([named.get(i, "") for i in range(max(named) + 1)], pa.string())
     return _tables[path]
