@@ -643,3 +643,57 @@ def test_word_table_lets_go_of_encoders(spark, docs, tmp_path):
         yield pa.RecordBatch.from_arrays([pa.array([int(path in overlap_tokens._loaded) + int(path in merges._loaded)])], names=["n"])
 
     assert sum(r.n for r in spark.range(0, 64, 1, 16).mapInArrow(held, "n long").collect()) == 0
+
+
+def traced(run):
+    import tracemalloc
+
+    tracemalloc.start()
+    got = run()
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    return got, peak
+
+
+def test_toxicity_holds_words_of_few_texts():
+    """Words of a batch of texts are held in slices, and terms are looked up without a table of all of them."""
+    r = random.Random(3)
+    texts = [" ".join("".join(r.choices("abcdefghij", k=6)) for _ in range(300)) for _ in range(1000)]
+    rows = pa.RecordBatch.from_arrays([pa.array(texts), pa.array([i % 2 for i in range(1000)], pa.int32())], names=["text", "toxic"])
+    got, peak = traced(lambda: sum(b.num_rows for b in toxic_neighbours._word_families(iter([rows]))))
+    assert got == sum(len(set(t.split())) for t in texts)
+    assert peak < 16 * sum(map(len, texts))  # at once it took some 45
+
+    terms = sorted({w for t in texts for w in t.split()})
+    kept, pool = pa.default_memory_pool(), pa.proxy_memory_pool(pa.default_memory_pool())
+    held = pa.array(terms)
+    pa.set_memory_pool(pool)
+    try:
+        number, counts, at = toxic_neighbours.term_counts(held, ["none Of these", texts[0], "", texts[1] + " " + texts[1]])
+    finally:
+        pa.set_memory_pool(kept)
+    assert pool.max_memory() < 16 * len(terms)
+    assert at.tolist() == [0, 0, len(set(texts[0].split())), len(set(texts[0].split())), len(number)]
+    assert [terms[i] for i in number[at[1] : at[2]].tolist()] == sorted(set(texts[0].split()))
+    assert dict(zip((terms[i] for i in number[at[3] :].tolist()), counts[at[3] :].tolist(), strict=True)) == {w: 2 * texts[1].split().count(w) for w in texts[1].split()}
+
+
+def test_byte_windows_take_few_bytes():
+    texts = [t.encode() for t in ("", "a", "b" * 127, "c" * 128, "", "d" * 129, "e" * 1_000_000, "")]
+    raw, at = np.frombuffer(b"".join(texts), np.uint8), np.cumsum([0, *map(len, texts)])
+    (windows, counts), peak = traced(lambda: byte_cnn.window_bytes(raw, at))
+    assert counts.tolist() == [max(1, -(-len(t) // byte_cnn.WINDOW)) for t in texts]
+    assert windows.tobytes() == b"".join(t.ljust(int(c) * byte_cnn.WINDOW) for t, c in zip(texts, counts, strict=True))
+    assert peak < 8 * len(raw)  # a place for each byte took some 25
+
+
+def test_batches_are_bounded_in_bytes(spark):
+    """What Spark and a Python worker hold of long texts at one time."""
+    rows = toxic_neighbours.two_columns(spark.range(0, 1500, 1, 1).selectExpr("id AS doc_id", "repeat('x', 4000) AS text"), "doc_id", "text")
+
+    def sizes(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([b.num_rows])], names=["n"])
+
+    got = [x.n for x in rows.mapInArrow(sizes, "n long").collect()]
+    assert sum(got) == 1500 and max(got) * 4000 < 2 << 20

@@ -55,7 +55,10 @@ def window_bytes(raw: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarra
     counts = np.maximum(1, -(-sizes // WINDOW))
     first = (np.cumsum(counts) - counts) * WINDOW
     out = np.full(int(counts.sum()) * WINDOW, 32, np.uint8)
-    out[np.arange(len(raw)) + np.repeat(first - at[:-1], sizes)] = raw
+    edge = np.zeros(len(out) + 1, np.int8)  # where texts begin and end: a byte for each of theirs, not the eight of a place
+    np.add.at(edge, first, 1)
+    np.add.at(edge, first + sizes, -1)
+    out[np.cumsum(edge[:-1], dtype=np.int8).view(bool)] = raw
     return out.reshape(-1, WINDOW), counts
 
 
@@ -145,7 +148,7 @@ def training_windows(rows: DataFrame, per_label: int, per_doc: int) -> tuple[np.
     picked = rows.join(F.broadcast(shares), "lang").where(F.pmod(F.xxhash64("doc_id", F.lit(17)), F.lit(1 << 30)) < F.col("share"))
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in bounded(batches, "text", 1 << 22):
+        for batch in bounded(batches, "text", 1 << 20):
             raw, at = utf8_bytes(whole(batch.column("text")))
             windows, n = window_bytes(raw, at)
             ends = np.cumsum(n)

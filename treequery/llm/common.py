@@ -19,14 +19,18 @@ __all__ = ["bounded", "crc32_mod", "fresh_folder", "gathered", "read_table", "sh
 
 
 BATCH_ROWS = 2000
+BATCH_BYTES = 1 << 20
 
 
 def bound_batches(spark: SparkSession) -> None:
-    """Arrow batches of at most BATCH_ROWS rows: with texts in them, Spark's default holds tens of megabytes on both sides."""
+    """Arrow batches of at most BATCH_ROWS rows and about BATCH_BYTES bytes: with texts in them, Spark's defaults hold tens of megabytes on both sides."""
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"
     now = int(spark.conf.get(key, "10000"))
     if now <= 0 or now > BATCH_ROWS:
         spark.conf.set(key, str(BATCH_ROWS))
+    size = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark.conf.get(size, None) is None:
+        spark.conf.set(size, str(BATCH_BYTES))
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

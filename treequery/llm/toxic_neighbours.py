@@ -39,6 +39,7 @@ WORD = re.compile(r"[^\W\d_]+")
 BLOCK, NEIGHBOURS, EPSILON = 64, 25, 0.05
 DENSE_BYTES = 24 << 20  #: of the most common terms
 MARGIN = 1e-5  #: above the rounding of single precision
+SLICE = 1 << 18  #: bytes of text of which words are held at one time
 
 
 @dataclass
@@ -189,20 +190,7 @@ def training_rows(df: DataFrame, labels: DataFrame, id_col: str, text_col: str,
 def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_examples: int = 10_000) -> Index | None:
     rows = training_rows(df, labels, id_col, text_col, max_examples)
 
-    def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in bounded(batches, "text", 1 << 21):
-            kin = family(whole(batch.column("text")))
-            seen: dict[str, dict[tuple[int, int], None]] = {}
-            for text, toxic, f in zip(batch.column("text").to_pylist(), batch.column("toxic").to_pylist(), kin, strict=True):
-                for word in set(WORD.findall(text.lower())):
-                    seen.setdefault(word, {})[(toxic, f)] = None
-            words = [w for w, own in seen.items() for _ in own]
-            pairs = [p for own in seen.values() for p in own]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(words, pa.string()), pa.array([t for t, _ in pairs], pa.int32()), pa.array([f for _, f in pairs], pa.int64())], names=["word", "toxic", "family"]
-            )
-
-    pairs = rows.mapInArrow(counted, "word string, toxic int, family long").distinct()
+    pairs = rows.mapInArrow(_word_families, "word string, toxic int, family long").distinct()
     by_word = pairs.groupBy("word").agg(F.sum("toxic").alias("pos"), F.count("*").alias("all"))
     sizes = rows.mapInArrow(_families, "toxic int, family long").distinct().groupBy("toxic").count().collect()
     n = {r["toxic"]: r["count"] for r in sizes}
@@ -269,8 +257,22 @@ def _assembled(terms, idf: np.ndarray, doc_ids: np.ndarray, toxic: np.ndarray, n
     return index
 
 
+def _word_families(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in bounded(batches, "text", SLICE):
+        kin = family(whole(batch.column("text")))
+        seen: dict[str, dict[tuple[int, int], None]] = {}
+        for text, toxic, f in zip(batch.column("text").to_pylist(), batch.column("toxic").to_pylist(), kin, strict=True):
+            for word in set(WORD.findall(text.lower())):
+                seen.setdefault(word, {})[(toxic, f)] = None
+        words = [w for w, own in seen.items() for _ in own]
+        pairs = [p for own in seen.values() for p in own]
+        yield pa.RecordBatch.from_arrays(
+            [pa.array(words, pa.string()), pa.array([t for t, _ in pairs], pa.int32()), pa.array([f for _, f in pairs], pa.int64())], names=["word", "toxic", "family"]
+        )
+
+
 def _families(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in bounded(batches, "text", 1 << 20):
+    for batch in bounded(batches, "text", SLICE):
         yield pa.RecordBatch.from_arrays([batch.column("toxic"), pa.array(family(whole(batch.column("text"))), pa.int64())], names=["toxic", "family"])
 
 
@@ -278,7 +280,12 @@ def term_counts(terms: pa.Array, texts: list[str]) -> tuple[np.ndarray, np.ndarr
     """Term numbers (rising) and counts of all texts, one after another, and where each text starts (one more entry at the end)."""
     found = [WORD.findall(t.lower()) for t in texts]
     owner = np.repeat(np.arange(len(texts), dtype=np.int64), [len(f) for f in found])
-    number = pc.fill_null(pc.index_in(pa.array([w for f in found for w in f], pa.string()), value_set=terms), -1).to_numpy(zero_copy_only=False)
+    coded = pa.array([w for f in found for w in f], pa.string()).dictionary_encode()
+    # the terms are looked up among these words: the other way round a table of all terms would be made each time
+    at = pc.fill_null(pc.index_in(terms, value_set=coded.dictionary), -1).to_numpy(zero_copy_only=False)
+    of_word = np.full(len(coded.dictionary), -1, np.int64)
+    of_word[at[at >= 0]] = np.flatnonzero(at >= 0)
+    number = of_word[coded.indices.to_numpy(zero_copy_only=False)]
     size = max(1, len(terms))
     keys, counts = np.unique((owner * size + number)[number >= 0], return_counts=True)
     return (keys % size).astype(np.int32), counts.astype(np.int32), np.searchsorted(keys, np.arange(len(texts) + 1) * size)
@@ -286,7 +293,7 @@ def term_counts(terms: pa.Array, texts: list[str]) -> tuple[np.ndarray, np.ndarr
 
 def _term_counts(held):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in bounded(batches, "text", 1 << 19):
+        for batch in bounded(batches, "text", SLICE):
             number, counts, at = term_counts(held.value, batch.column("text").to_pylist())
             lists = [pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(x, pa.int32())) for x in (number, counts)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), *lists], names=["doc_id", "toxic", "terms", "counts"])
@@ -300,7 +307,7 @@ def score(df: DataFrame, index: Index | None, id_col: str = "doc_id", text_col:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index = held.value
-        for batch in bounded(batches, "text", 1 << 19):
+        for batch in bounded(batches, "text", SLICE):
             texts = batch.column("text").to_pylist()
             number, counts, at = term_counts(index.terms, texts) if index else (None, None, np.zeros(len(texts) + 1, np.int64))
             some = np.flatnonzero(np.diff(at)) if index and len(index.doc_ids) else np.zeros(0, np.int64)
